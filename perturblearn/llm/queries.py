@@ -6,7 +6,7 @@ from perturblearn import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from perturblearn.llm import mixing, token_counts
+from perturblearn.llm import decontamination, language_id, mixing, secret_scan, simhash, token_counts
 from perturblearn.llm.common import load
 
 TOKENIZER = "piece_bpe_32k.model"
@@ -23,12 +23,44 @@ def op2_mix_sources(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing.mix(docs).select("doc_id", "size", "source_size", "target", "taken")
 
 
+def op3_scan_secrets(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = load(spark, sf_dir, "documents").select("doc_id", "source", "text")
+    found = secret_scan.scan(docs)
+    told = F.array_join(F.transform("secrets", lambda c: F.concat_ws(":", c["start"].cast("string"), F.length(c["candidate"]).cast("string"), c["kind"])), ",")
+    return found.select("doc_id", "n_candidates", F.size("secrets").cast("long").alias("n_secrets"), told.alias("secrets"), F.coalesce(F.round(F.array_max(F.transform("secrets", lambda c: c["score"])), 6), F.lit(0.0)).alias("top_score"))
+
+
+def op6_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = load(spark, sf_dir, "documents").select("doc_id", "text")
+    marked = decontamination.mark(docs, load(spark, sf_dir, "benchmark").select("item_id", "text"))
+    return marked.select("doc_id", "n_words", "n_hit", F.size("hit_items").cast("long").alias("n_items"), F.sha2(F.array_join("hit_items", ","), 256).alias("items_sha256"), (F.col("n_hit") > 0).alias("contaminated"))
+
+
+def op7_simhash_classes(spark: SparkSession, sf_dir: str) -> DataFrame:
+    found = simhash.near_duplicates(load(spark, sf_dir, "documents").select("doc_id", "text"))
+    return found.select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
+
+
+def op9_identify_language(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = load(spark, sf_dir, "documents").select("doc_id", "text", "lang")
+    model = language_id.fit(docs, language_id.in_training())
+    found = language_id.identify(docs.select("doc_id", "text"), model)
+    return found.select("doc_id", F.coalesce(~language_id.in_training(), F.lit(True)).alias("held_out"), "lang_pred", "score")
+
+
 def queries() -> dict:
     return {
         "op1_token_counts": op1_token_counts,
         "op2_mix_sources": op2_mix_sources,
+        "op3_scan_secrets": op3_scan_secrets,
+        "op6_decontaminate": op6_decontaminate,
+        "op7_simhash_classes": op7_simhash_classes,
+        "op9_identify_language": op9_identify_language,
     }
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op2_mix_sources": mixing.ORACLE.format(docs="documents")}
+    return {
+        "op2_mix_sources": mixing.ORACLE.format(docs="documents"),
+        "op6_decontaminate": decontamination.ORACLE,
+    }
