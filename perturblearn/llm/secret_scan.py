@@ -44,8 +44,8 @@ CANDIDATE = "|".join([*FORMATS.values(), ASSIGNED, OPAQUE])
 # Frequent words and word parts of the languages scanned, for dictionary coverage.
 DICTIONARY = "the and tion ing that with for are ment ent que der die und ein sch lich keit heit ung les des eau ait cion mente ado para los las con est ver pro ter ation able ous ive ness user name test data file page home mail com www http".split()
 DICTIONARY_PATTERN = f"({'|'.join(sorted(DICTIONARY, key=lambda w: (-len(w), w)))})"
-TEST_PATH = r"(?i)(test|example|sample|mock|fixture|spec|doc|demo)"
-MOCK = r"(?i)(example|test|dummy|placeholder|sample|your|changeme|xxxx|redacted|fake)"
+TEST_PATH = r"(?i)(\b|[_/-])(tests?|examples?|samples?|mocks?|fixtures?|specs?|docs?|demos?)(\b|[_/-])"
+MOCK = r"(?i)(\b(example|test|dummy|placeholder|sample|your|changeme|redacted|fake)(\b|_|-)|xxxx)"
 DIGEST = r"(?i)(sha-?\d*|md5|commit|checksum|digest|revision|etag|uuid|isbn|phone|tel|call)\W{0,4}$"
 FEATURES = ["length", "digits", "upper", "classes", "turns", "distinct", "hex", "numeric", "covered", "vowels", "path", "named", "assigned", "quoted", "mock", "digest", "format"]
 
