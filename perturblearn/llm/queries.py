@@ -6,7 +6,7 @@ from perturblearn import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from perturblearn.llm import decontamination, language_id, mixing, secret_scan, simhash, token_counts
+from perturblearn.llm import decontamination, language_id, mixing, secret_scan, simhash, token_counts, winnowing
 from perturblearn.llm.common import load
 
 TOKENIZER = "piece_bpe_32k.model"
@@ -30,6 +30,13 @@ def op3_scan_secrets(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select("doc_id", "n_candidates", F.size("secrets").cast("long").alias("n_secrets"), told.alias("secrets"), F.coalesce(F.round(F.array_max(F.transform("secrets", lambda c: c["score"])), 6), F.lit(0.0)).alias("top_score"))
 
 
+def op5_winnow_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
+    found = winnowing.compare_with_edits(load(spark, sf_dir, "documents").select("doc_id", "text"))
+    own, edited, following = (winnowing.hashes(F.col(c)) for c in ("picked", "edited_picked", "next_picked"))
+    hashed = found.select("doc_id", "n_chars", F.sha2("edited", 256).alias("edited_sha256"), own.alias("own"), edited.alias("edited"), following.alias("following"))
+    return hashed.select("doc_id", "n_chars", "edited_sha256", winnowing.as_text(F.col("own")).alias("fingerprint"), winnowing.as_text(F.col("edited")).alias("edited_fingerprint"), winnowing.likeness(F.col("own"), F.col("edited")).alias("near_edited"), winnowing.likeness(F.col("own"), F.col("following")).alias("near_next"))
+
+
 def op6_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = load(spark, sf_dir, "documents").select("doc_id", "text")
     marked = decontamination.mark(docs, load(spark, sf_dir, "benchmark").select("item_id", "text"))
@@ -53,6 +60,7 @@ def queries() -> dict:
         "op1_token_counts": op1_token_counts,
         "op2_mix_sources": op2_mix_sources,
         "op3_scan_secrets": op3_scan_secrets,
+        "op5_winnow_fingerprints": op5_winnow_fingerprints,
         "op6_decontaminate": op6_decontaminate,
         "op7_simhash_classes": op7_simhash_classes,
         "op9_identify_language": op9_identify_language,
@@ -62,5 +70,6 @@ def queries() -> dict:
 def oracle_sql() -> dict[str, str]:
     return {
         "op2_mix_sources": mixing.ORACLE.format(docs="documents"),
+        "op5_winnow_fingerprints": op5_winnow_fingerprints,
         "op6_decontaminate": decontamination.ORACLE,
     }
