@@ -6,7 +6,7 @@ from perturblearn import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from perturblearn.llm import decontamination, language_id, mixing, secret_scan, simhash, token_counts, winnowing
+from perturblearn.llm import decontamination, language_id, mixing, repeats, secret_scan, simhash, token_counts, winnowing
 from perturblearn.llm.common import load
 
 TOKENIZER = "piece_bpe_32k.model"
@@ -48,6 +48,11 @@ def op7_simhash_classes(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
 
 
+def op8_remove_repeats(spark: SparkSession, sf_dir: str) -> DataFrame:
+    found = repeats.remove_repeats(load(spark, sf_dir, "documents").select("doc_id", "text"), digest=True)
+    return found.select("doc_id", "n_bytes", "n_removed", F.floor(F.size("spans") / 2).cast("long").alias("n_spans"), F.col("kept").alias("kept_sha256"))
+
+
 def op9_identify_language(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = load(spark, sf_dir, "documents").select("doc_id", "text", "lang")
     model = language_id.fit(docs, language_id.in_training())
@@ -63,6 +68,7 @@ def queries() -> dict:
         "op5_winnow_fingerprints": op5_winnow_fingerprints,
         "op6_decontaminate": op6_decontaminate,
         "op7_simhash_classes": op7_simhash_classes,
+        "op8_remove_repeats": op8_remove_repeats,
         "op9_identify_language": op9_identify_language,
     }
 
