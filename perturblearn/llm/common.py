@@ -82,3 +82,68 @@ def mixed(x: np.ndarray) -> np.ndarray:
         x = (x ^ (x >> np.uint64(33))) * np.uint64(0xFF51AFD7ED558CCD)
         x = (x ^ (x >> np.uint64(33))) * np.uint64(0xC4CEB9FE1A85EC53)
         return x ^ (x >> np.uint64(33))
+
+
+_RUN_VALUES = mixed(np.arange(1, 257)) | np.uint64(1)
+_RUN_POWERS = np.cumprod(np.full(1 << 12, 0x9E3779B97F4A7C15, np.uint64))
+
+
+def run_codes(raw: np.ndarray, inside: np.ndarray, at: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """64-bit codes (never 0) of the runs of bytes that are `inside`, none across texts; where each text's begin, one
+    more for the end. Equal runs have equal codes everywhere."""
+    begins = inside.copy()
+    begins[1:] &= ~inside[:-1]
+    edges = at[:-1][at[:-1] < len(raw)]
+    begins[edges] = inside[edges]
+    starts = np.flatnonzero(begins)
+    if not len(starts):
+        return np.zeros(0, np.uint64), np.zeros(len(at), np.int64)
+    place = np.flatnonzero(inside)
+    first = np.searchsorted(place, starts)
+    sizes = np.diff(np.append(first, len(place)))
+    offset = (np.arange(len(place)) - np.repeat(first, sizes)) & (len(_RUN_POWERS) - 1)
+    codes = mixed(np.add.reduceat(_RUN_VALUES[raw[place]] * _RUN_POWERS[offset], first) + sizes.astype(np.uint64)) | np.uint64(1)
+    return codes, np.searchsorted(starts, at)
+
+
+class Lookup:
+    """An open-addressing table from different 64-bit codes to their places."""
+
+    def __init__(self, codes: np.ndarray) -> None:
+        self.bits = max(4, int(2 * len(codes)).bit_length())
+        self.codes = codes
+        self.index = np.full(1 << self.bits, -1, np.int32 if len(codes) < 1 << 31 else np.int64)
+        rest, slot = np.arange(len(codes)), self._slots(codes)
+        while len(rest):
+            open_ = self.index[slot] < 0
+            self.index[slot[open_]] = rest[open_]
+            lost = self.index[slot] != rest
+            rest, slot = rest[lost], (slot[lost] + 1) & ((1 << self.bits) - 1)
+
+    def _slots(self, codes: np.ndarray) -> np.ndarray:
+        return ((codes * np.uint64(0x9E3779B97F4A7C15)) >> np.uint64(64 - self.bits)).astype(np.int64)
+
+    def places(self, codes: np.ndarray) -> np.ndarray:
+        """The place of each code, -1 for those that are not there."""
+        if not len(self.codes):
+            return np.full(len(codes), -1, np.int64)
+        slot = self._slots(codes)
+        found = self.index.take(slot)
+        wrong = np.flatnonzero((found >= 0) & (self.codes.take(np.maximum(found, 0)) != codes))
+        slot = slot[wrong]
+        while len(wrong):
+            slot = (slot + 1) & ((1 << self.bits) - 1)
+            found[wrong] = self.index[slot]
+            more = (found[wrong] >= 0) & (self.codes[np.maximum(found[wrong], 0)] != codes[wrong])
+            wrong, slot = wrong[more], slot[more]
+        return found
+
+
+def summed(codes: np.ndarray, counts: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Different codes in order and the sum of counts of each."""
+    if not len(codes):
+        return codes, counts
+    order = np.argsort(codes, kind="stable")
+    codes, counts = codes[order], counts[order]
+    first = np.flatnonzero(np.concatenate([[True], codes[1:] != codes[:-1]]))
+    return codes[first], np.add.reduceat(counts, first)

@@ -6,7 +6,7 @@ from perturblearn import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from perturblearn.llm import decontamination, language_id, mixing, repeats, secret_scan, simhash, token_counts, winnowing
+from perturblearn.llm import context_tree, decontamination, language_id, mixing, repeats, secret_scan, simhash, token_counts, winnowing
 from perturblearn.llm.common import load
 
 TOKENIZER = "piece_bpe_32k.model"
@@ -30,6 +30,13 @@ def op3_scan_secrets(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select("doc_id", "n_candidates", F.size("secrets").cast("long").alias("n_secrets"), told.alias("secrets"), F.coalesce(F.round(F.array_max(F.transform("secrets", lambda c: c["score"])), 6), F.lit(0.0)).alias("top_score"))
 
 
+def op4_score_texts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    learns = F.coalesce(F.crc32(F.col("doc_id").cast("string")) % 10 != 0, F.lit(False))
+    docs = load(spark, sf_dir, "documents").select("doc_id", "text")
+    scored = context_tree.score(docs.withColumn("held_out", ~learns), ~F.col("held_out"))
+    return scored.select("doc_id", "held_out", "n_tokens", "n_known", "train_tokens", "base_score", "score")
+
+
 def op5_winnow_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
     found = winnowing.compare_with_edits(load(spark, sf_dir, "documents").select("doc_id", "text"))
     own, edited, following = (winnowing.hashes(F.col(c)) for c in ("picked", "edited_picked", "next_picked"))
@@ -65,6 +72,7 @@ def queries() -> dict:
         "op1_token_counts": op1_token_counts,
         "op2_mix_sources": op2_mix_sources,
         "op3_scan_secrets": op3_scan_secrets,
+        "op4_score_texts": op4_score_texts,
         "op5_winnow_fingerprints": op5_winnow_fingerprints,
         "op6_decontaminate": op6_decontaminate,
         "op7_simhash_classes": op7_simhash_classes,
@@ -76,6 +84,7 @@ def queries() -> dict:
 def oracle_sql() -> dict[str, str]:
     return {
         "op2_mix_sources": mixing.ORACLE.format(docs="documents"),
+        "op4_score_texts": op4_score_texts,
         "op5_winnow_fingerprints": op5_winnow_fingerprints,
         "op6_decontaminate": decontamination.ORACLE,
     }
