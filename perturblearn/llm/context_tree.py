@@ -27,7 +27,7 @@ from pyspark.sql import functions as F
 
 from perturblearn.llm.common import Lookup, materialize, mixed, run_codes, sliced, summed
 
-DEPTH = 5
+DEPTH = 6
 #: Levels of the tree that are weighed for all slabs together.
 TOP = 2
 BROADCAST_BYTES = 192 << 20
