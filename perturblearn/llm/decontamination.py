@@ -19,7 +19,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from perturblearn.llm.common import buffers, lower_ascii, mixed, sliced, text_of
+from perturblearn.llm.common import buffers, lower_ascii, mixed, run_codes, sliced, text_of
 
 WINDOW = 10
 BLOCK_BYTES = 16 << 20
@@ -30,8 +30,6 @@ TABLE_BITS = 22
 
 _WORD = np.zeros(256, bool)
 _WORD[0x30:0x3A] = _WORD[0x61:0x7B] = _WORD[0x80:] = True
-_VALUE = mixed(np.arange(1, 257)) | np.uint64(1)
-_POWERS = np.cumprod(np.full(1 << 12, 0x9E3779B97F4A7C15, np.uint64))
 
 
 class Words(NamedTuple):
@@ -41,20 +39,7 @@ class Words(NamedTuple):
 
 def words_of(raw: np.ndarray, at: np.ndarray) -> Words:
     """Codes of the words of lower-cased texts; equal words have equal codes in any shard."""
-    inside = _WORD[raw]
-    begins = inside.copy()
-    begins[1:] &= ~inside[:-1]
-    edges = at[:-1][at[:-1] < len(raw)]
-    begins[edges] = inside[edges]
-    starts = np.flatnonzero(begins)
-    if not len(starts):
-        return Words(np.zeros(0, np.uint64), np.zeros(len(at), np.int64))
-    place = np.flatnonzero(inside)
-    first = np.searchsorted(place, starts)
-    sizes = np.diff(np.append(first, len(place)))
-    offset = (np.arange(len(place)) - np.repeat(first, sizes)) & (len(_POWERS) - 1)
-    codes = mixed(np.add.reduceat(_VALUE[raw[place]] * _POWERS[offset], first) + sizes.astype(np.uint64)) | np.uint64(1)
-    return Words(codes, np.searchsorted(starts, at))
+    return Words(*run_codes(raw, _WORD[raw], at))
 
 
 def grams(codes: np.ndarray, n: int) -> np.ndarray:

@@ -6,7 +6,7 @@ from perturblearn import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from perturblearn.llm import context_tree, decontamination, language_id, mixing, repeats, secret_scan, simhash, token_counts, winnowing
+from perturblearn.llm import context_tree, decontamination, language_id, license_scan, mixing, repeats, secret_scan, simhash, token_counts, winnowing
 from perturblearn.llm.common import load
 
 TOKENIZER = "piece_bpe_32k.model"
@@ -67,6 +67,12 @@ def op9_identify_language(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select("doc_id", F.coalesce(~language_id.in_training(), F.lit(True)).alias("held_out"), "lang_pred", "score")
 
 
+def op10_scan_licenses(spark: SparkSession, sf_dir: str) -> DataFrame:
+    found = license_scan.scan(load(spark, sf_dir, "documents").select("doc_id", "text"))
+    told = F.array_join(F.transform("licenses", lambda x: F.concat_ws(":", x["license"], x["first_word"].cast("string"), x["end_word"].cast("string"))), ",")
+    return found.select("doc_id", F.size("licenses").cast("long").alias("n_licenses"), told.alias("licenses"), F.coalesce(F.array_max(F.transform("licenses", lambda x: x["containment"])), F.lit(0.0)).alias("top_containment"))
+
+
 def queries() -> dict:
     return {
         "op1_token_counts": op1_token_counts,
@@ -78,6 +84,7 @@ def queries() -> dict:
         "op7_simhash_classes": op7_simhash_classes,
         "op8_remove_repeats": op8_remove_repeats,
         "op9_identify_language": op9_identify_language,
+        "op10_scan_licenses": op10_scan_licenses,
     }
 
 
