@@ -117,7 +117,7 @@ def segments(docs: DataFrame, text: str, length: int, gram: int) -> DataFrame:
 
 
 def packed_texts(docs: DataFrame, text: str, keep: list[str], once: bool) -> DataFrame:
-    """key, n_bytes, z (compressed text) and the columns to keep; if `once`, equal texts at most once a task."""
+    """__key, __n (bytes), __z (compressed text) and the columns to keep; if `once`, equal texts at most once a task."""
     fields = [f"`{f.name}` {f.dataType.simpleString()}" for f in docs.schema if f.name in keep]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -128,10 +128,10 @@ def packed_texts(docs: DataFrame, text: str, keep: list[str], once: bool) -> Dat
             keys = [text_key(t) for t in texts]
             rows = [i for i, k in enumerate(keys) if not once or (k not in seen and not seen.add(k))]
             cols = [pa.array([keys[i] for i in rows], pa.int64()), pa.array([len(texts[i]) for i in rows], pa.int64()), pa.array([pack.compress(texts[i]) for i in rows], pa.binary())]
-            yield pa.RecordBatch.from_arrays([*cols, *(part.column(c).take(pa.array(rows, pa.int64())) for c in keep)], names=["key", "n_bytes", "z", *keep])
+            yield pa.RecordBatch.from_arrays([*cols, *(part.column(c).take(pa.array(rows, pa.int64())) for c in keep)], names=["__key", "__n", "__z", *keep])
 
     source = docs.select(F.col(f"`{text}`").alias("__t"), *[F.col(f"`{c}`") for c in keep])
-    return source.mapInArrow(run, ", ".join(["key bigint, n_bytes bigint, z binary", *fields]))
+    return source.mapInArrow(run, ", ".join(["__key bigint, __n bigint, __z binary", *fields]))
 
 
 def repeated_columns(rows: list[np.ndarray], anchor_at: np.ndarray, length: int) -> list[np.ndarray]:
@@ -208,7 +208,7 @@ def repeats(docs: DataFrame, text: str = "text", length: int = LENGTH, gram: int
     # Segments that differ at anchors that repeat: their bytes are fetched, one text for each.
     differ = again.where("kinds > 1").select("a", "kinds", "one.*")
     wanted = differ.groupBy("key", "n_bytes").agg(F.collect_list(F.struct("a", "kinds", "lo", "anchor_at", "span")).alias("parts"))
-    here = packed_texts(docs, text, [], once=True).join(wanted, ["key", "n_bytes"])
+    here = packed_texts(docs, text, [], once=True).join(wanted, (F.col("__key") == F.col("key")) & (F.col("__n") == F.col("n_bytes"))).select("key", "n_bytes", F.col("__z").alias("z"), "parts")
 
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         unpack = zstandard.ZstdDecompressor()
@@ -248,7 +248,6 @@ def remove_repeats(docs: DataFrame, text: str = "text", length: int = LENGTH, gr
     names = [c for c in docs.columns if c not in (*made, text)]
     found = materialize(repeats(docs, text, length, gram), "repeats")
     texts = packed_texts(docs.select(text, *names), text, names, once=False)
-    texts = texts.select(F.col("key").alias("__key"), F.col("n_bytes").alias("__n"), F.col("z").alias("__z"), *[F.col(f"`{c}`") for c in names])
     spans = found.select(F.col("key").alias("__k"), F.col("n_bytes").alias("__m"), F.col("spans").alias("__spans"))
     joined = texts.join(spans, (F.col("__key") == F.col("__k")) & (F.col("__n") == F.col("__m")), "left").select("__n", "__z", "__spans", *[F.col(f"`{c}`") for c in names])
     fields = [f"`{f.name}` {f.dataType.simpleString()}" for f in docs.schema if f.name in names]

@@ -37,10 +37,14 @@ def words_of(text: Column) -> Column:
 
 def least_of(packed: Column, window: int) -> Column:
     """Least of each `window` consecutive longs; of all if there are fewer."""
+
+    def halved(step: int) -> Callable[[Column], Column]:
+        return lambda a: F.transform(a, lambda x, i: F.least(x, F.coalesce(F.get(a, i + step), x)))
+
     size, made = 1, packed
     while size < window:
         step = min(size, window - size)
-        made = let(made, lambda a, s=step: F.transform(a, lambda x, i: F.least(x, F.coalesce(F.get(a, i + s), x))))
+        made = let(made, halved(step))
         size += step
     return let(made, lambda a: F.slice(a, F.lit(1), F.greatest(F.size(a) - (window - 1), F.least(F.size(a), F.lit(1)))))
 
