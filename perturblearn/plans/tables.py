@@ -1,0 +1,26 @@
+"""Tables in the folder that all executors share."""
+
+from __future__ import annotations
+
+import tempfile
+import uuid
+
+from pyspark.sql import DataFrame, SparkSession
+
+
+def shared_dir(spark: SparkSession) -> str:
+    found = spark.conf.get("spark.checkpoint.dir", None)
+    if not found:
+        current = spark.sparkContext._jsc.sc().getCheckpointDir()
+        if current.isDefined():
+            return current.get()
+        found = f"file://{tempfile.mkdtemp(prefix='checkpoints-')}"
+        spark.sparkContext.setCheckpointDir(found)
+    return found
+
+
+def materialize(df: DataFrame, name: str) -> DataFrame:
+    """Writes and reads back: lineage ends here, and lost executors take nothing with them."""
+    path = f"{shared_dir(df.sparkSession)}/tables/{name}-{uuid.uuid4().hex}"
+    df.write.parquet(path)
+    return df.sparkSession.read.schema(df.schema).parquet(path)
