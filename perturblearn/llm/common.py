@@ -110,7 +110,7 @@ class Lookup:
     """An open-addressing table from different 64-bit codes to their places."""
 
     def __init__(self, codes: np.ndarray) -> None:
-        self.bits = max(4, int(2 * len(codes)).bit_length())
+        self.bits = max(4, int(1.3 * len(codes)).bit_length())
         self.codes = codes
         self.index = np.full(1 << self.bits, -1, np.int32 if len(codes) < 1 << 31 else np.int64)
         rest, slot = np.arange(len(codes)), self._slots(codes)

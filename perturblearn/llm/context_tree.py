@@ -97,6 +97,7 @@ def slab_rows(kind: int, codes: np.ndarray, values: np.ndarray, slabs: int) -> I
 
 def _count(slabs: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        _CACHE.clear()  # a worker that has scored before still holds those tables
         held: dict[int, list] = {GRAM: [], WORD: []}
 
         def fold(kind: int) -> tuple[np.ndarray, np.ndarray]:
@@ -112,7 +113,7 @@ def _count(slabs: int):
                     for row in made:
                         yield pa.RecordBatch.from_arrays([pa.array([row[0]]), pa.array([row[1]]), pa.array([row[2]], pa.binary()), pa.array([row[3]], pa.binary())], names=["kind", "slab", "codes", "counts"])
 
-        for part, raw, at in sliced(batches, "t"):
+        for part, raw, at in sliced(batches, "t", 2 << 20):
             trains = np.array(part.column("trains").to_pylist(), bool)
             stream, edges = canonical(texts_of(raw, at))
             runs, run_at, words, word_at = codes_of(stream, edges)
@@ -126,9 +127,9 @@ def _count(slabs: int):
                     held[kind].append((other, np.zeros(len(other), np.int64)))
             held[WORD].append((np.array([END_CODE], np.uint64), np.array([trains.sum()], np.int64)))
             for kind in (GRAM, WORD):
-                if sum(len(c) for c, _ in held[kind]) > 4_000_000:
+                if sum(len(c) for c, _ in held[kind]) > 2_000_000:
                     fold(kind)
-            if sum(len(c) for kind in held for c, _ in held[kind]) > 12_000_000:
+            if sum(len(c) for kind in held for c, _ in held[kind]) > 6_000_000:
                 yield from rows()
         yield from rows()
 
@@ -267,8 +268,8 @@ _CACHE: dict = {}
 def _tables(arrays: tuple) -> tuple:
     """Lookups of broadcast tables, made once a worker."""
     if _CACHE.get("of") is not arrays:
-        grams, prices, words, counts = arrays
         _CACHE.clear()
+        grams, prices, words, counts = arrays
         _CACHE.update(of=arrays, made=((Lookup(grams), prices), (Lookup(words), counts)))
     return _CACHE["made"]
 
@@ -300,13 +301,13 @@ def score(docs: DataFrame, train: Column, text: str = "text", broadcast_bytes: i
     top = spark.sparkContext.broadcast(_top_levels(merged))
     priced = merged.select("kind", "slab", "codes", "values").mapInArrow(_priced(top), "kind bigint, slab bigint, codes binary, values binary")
     if (sum(r.size for r in sizes.values())) * 16 <= broadcast_bytes:
-        found = priced.toArrow()
-        grams, words = _joined(found, GRAM, np.float32), _joined(found, WORD, np.int64)
-        shared = spark.sparkContext.broadcast((*grams, words[0], words[1].astype(np.int32)))
-        del found
+        grams = _joined(priced.where(F.col("kind") == GRAM).toArrow(), GRAM, np.float32)
+        words = _joined(priced.where(F.col("kind") == WORD).toArrow(), WORD, np.int64)
+        shared = spark.sparkContext.broadcast((*grams, words[0], words[1] if words[1].max(initial=0) >> 31 else words[1].astype(np.int32)))
+        del grams, words
 
         def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-            for part, raw, at in sliced(batches, "t", 2 << 20):
+            for part, raw, at in sliced(batches, "t", 1 << 20):
                 n, known, base, own = scores_of(*canonical(texts_of(raw, at)), *_tables(shared.value), tokens, different)
                 yield pa.RecordBatch.from_arrays([*(part.column(c) for c in names), pa.array(n, pa.int64()), pa.array(known, pa.int64()), pa.array([tokens] * len(n), pa.int64()), pa.array(base), pa.array(own, pa.float64())], names=[*names, *_OUT])
 
