@@ -107,38 +107,45 @@ def run_codes(raw: np.ndarray, inside: np.ndarray, at: np.ndarray) -> tuple[np.n
 
 
 class Lookup:
-    """An open-addressing table from different 64-bit codes to their places."""
+    """Places of 64-bit codes in an array of `keys`, which are different codes mixed and in order (see `keyed`): a table
+    of leading bits tells where to begin, and a few steps find the rest. It takes about a byte a code beside the keys."""
 
-    def __init__(self, codes: np.ndarray) -> None:
-        self.bits = max(4, int(1.3 * len(codes)).bit_length())
-        self.codes = codes
-        self.index = np.full(1 << self.bits, -1, np.int32 if len(codes) < 1 << 31 else np.int64)
-        rest, slot = np.arange(len(codes)), self._slots(codes)
-        while len(rest):
-            open_ = self.index[slot] < 0
-            self.index[slot[open_]] = rest[open_]
-            lost = self.index[slot] != rest
-            rest, slot = rest[lost], (slot[lost] + 1) & ((1 << self.bits) - 1)
-
-    def _slots(self, codes: np.ndarray) -> np.ndarray:
-        return ((codes * np.uint64(0x9E3779B97F4A7C15)) >> np.uint64(64 - self.bits)).astype(np.int64)
+    def __init__(self, keys: np.ndarray) -> None:
+        codes = self.codes = keys
+        self.shift = np.uint64(64 - max(1, len(codes).bit_length() - 3))
+        buckets = np.arange(1 << (64 - int(self.shift)), dtype=np.uint64) << self.shift
+        self.starts = np.append(np.searchsorted(codes, buckets), len(codes)).astype(np.int32 if len(codes) < 1 << 31 else np.int64)
 
     def places(self, codes: np.ndarray) -> np.ndarray:
         """The place of each code, -1 for those that are not there."""
         if not len(self.codes):
             return np.full(len(codes), -1, np.int64)
-        slot = self._slots(codes)
-        found = self.index.take(slot)
-        wrong = np.flatnonzero((found >= 0) & (self.codes.take(np.maximum(found, 0)) != codes))
-        slot = slot[wrong]
-        while len(wrong):
-            slot = (slot + 1) & ((1 << self.bits) - 1)
-            found[wrong] = self.index[slot]
-            more = (found[wrong] >= 0) & (self.codes[np.maximum(found[wrong], 0)] != codes[wrong])
-            wrong, slot = wrong[more], slot[more]
+        codes = mixed(codes)
+        bucket = (codes >> self.shift).astype(np.int64)
+        found, end = self.starts.take(bucket), self.starts.take(bucket + 1)
+        rest = np.flatnonzero(found < end)
+        found[found >= end] = -1
+        while len(rest):
+            there = self.codes.take(found[rest])
+            want = codes[rest]
+            rest = rest[there != want]
+            past = (there > want)[there != want]
+            found[rest[past]] = -1
+            rest = rest[~past]
+            found[rest] += 1
+            out = found[rest] >= end[rest]
+            found[rest[out]] = -1
+            rest = rest[~out]
         return found
 
 
+def keyed(codes: np.ndarray, values: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Codes mixed and in order, as a Lookup takes them, and their values."""
+    keys = mixed(codes)
+    order = np.argsort(keys)
+    return keys[order], values[order]
+
+
 def summed(codes: np.ndarray, counts: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """Different codes in order and the sum of counts of each."""
     if not len(codes):

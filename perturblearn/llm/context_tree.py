@@ -25,7 +25,7 @@ import zstandard
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from perturblearn.llm.common import Lookup, materialize, mixed, run_codes, sliced, summed
+from perturblearn.llm.common import Lookup, keyed, materialize, mixed, run_codes, sliced, summed
 
 DEPTH = 6
 #: Levels of the tree that are weighed for all slabs together.
@@ -127,9 +127,9 @@ def _count(slabs: int):
                     held[kind].append((other, np.zeros(len(other), np.int64)))
             held[WORD].append((np.array([END_CODE], np.uint64), np.array([trains.sum()], np.int64)))
             for kind in (GRAM, WORD):
-                if sum(len(c) for c, _ in held[kind]) > 2_000_000:
+                if sum(len(c) for c, _ in held[kind]) > 1_500_000:
                     fold(kind)
-            if sum(len(c) for kind in held for c, _ in held[kind]) > 6_000_000:
+            if sum(len(c) for kind in held for c, _ in held[kind]) > 4_000_000:
                 yield from rows()
         yield from rows()
 
@@ -276,7 +276,7 @@ def _tables(arrays: tuple) -> tuple:
 
 def _joined(found: pa.Table, kind: int, dtype) -> tuple[np.ndarray, np.ndarray]:
     rows = found.filter(pa.compute.equal(found.column("kind"), kind))
-    return np.frombuffer(b"".join(rows.column("codes").to_pylist()), np.uint64), np.frombuffer(b"".join(rows.column("values").to_pylist()), dtype)
+    return keyed(np.frombuffer(b"".join(rows.column("codes").to_pylist()), np.uint64), np.frombuffer(b"".join(rows.column("values").to_pylist()), dtype))
 
 
 def score(docs: DataFrame, train: Column, text: str = "text", broadcast_bytes: int = BROADCAST_BYTES) -> DataFrame:
@@ -324,8 +324,8 @@ def _by_blocks(source: DataFrame, names: list[str], fields: list[str], priced: D
             z = [squeeze.compress(t) for t in texts_of(raw, at)]
             yield pa.RecordBatch.from_arrays([*(part.column(c) for c in names), part.column("__block"), pa.array(z, pa.binary())], names=[*names, "__block", "__z"])
 
-    keyed = source.select(*[F.col(f"`{c}`") for c in names], "t", F.pmod(F.xxhash64("t"), F.lit(blocks)).alias("__block"))
-    salted = keyed.withColumn("__block", F.pmod(F.col("__block") + F.floor(F.rand(5) * blocks).cast("long"), F.lit(blocks)))
+    dealt = source.select(*[F.col(f"`{c}`") for c in names], "t", F.pmod(F.xxhash64("t"), F.lit(blocks)).alias("__block"))
+    salted = dealt.withColumn("__block", F.pmod(F.col("__block") + F.floor(F.rand(5) * blocks).cast("long"), F.lit(blocks)))
     packed = materialize(salted.mapInArrow(pack, ", ".join([*fields, "__block bigint, __z binary"])), "context-blocks")
 
     def streams(table: pa.Table) -> Iterator[tuple[pa.Table, np.ndarray, np.ndarray]]:
@@ -351,7 +351,8 @@ def _by_blocks(source: DataFrame, names: list[str], fields: list[str], priced: D
             kind = known.column("kind")[0].as_py()
             held = np.frombuffer(known.column("codes")[0].as_py(), np.uint64)
             value = np.frombuffer(known.column("values")[0].as_py(), np.float32 if kind == GRAM else np.int64)
-            table = Lookup(held)
+            keys, value = keyed(held, value)
+            table = Lookup(keys)
             for raw, block in zip(asked.column("asked").to_pylist(), asked.column("block").to_pylist(), strict=True):
                 need = np.frombuffer(raw, np.uint64)
                 at = table.places(need)
