@@ -60,7 +60,8 @@ def step(acc: Column, e: Column, loss: str, lam: float, d: int, suffix_from: int
 def fold(elements: DataFrame, by: Sequence[str], d: int, loss: str = "hinge", lam: float = LAMBDA, average: str = "none", steps: int | None = None, project: bool = False) -> DataFrame:
     """`by` columns, t (updates) and w. `elements`: ord, b (vectors of a step) and n (noise), rows of one walk alike in `by`.
 
-    The rows of a walk are gathered in one task, which is what a serial walk needs: bound them by `first_steps`.
+    The rows of a walk are gathered in one task, which is what a serial walk needs: bound them by `first_steps`. Without
+    rows and without `by` the model is zero, after 0 updates.
     average='suffix' gives the mean of the iterates of the second half of `steps` updates.
     """
     zero = V.literal([0.0] * d)
