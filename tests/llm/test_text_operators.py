@@ -1,0 +1,251 @@
+import math
+import random
+import re
+import zlib
+from collections import Counter
+
+import duckdb
+import numpy as np
+import pytest
+from pyspark.sql import functions as F
+
+from perturblearn.llm import context_tree, decontamination, language_id, license_scan, queries, secret_scan
+from perturblearn.llm.common import Lookup, keyed
+from tests.llm.helpers import rows, table
+
+
+def lower(text):
+    return "".join(c.lower() if "A" <= c <= "Z" else c for c in text or "")
+
+
+# Decontamination
+
+
+def marked_by_hand(text, items, window=10):
+    cut = lambda t: re.findall(r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+", lower(t))
+    w, hit, found = cut(text), set(), set()
+    for key, item in items:
+        v = cut(item)
+        n = min(window, len(v))
+        for i in range(len(v) - n + 1 if n else 0):
+            for j in range(len(w) - n + 1):
+                if w[j : j + n] == v[i : i + n]:
+                    hit |= set(range(j, j + n))
+                    found.add("" if key is None else str(key))
+    return len(w), len(hit), sorted(found)
+
+
+@pytest.mark.parametrize("block_bytes", [1 << 24, 200])
+def test_marks_equal_brute_force(spark, block_bytes):
+    random.seed(2)
+    words = [f"w{i}" for i in range(25)] + ["é", "9"]
+    draw = lambda n: [random.choice(words) for _ in range(n)]
+    items = [(i, " ".join(draw(random.randint(0, 18)))) for i in range(12)] + [(50, "w1 w2"), (51, ""), (None, "alone here"), (52, None), (0, "w3 W3, w3")]
+    texts = []
+    for i in range(40):
+        w = draw(random.randint(0, 60))
+        if i % 2:
+            v = (items[random.randrange(12)][1] or "").split()
+            at = random.randint(0, len(w))
+            w[at:at] = v[random.randint(0, 3) :]
+        texts.append((i, (" " if i % 3 else "-").join(w)))
+    texts += [(100, None), (101, ""), (102, "ALONE here"), (103, "w3 w3 w3 w3")]
+    docs = spark.createDataFrame(texts, "doc_id long, text string")
+    bench = spark.createDataFrame(items, "item_id long, text string")
+    got = {r.doc_id: (r.n_words, r.n_hit, r.hit_items) for r in decontamination.mark(docs, bench, block_bytes=block_bytes).collect()}
+    assert got == {i: marked_by_hand(t, items) for i, t in texts}
+    kept = decontamination.decontaminate(docs, bench, block_bytes=block_bytes)
+    assert {r.doc_id for r in kept.collect()} == {i for i, v in got.items() if not v[1]} and kept.columns == docs.columns
+
+
+def test_marks_take_awkward_rows_and_empty_tables(spark):
+    bench = spark.createDataFrame([(1, "the quick brown fox jumps over the lazy dog and runs")], "item_id long, text string")
+    got = decontamination.mark(table(spark, extra=True), bench)
+    assert Counter((r.doc_id, r.n_hit) for r in got.collect()) == Counter((r[0], marked_by_hand(r[1], [(1, bench.first().text)])[1] if r[0] != 6 else 0) for r in rows())
+    assert decontamination.mark(table(spark, []), bench).count() == 0
+    assert decontamination.mark(table(spark), bench.where("false")).where("n_hit > 0").count() == 0
+
+
+def test_longest_matches(spark):
+    docs = spark.createDataFrame([(1, "a b c d e f g h i j k l m x"), (2, "z a b c d e f g h i j q")], "doc_id long, text string")
+    bench = spark.createDataFrame([(7, "a b c d e f g h i j k l m n o")], "item_id long, text string")
+    got = {r.position: (r.length, r.doc_id, r.doc_position) for r in decontamination.longest_matches(docs, bench).collect()}
+    assert got == {0: (13, "1", 0), 1: (12, "1", 1), 2: (11, "1", 2), 3: (10, "1", 3)}
+
+
+def test_decontamination_equals_sql(spark, small):
+    con = duckdb.connect()
+    for t in ("documents", "benchmark"):
+        con.execute(f"create view {t} as select * from read_parquet('{small}/{t}.parquet')")
+    got = queries.op6_decontaminate(spark, small)
+    want = con.execute(f"select {', '.join(got.columns)} from ({queries.oracle_sql()['op6_decontaminate']})").fetchall()
+    assert sorted(map(tuple, got.collect())) == sorted(want)
+
+
+# Scores
+
+
+def estimate(zeros, ones):
+    p, a, b = 1.0, 0, 0
+    for bit in [0] * zeros + [1] * ones:
+        p *= ((b if bit else a) + 0.5) / (a + b + 1)
+        a, b = a + (not bit), b + bit
+    return p
+
+
+def score_by_hand(texts, trains, depth):
+    """Explicit trees of contexts, one for each prefix of a byte, weighed from the leaves."""
+    canon = [b"\n" * depth + b" ".join(re.findall(rb"[^\x20\x09-\x0D]+", lower(t).encode())) + b"\n" for t in texts]
+    counts: dict = {}
+    for text, learns in zip(canon, trains, strict=True):
+        for i in range(depth, len(text)):
+            for j in range(8):
+                key = 1 << j | text[i] >> (8 - j)
+                for d in range(depth + 1):
+                    node = counts.setdefault((key, text[i - d : i]), [0, 0])
+                    node[text[i] >> (7 - j) & 1] += learns
+    weighted: dict = {}
+    children: dict = {}
+    for key, context in counts:
+        if context:
+            children.setdefault((key, context[1:]), []).append((key, context))
+    for node in sorted(counts, key=lambda n: -len(n[1])):
+        own = estimate(*counts[node])
+        weighted[node] = own if len(node[1]) == depth else 0.5 * own + 0.5 * math.prod(weighted[c] for c in children[node])
+    out = []
+    for text in canon:
+        total = 0.0
+        for i in range(depth, len(text)):
+            for j in range(8):
+                key, bit, p = 1 << j | text[i] >> (8 - j), text[i] >> (7 - j) & 1, 0.0
+                for d in range(depth, -1, -1):
+                    node = (key, text[i - d : i])
+                    n = counts[node]
+                    says = (n[bit] + 0.5) / (sum(n) + 1)
+                    share = 1.0 if d == depth else 0.5 * estimate(*n) / weighted[node]
+                    p = share * says + (1 - share) * p
+                total += math.log10(p)
+        out.append(total)
+    return out
+
+
+@pytest.mark.parametrize("broadcast", [context_tree.BROADCAST_BYTES, 0])
+def test_scores_equal_explicit_trees(spark, broadcast):
+    texts = ["the cat sat", "The dog  sat on the cat", "", None, "zebra é", "the cat", "a\tb\nc"]
+    data = [(i, t) for i, t in enumerate(texts)]
+    docs = spark.createDataFrame(data, "doc_id long, text string")
+    got = sorted(context_tree.score(docs, F.col("doc_id") % 3 != 0, broadcast_bytes=broadcast).collect(), key=lambda r: r.doc_id)
+    trains = [i % 3 != 0 for i, _ in data]
+    want = score_by_hand(texts, trains, context_tree.DEPTH)
+    assert np.allclose([r.score for r in got], want, rtol=1e-5)
+    tokens = [re.findall(r"[^\x20\x09-\x0D]+", lower(t)) + [None] for t in texts]
+    c = Counter(w for ws, learns in zip(tokens, trains, strict=True) if learns for w in ws)
+    n, v = sum(c.values()), len(c)
+    for r, ws in zip(got, tokens, strict=True):
+        assert (r.n_tokens, r.n_known, r.train_tokens) == (len(ws), sum(c[w] > 0 for w in ws), n)
+        assert r.base_score == pytest.approx(sum(math.log10((c[w] + 0.1) / (n + 0.1 * (v + 1))) for w in ws))
+
+
+def test_estimates_at_any_size():
+    for zeros, ones in ((0, 0), (3, 5), (40, 2)):
+        assert context_tree.log_estimate(np.array([zeros]), np.array([ones]))[0] == pytest.approx(math.log(estimate(zeros, ones)))
+    big = context_tree.log_estimate(np.array([10**6]), np.array([3 * 10**5]))[0]
+    exact = math.lgamma(10**6 + 0.5) + math.lgamma(3 * 10**5 + 0.5) - 2 * math.lgamma(0.5) - math.lgamma(1.3 * 10**6 + 1)
+    assert big == pytest.approx(exact, rel=1e-9)
+
+
+def test_scores_take_awkward_rows(spark):
+    got = context_tree.score(table(spark, extra=True), F.lit(True)).collect()
+    assert Counter(r.doc_id for r in got) == Counter(r[0] for r in rows()) and all(r.score < 0 for r in got)
+    none = context_tree.score(table(spark), F.lit(False)).where("doc_id = 3").first()
+    assert none.train_tokens == 0 and none.score == pytest.approx(8 * math.log10(0.5), rel=1e-5)
+    assert context_tree.score(table(spark, []), F.lit(True)).count() == 0
+
+
+def test_lookup():
+    random = np.random.default_rng(0)
+    codes = np.unique(random.integers(0, 1 << 40, 5000).astype(np.uint64))
+    keys, values = keyed(codes, np.arange(len(codes)))
+    at = Lookup(keys).places(np.concatenate([codes, codes + np.uint64(1 << 50)]))
+    assert (values[at[: len(codes)]] == np.arange(len(codes))).all() and (at[len(codes) :] == -1).all()
+    assert (Lookup(np.zeros(0, np.uint64)).places(codes) == -1).all()
+
+
+# Languages
+
+
+def test_codewords_are_apart():
+    for n in (2, 3, 4, 5, 12):
+        code = language_id.codewords(n)
+        assert len({tuple(c) for c in code.tolist()}) == n
+        assert min(int((a != b).sum()) for i, a in enumerate(code) for b in code[:i]) >= (1 if n == 2 else 2)
+
+
+def test_held_out_accuracy(spark, small):
+    docs = spark.read.parquet(f"{small}/documents.parquet")
+    found = queries.op9_identify_language(spark, small).join(docs.select("doc_id", "lang"), "doc_id").where("held_out").collect()
+    assert all(r.held_out == (zlib.crc32(str(r.doc_id).encode()) % 5 == 0) for r in found)
+    assert np.mean([r.lang_pred == r.lang for r in found]) > 0.9 and all(0 <= r.score <= 1 for r in found)
+
+
+def test_languages_of_awkward_rows(spark):
+    model = language_id.fit(table(spark), F.lit(True))
+    got = language_id.identify(table(spark, extra=True), model).collect()
+    assert Counter((r.doc_id, r.lang_pred == "und") for r in got) == Counter((r[0], not any(map(str.isalpha, r[1] or ""))) for r in rows())
+    nothing = language_id.fit(table(spark), F.lit(False))
+    assert {r.lang_pred for r in language_id.identify(table(spark), nothing).collect()} == {"und"}
+    assert language_id.identify(table(spark, []), model).count() == 0
+
+
+# Secrets and licenses
+
+
+def test_forest_tells_secrets_from_noise(spark):
+    random.seed(1)
+    hexed = lambda n: "".join(random.choice("0123456789abcdef") for _ in range(n))
+    data = []
+    for i in range(300):
+        kind = i % 4
+        body = {0: f'then token = "{hexed(40)}" was set', 1: f"call {random.randrange(10**16):016d} now", 2: f"about {random.choice(['thementing', 'tionableness'])}{i}ationmentthe word", 3: f'example token = "{hexed(40)}" dummy'}[kind]
+        data.append((i, f"some words before {body} and after", "en", "src", 1))
+    got = secret_scan.scan(table(spark, data), redact=True).collect()
+    assert np.mean([len(r.secrets) == (r.doc_id % 4 == 0) for r in got]) > 0.97
+    for r in got:
+        for s in r.secrets:
+            assert r.text[s.start : s.start + len(s.candidate)] == s.candidate and s.candidate not in r.redacted
+        if not r.secrets:
+            assert r.redacted == r.text
+
+
+def test_known_formats_and_many_candidates(spark):
+    keys = ["AKIA" + "ABCDEFGH12345678", "ghp_" + "a1B2" * 9, "xoxb-1234567890-abcdef"]
+    text = " ".join(keys) + " " + " ".join(f"{i:016d}" for i in range(600))
+    got = secret_scan.scan(table(spark, [(1, text, "en", "s", 1)]), forest=1.0).first()
+    assert got.n_candidates == 603
+    for s in got.secrets:
+        assert text[s.start : s.start + len(s.candidate)] == s.candidate
+    assert [s.kind for s in got.secrets[:3]] == ["cloud_key_id", "hosting_token", "chat_token"]
+
+
+def test_secrets_of_awkward_rows(spark):
+    got = secret_scan.scan(table(spark, extra=True), redact=True).collect()
+    assert Counter((r.doc_id, r.redacted) for r in got) == Counter((r[0], r[1]) for r in rows())
+    assert secret_scan.scan(table(spark, [])).count() == 0
+
+
+def test_licenses_are_found_whole_and_edited(spark):
+    mit = license_scan.TEMPLATES["mit"]
+    edited = mit.replace("including without limitation", "with no limitation")
+    data = [(1, "x y z " * 50 + mit + " tail " * 30, "en", "s", 1), (2, edited, "en", "s", 1), (3, "Released under the MIT license", "en", "s", 1), (4, " ".join(mit.split()[:40]), "en", "s", 1), (5, "nothing to see", "en", "s", 1)]
+    got = {r.doc_id: [x.license for x in r.licenses] for r in license_scan.scan(table(spark, data)).collect()}
+    assert got == {1: ["mit"], 2: ["mit"], 3: ["mit-notice"], 4: [], 5: []}
+
+
+def test_bands_guarantee_collisions():
+    assert 1 - (1 - license_scan.FLOOR**license_scan.ROWS) ** license_scan.BANDS > 0.999
+
+
+def test_licenses_of_awkward_rows(spark):
+    got = license_scan.scan(table(spark, extra=True)).collect()
+    assert Counter(r.doc_id for r in got) == Counter(r[0] for r in rows()) and not any(r.licenses for r in got)
+    assert license_scan.scan(table(spark, [])).count() == 0
