@@ -19,8 +19,8 @@ from perturblearn.llm.common import lower_ascii, sliced
 
 BUCKETS = 4096
 #: Labelled documents that a fit uses at most: a language, and in all. They are drawn by hash; all others are unused.
-PER_LANGUAGE = 1000
-IN_ALL = 6000
+PER_LANGUAGE = 600
+IN_ALL = 4000
 EPOCHS = 12
 AMBIGUOUS = 0.15
 UNKNOWN = "und"
@@ -96,15 +96,15 @@ def fit(docs: DataFrame, train: Column, text: str = "text", label: str = "lang",
             made = [row.tobytes() for _, table in blocks(raw, at) for row in table.astype(np.float16)]
             yield pa.RecordBatch.from_arrays([part.column("label"), part.column("h"), pa.array(made, pa.binary())], names=["label", "h", "x"])
 
-    rows = sorted(sample.mapInArrow(run, "label string, h bigint, x binary").collect(), key=lambda r: (r.h, r.label, bytes(r.x)))
-    if not rows:
+    got = sample.mapInArrow(run, "label string, h bigint, x binary").toArrow().sort_by([("h", "ascending"), ("label", "ascending"), ("x", "ascending")])
+    if not got.num_rows:
         return Model(languages, codewords(len(languages)), np.zeros((BUCKETS, codewords(len(languages)).shape[1]), np.float32), np.zeros(codewords(len(languages)).shape[1]), np.ones(codewords(len(languages)).shape[1]))
-    x = np.stack([np.frombuffer(bytes(r.x), np.float16) for r in rows]).astype(np.float32)
+    x = np.frombuffer(b"".join(v.as_buffer() for v in got.column("x")), np.float16).reshape(-1, BUCKETS).astype(np.float32)
     codes = codewords(len(languages))
     place = {name: i for i, name in enumerate(languages)}
-    y = codes[[place[r.label] for r in rows]].astype(np.float32)
+    own = np.array([place[v] for v in got.column("label").to_pylist()])
+    y = codes[own].astype(np.float32)
     # Rare languages count as much as common ones.
-    own = np.array([place[r.label] for r in rows])
     weight = (1.0 / np.bincount(own, minlength=len(languages)).clip(1))[own]
     weight = (weight / weight.mean()).astype(np.float32)[:, None]
     w, b = np.zeros((BUCKETS, y.shape[1]), np.float32), np.zeros(y.shape[1], np.float32)
