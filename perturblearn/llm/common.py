@@ -139,9 +139,9 @@ class Lookup:
         return found
 
 
-def keyed(codes: np.ndarray, values: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+def keyed(codes: np.ndarray, values: np.ndarray, *, mixed_already: bool = False) -> tuple[np.ndarray, np.ndarray]:
     """Codes mixed and in order, as a Lookup takes them, and their values."""
-    keys = mixed(codes)
+    keys = codes if mixed_already else mixed(codes)
     order = np.argsort(keys)
     return keys[order], values[order]
 

@@ -276,7 +276,10 @@ def _tables(arrays: tuple) -> tuple:
 
 def _joined(found: pa.Table, kind: int, dtype) -> tuple[np.ndarray, np.ndarray]:
     rows = found.filter(pa.compute.equal(found.column("kind"), kind))
-    return keyed(np.frombuffer(b"".join(rows.column("codes").to_pylist()), np.uint64), np.frombuffer(b"".join(rows.column("values").to_pylist()), dtype))
+    parts = [(mixed(np.frombuffer(c.as_buffer(), np.uint64)), np.frombuffer(v.as_buffer(), dtype)) for c, v in zip(rows.column("codes"), rows.column("values"), strict=True)]
+    if not parts:
+        return np.zeros(0, np.uint64), np.zeros(0, dtype)
+    return keyed(np.concatenate([k for k, _ in parts]), np.concatenate([v for _, v in parts]), mixed_already=True)
 
 
 def score(docs: DataFrame, train: Column, text: str = "text", broadcast_bytes: int = BROADCAST_BYTES) -> DataFrame:
