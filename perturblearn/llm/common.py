@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import ctypes
+import ctypes.util
 import tempfile
 import uuid
 from collections.abc import Iterator
@@ -43,6 +45,14 @@ def text_of(column: str | Column = "text") -> Column:
     return F.coalesce(F.col(column) if isinstance(column, str) else column, F.lit(""))
 
 
+def release_memory() -> None:
+    """Gives freed memory of a worker back to the system: workers live on, and an executor's share is for all of them."""
+    pa.default_memory_pool().release_unused()
+    trim = getattr(ctypes.CDLL(ctypes.util.find_library("c") or None), "malloc_trim", None)
+    if trim is not None:
+        trim(0)
+
+
 def buffers(values: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     """UTF-8 bytes of all strings and where each begins (one more for the end); null counts as empty."""
     if isinstance(values, pa.ChunkedArray):

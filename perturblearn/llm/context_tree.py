@@ -25,7 +25,7 @@ import zstandard
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from perturblearn.llm.common import Lookup, keyed, materialize, mixed, run_codes, sliced, summed
+from perturblearn.llm.common import Lookup, keyed, materialize, mixed, release_memory, run_codes, sliced, summed
 
 DEPTH = 6
 #: Levels of the tree that are weighed for all slabs together.
@@ -98,11 +98,13 @@ def slab_rows(kind: int, codes: np.ndarray, values: np.ndarray, slabs: int) -> I
 def _count(slabs: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         _CACHE.clear()  # a worker that has scored before still holds those tables
+        release_memory()
         held: dict[int, list] = {GRAM: [], WORD: []}
 
         def fold(kind: int) -> tuple[np.ndarray, np.ndarray]:
             codes, counts = summed(np.concatenate([c for c, _ in held[kind]]), np.concatenate([n for _, n in held[kind]]))
             held[kind] = [(codes, counts)]
+            release_memory()
             return codes, counts
 
         def rows() -> Iterator[pa.RecordBatch]:
@@ -127,11 +129,12 @@ def _count(slabs: int):
                     held[kind].append((other, np.zeros(len(other), np.int64)))
             held[WORD].append((np.array([END_CODE], np.uint64), np.array([trains.sum()], np.int64)))
             for kind in (GRAM, WORD):
-                if sum(len(c) for c, _ in held[kind]) > 1_500_000:
+                if sum(len(c) for c, _ in held[kind][1:]) > 1_000_000:
                     fold(kind)
             if sum(len(c) for kind in held for c, _ in held[kind]) > 4_000_000:
                 yield from rows()
         yield from rows()
+        release_memory()
 
     return run
 
@@ -184,6 +187,7 @@ def _merge(table: pa.Table) -> pa.Table:
     codes, counts = summed(codes, np.frombuffer(b"".join(table.column("counts").to_pylist()), np.int64))
     if kind == GRAM:
         chance, top = weigh(codes, counts)
+        release_memory()
         values, extra = chance.astype(np.float32).tobytes(), b"".join(np.asarray(x, np.float64).tobytes() for x in top)
     else:
         values, extra = np.asarray(counts, np.int64).tobytes(), b""
@@ -271,6 +275,7 @@ def _tables(arrays: tuple) -> tuple:
         _CACHE.clear()
         grams, prices, words, counts = arrays
         _CACHE.update(of=arrays, made=((Lookup(grams), prices), (Lookup(words), counts)))
+        release_memory()
     return _CACHE["made"]
 
 
@@ -313,6 +318,7 @@ def score(docs: DataFrame, train: Column, text: str = "text", broadcast_bytes: i
             for part, raw, at in sliced(batches, "t", 1 << 20):
                 n, known, base, own = scores_of(*canonical(texts_of(raw, at)), *_tables(shared.value), tokens, different)
                 yield pa.RecordBatch.from_arrays([*(part.column(c) for c in names), pa.array(n, pa.int64()), pa.array(known, pa.int64()), pa.array([tokens] * len(n), pa.int64()), pa.array(base), pa.array(own, pa.float64())], names=[*names, *_OUT])
+            release_memory()
 
         return source.select(*[F.col(f"`{c}`") for c in names], "t").mapInArrow(run, ", ".join([*fields, _OUT_TYPES]))
     return _by_blocks(source, names, fields, materialize(priced, "context-prices"), slabs, max(1, int(total // BLOCK_BYTES) + 1), tokens, different)
