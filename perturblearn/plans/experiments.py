@@ -200,27 +200,24 @@ def gossip_curve(spark: SparkSession, sf: str, nodes: int = 300, cycles: int = 8
     return out
 
 
-def group_nodes(spark: SparkSession, sf: str, eps: float = 10.0, loss: str = "hinge", runs: int = 3, most: int = 2000) -> DataFrame:
-    """grouping, nodes, mean_size, accuracy: nodes are real groups (lines of an order, lines of a supplier), each with one
-    noisy mini-batch gradient whose noise follows its own size."""
+def group_nodes(spark: SparkSession, sf: str, eps: float = 10.0, loss: str = "hinge", runs: int = 3, rows: int = 6000) -> DataFrame:
+    """grouping, nodes, mean_size, mean_accuracy: nodes are records, orders or suppliers with their lines; each gives one
+    noisy mini-batch gradient, whose noise follows the node's own size. Whole groups of least hash, `rows` rows at most."""
     make, d, classes = DATASETS["line_value"]
-    made = standins.normalized(standins.line_value(spark, sf), d)
-    data = sample(make(spark, sf), 10, 2000, d, classes)
-    keyed_ = made.where("not is_test").orderBy(keyed.hash52("sample", F.col("rec_id")), "rec_id").limit(most * 5)
-    rows = keyed_.select(keyed.hash52("order", F.col("rec_id")).alias("h"), prep.signed(F.col("u"), F.col("label").cast("double")).alias("z")).toPandas()
-    z, h = np.array(rows.z.tolist()), rows.h.to_numpy()
+    data = sample(make(spark, sf), 1, 2000, d, classes)
+    made = standins.normalized(standins.line_value(spark, sf, keep=("l_orderkey", "l_suppkey")), d).where("not is_test")
     found = []
-    for size in (1, 4, 65):
+    for name, column in (("record", "rec_id"), ("order", "l_orderkey"), ("supplier", "l_suppkey")):
+        chosen = made.orderBy(keyed.hash52("group", F.col(column)), "rec_id").limit(rows)
+        got = chosen.select(F.col(column).cast("string").alias("g"), prep.signed(F.col("u"), F.col("label").cast("double")).alias("z")).toPandas()
+        z, members = np.array(got.z.tolist()), list(got.groupby("g").indices.values())
         for r in range(runs):
-            random = np.random.default_rng([r, size])
-            group = h % max(1, len(z) // size)
+            random = np.random.default_rng([r, len(members)])
             w, t = np.zeros(d), 1
-            for g in random.permutation(np.unique(group))[:most]:
-                part = z[group == g]
+            for k in random.permutation(len(members)):
+                part = z[members[k]]
                 pull = (sgd.array_coefficient(loss, part @ w)[:, None] * part).mean(0) - random.laplace(0, 2 / (eps * len(part)), d)
                 w, t = (1 - 1 / t) * w + pull / (sgd.LAMBDA * t), t + 1
-            found.append((size, t - 1, float(len(z) / max(1, len(np.unique(group)))), judged(w[None, :], data)))
-    out = spark.createDataFrame(found, "records_per_node int, nodes long, mean_size double, accuracy double")
-    return out.groupBy("records_per_node").agg(F.max("nodes").alias("nodes"), F.round(F.avg("mean_size"), 3).alias("mean_size"), F.round(F.avg("accuracy"), 4).alias("mean_accuracy"))
-
-
+            found.append((name, len(members), len(z) / len(members), judged(w[None, :], data)))
+    out = spark.createDataFrame(found, "grouping string, nodes long, mean_size double, accuracy double")
+    return out.groupBy("grouping").agg(F.max("nodes").alias("nodes"), F.round(F.avg("mean_size"), 3).alias("mean_size"), F.round(F.avg("accuracy"), 4).alias("mean_accuracy"))

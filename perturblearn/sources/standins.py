@@ -32,15 +32,16 @@ def gaussians(spark: SparkSession, rows: int = 22_000, seed: int = 0) -> DataFra
     return _finish(spark.range(rows).select(F.col("id").cast("string").alias("rec_id"), x.alias("x"), y.alias("label")))
 
 
-def line_value(spark: SparkSession, sf_dir: str, label: str = "planted") -> DataFrame:
-    """Four numbers of an order line; whether its price share is above its quantity share, or (flag) its return flag."""
+def line_value(spark: SparkSession, sf_dir: str, label: str = "planted", keep: tuple[str, ...] = ()) -> DataFrame:
+    """Four numbers of an order line; whether its price share is above its quantity share, or (flag) its return flag.
+    Columns to `keep` stay beside."""
     cols = ["l_orderkey", "l_partkey", "l_suppkey", "l_linenumber", "l_quantity", "l_extendedprice", "l_discount", "l_tax", "l_returnflag", "l_linestatus", "l_shipdate"]
     cents = [F.round(F.col(c) * 100).cast("long") for c in cols[4:8]]
     day = F.date_diff(F.col("l_shipdate").cast("date"), F.lit("1970-01-01").cast("date"))
     rows = prep.keyed_rows(table(spark, sf_dir, "lineitem").select(*cols), [*[F.col(c) for c in cols[:4]], *cents, F.col(cols[8]), F.col(cols[9]), day])
     planted = F.when(F.col("l_extendedprice") / 105000 > F.col("l_quantity") / 50, 1).otherwise(-1)
     told = planted if label == "planted" else F.when(F.col("l_returnflag") == "R", 1).otherwise(-1)
-    return _finish(rows.select("rec_id", F.array(*cols[4:8]).alias("x"), told.alias("label")))
+    return _finish(rows.select("rec_id", F.array(*cols[4:8]).alias("x"), told.alias("label"), *keep))
 
 
 def text_features(text: Column) -> Column:
