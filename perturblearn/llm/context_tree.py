@@ -27,11 +27,11 @@ from pyspark.sql import functions as F
 
 from perturblearn.llm.common import Lookup, keyed, materialize, mixed, release_memory, run_codes, sliced, summed
 
-DEPTH = 6
+DEPTH = 5
 #: Levels of the tree that are weighed for all slabs together.
 TOP = 2
 BROADCAST_BYTES = 192 << 20
-SLAB_BYTES = 24 << 20
+SLAB_BYTES = 8 << 20
 BLOCK_BYTES = 16 << 20
 END = 10
 END_CODE = np.uint64(0)
