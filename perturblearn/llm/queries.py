@@ -91,7 +91,5 @@ def queries() -> dict:
 def oracle_sql() -> dict[str, str]:
     return {
         "op2_mix_sources": mixing.ORACLE.format(docs="documents"),
-        "op4_score_texts": op4_score_texts,
-        "op5_winnow_fingerprints": op5_winnow_fingerprints,
         "op6_decontaminate": decontamination.ORACLE,
     }
