@@ -56,8 +56,8 @@ def op7_simhash_classes(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op8_remove_repeats(spark: SparkSession, sf_dir: str) -> DataFrame:
-    found = repeats.remove_repeats(load(spark, sf_dir, "documents").select("doc_id", "text"), digest=True)
-    return found.select("doc_id", "n_bytes", "n_removed", F.floor(F.size("spans") / 2).cast("long").alias("n_spans"), F.col("kept").alias("kept_sha256"))
+    found = repeats.remove_repeats(load(spark, sf_dir, "documents").select("doc_id", "text"), digest=True, passage=repeats.PASSAGE)
+    return found.select("doc_id", "n_bytes", "n_removed", F.floor(F.size("spans") / 2).cast("long").alias("n_spans"), F.col("kept").alias("kept_sha256"), "n_passage")
 
 
 def op9_identify_language(spark: SparkSession, sf_dir: str) -> DataFrame:

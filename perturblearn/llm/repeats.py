@@ -14,7 +14,11 @@ anchor is a segment, at most LENGTH - GRAM bytes longer than a string.
    exchange stands in for external files.
 3. An anchor with more than `MOST` different segments is not collected: its strings are counted by 128-bit hash.
 
-Documents are known by a hash of their text and its length, so rows need no id, and equal texts share their results.
+Texts are known by a hash of their bytes and their length, so rows need no id, and equal texts share their results. That
+a string occurs twice is all that counts, so a task tells of a text two times at most, however many copies it has.
+
+Two lengths can be asked for at once: every string of `length` bytes that repeats lies in a run of repeated strings of
+the shorter `passage` bytes, so the longer one is sought in those runs only.
 """
 
 from __future__ import annotations
@@ -32,6 +36,8 @@ from pyspark.sql import functions as F
 from perturblearn.llm.common import materialize, mixed, sliced
 
 LENGTH = 400
+#: Bytes that hardly any passage of over 50 words falls short of.
+PASSAGE = 240
 GRAM = 96
 MOST = 4096
 BUCKET_BYTES = 6 << 20
@@ -95,13 +101,35 @@ def text_key(raw) -> int:
     return xxhash.xxh3_64_intdigest(raw) - (1 << 63)
 
 
+def _told(text: tuple[int, int], seen: dict[tuple[int, int], int]) -> int:
+    """How often a text was met before."""
+    times = seen.get(text, 0)
+    seen[text] = times + 1
+    return times
+
+
+def _twice(raw: np.ndarray, at: np.ndarray, seen: dict[tuple[int, int], int]) -> tuple[memoryview, list[int], np.ndarray, np.ndarray]:
+    """Texts without those that were met twice before: their bytes, keys, array of bytes and begins."""
+    whole = memoryview(raw.tobytes())
+    texts = [whole[a:b] for a, b in zip(at[:-1].tolist(), at[1:].tolist(), strict=True)]
+    keys = [text_key(t) for t in texts]
+    rows = [i for i, t in enumerate(texts) if _told((keys[i], len(t)), seen) < 2]
+    if len(rows) == len(texts):
+        return whole, keys, raw, at
+    left = b"".join(texts[i] for i in rows)
+    return memoryview(left), [keys[i] for i in rows], np.frombuffer(left, np.uint8), np.concatenate([[0], np.cumsum([len(texts[i]) for i in rows], dtype=np.int64)])
+
+
 def segments(docs: DataFrame, text: str, length: int, gram: int) -> DataFrame:
-    """a (anchor), e (segment), key, n_bytes, lo, anchor_at (from lo), span (strings)."""
+    """a (anchor), e (segment), key, n_bytes, lo, anchor_at (from lo), span (strings); of a text twice a task at most."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        seen: dict[tuple[int, int], int] = {}
         for part, raw, at in sliced(batches, "t", BLOCK):
-            whole = memoryview(raw.tobytes())
-            keys = np.array([text_key(whole[a:b]) for a, b in zip(at[:-1].tolist(), at[1:].tolist(), strict=True)], np.int64)
+            whole, keys, raw, at = _twice(raw, at, seen)
+            if not len(raw):
+                continue
+            keys = np.array(keys, np.int64)
             blocks = [(0, raw, at)] if len(raw) <= BLOCK + length else [(b, raw[b : b + BLOCK + length - 1], np.array([0, min(BLOCK + length - 1, len(raw) - b)])) for b in range(0, len(raw), BLOCK)]
             for shift, piece, edges in blocks:
                 lo, hi, place, hashed = anchors(piece, edges, length, gram)
@@ -116,17 +144,17 @@ def segments(docs: DataFrame, text: str, length: int, gram: int) -> DataFrame:
     return docs.select(F.col(f"`{text}`").alias("t")).mapInArrow(run, "a bigint, e bigint, key bigint, n_bytes bigint, lo bigint, anchor_at bigint, span bigint")
 
 
-def packed_texts(docs: DataFrame, text: str, keep: list[str], once: bool) -> DataFrame:
-    """__key, __n (bytes), __z (compressed text) and the columns to keep; if `once`, equal texts at most once a task."""
+def packed_texts(docs: DataFrame, text: str, keep: list[str], most: int | None = None) -> DataFrame:
+    """__key, __n (bytes), __z (compressed text) and the columns to keep; with `most`, of equal texts so many a task."""
     fields = [f"`{f.name}` {f.dataType.simpleString()}" for f in docs.schema if f.name in keep]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        pack, seen = zstandard.ZstdCompressor(level=1), set()
+        pack, seen = zstandard.ZstdCompressor(level=1), {}
         for part, raw, at in sliced(batches, "__t"):
             whole = memoryview(raw.tobytes())
             texts = [whole[a:b] for a, b in zip(at[:-1].tolist(), at[1:].tolist(), strict=True)]
             keys = [text_key(t) for t in texts]
-            rows = [i for i, k in enumerate(keys) if not once or (k not in seen and not seen.add(k))]
+            rows = [i for i, t in enumerate(texts) if most is None or _told((keys[i], len(t)), seen) < most]
             cols = [pa.array([keys[i] for i in rows], pa.int64()), pa.array([len(texts[i]) for i in rows], pa.int64()), pa.array([pack.compress(texts[i]) for i in rows], pa.binary())]
             yield pa.RecordBatch.from_arrays([*cols, *(part.column(c).take(pa.array(rows, pa.int64())) for c in keep)], names=["__key", "__n", "__z", *keep])
 
@@ -208,7 +236,7 @@ def repeats(docs: DataFrame, text: str = "text", length: int = LENGTH, gram: int
     # Segments that differ at anchors that repeat: their bytes are fetched, one text for each.
     differ = again.where("kinds > 1").select("a", "kinds", "one.*")
     wanted = differ.groupBy("key", "n_bytes").agg(F.collect_list(F.struct("a", "kinds", "lo", "anchor_at", "span")).alias("parts"))
-    here = packed_texts(docs, text, [], once=True).join(wanted, (F.col("__key") == F.col("key")) & (F.col("__n") == F.col("n_bytes"))).select("key", "n_bytes", F.col("__z").alias("z"), "parts")
+    here = packed_texts(docs, text, [], most=1).join(wanted, (F.col("__key") == F.col("key")) & (F.col("__n") == F.col("n_bytes"))).select("key", "n_bytes", F.col("__z").alias("z"), "parts")
 
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         unpack = zstandard.ZstdDecompressor()
@@ -235,45 +263,120 @@ def repeats(docs: DataFrame, text: str = "text", length: int = LENGTH, gram: int
     return folded.groupBy("key", "n_bytes").agg(F.array_sort(F.collect_list(F.struct("start", "stop"))).alias("ranges")).select("key", "n_bytes", F.flatten(F.transform("ranges", lambda r: F.array(r["start"], r["stop"]))).alias("spans"))
 
 
-def remove_repeats(docs: DataFrame, text: str = "text", length: int = LENGTH, gram: int = GRAM, digest: bool = False) -> DataFrame:
+def pieces_of(docs: DataFrame, text: str, runs: DataFrame) -> DataFrame:
+    """key, n_bytes, lo, piece (bytes), for each run (key, n_bytes, spans) of texts; of equal texts two a task."""
+    wanted = runs.select(F.col("key").alias("__k"), F.col("n_bytes").alias("__m"), "spans")
+    joined = packed_texts(docs, text, [], most=2).join(wanted, (F.col("__key") == F.col("__k")) & (F.col("__n") == F.col("__m")))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        unpack = zstandard.ZstdDecompressor()
+        for batch in batches:
+            for key, size, z, spans in zip(*(batch.column(c).to_pylist() for c in ("__key", "__n", "__z", "spans")), strict=True):
+                raw = unpack.decompress(z)
+                n = len(spans) // 2
+                yield pa.RecordBatch.from_arrays([pa.array([key] * n), pa.array([size] * n), pa.array(spans[::2], pa.int64()), pa.array([raw[a:b] for a, b in zip(spans[::2], spans[1::2], strict=True)], pa.binary())], names=["key", "n_bytes", "lo", "piece"])
+
+    return joined.select("__key", "__n", "__z", "spans").mapInArrow(run, "key bigint, n_bytes bigint, lo bigint, piece binary")
+
+
+def merged(spans: list[int]) -> list[int]:
+    """Ranges in ascending order as the fewest that cover the same."""
+    out: list[int] = []
+    for a, b in zip(spans[::2], spans[1::2], strict=True):
+        if out and a <= out[-1]:
+            out[-1] = max(out[-1], b)
+        else:
+            out += [a, b]
+    return out
+
+
+def words_begun(raw: bytes, start: int, stop: int) -> int:
+    """Words that begin in a range of a text."""
+    inside = start > 0 and not raw[start - 1 : start].isspace() and not raw[start : start + 1].isspace()
+    return len(raw[start:stop].split()) - inside
+
+
+def _long_runs(length: int):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            spans = [[x for a, b in zip(m[::2], m[1::2], strict=True) if b - a >= length for x in (a, b)] for m in map(merged, batch.column("spans").to_pylist())]
+            kept = [i for i, s in enumerate(spans) if s]
+            rows = pa.array(kept, pa.int64())
+            yield pa.RecordBatch.from_arrays([batch.column("key").take(rows), batch.column("n_bytes").take(rows), pa.array([spans[i] for i in kept], pa.list_(pa.int64()))], names=["key", "n_bytes", "spans"])
+
+    return run
+
+
+def repeats_within(docs: DataFrame, text: str, found: DataFrame, length: int, gram: int) -> DataFrame:
+    """What `repeats` gives for `length`, sought only in the runs of shorter repeated strings that were `found`."""
+    runs = found.mapInArrow(_long_runs(length), "key bigint, n_bytes bigint, spans array<bigint>")
+    pieces = materialize(pieces_of(docs, text, runs), "repeated-runs")
+    inner = materialize(repeats(pieces.select("piece"), "piece", length, gram).select(F.col("key").alias("__p"), F.col("n_bytes").alias("__s"), "spans"), "repeats-in-runs")
+
+    def known(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            texts = [memoryview(b.as_buffer()) if len(b.as_buffer()) else memoryview(b"") for b in batch.column("piece")]
+            yield pa.RecordBatch.from_arrays([*(batch.column(c) for c in ("key", "n_bytes", "lo")), pa.array([text_key(t) for t in texts], pa.int64()), pa.array([len(t) for t in texts], pa.int64())], names=["key", "n_bytes", "lo", "__p", "__s"])
+
+    # Copies of one text tell the same: they fold before they meet the results.
+    told = pieces.mapInArrow(known, "key bigint, n_bytes bigint, lo bigint, __p bigint, __s bigint").distinct()
+    moved = told.join(inner, ["__p", "__s"]).select("key", "n_bytes", F.struct("lo", F.transform("spans", lambda x: x + F.col("lo")).alias("s")).alias("r"))
+    return moved.groupBy("key", "n_bytes").agg(F.array_sort(F.collect_list("r")).alias("rs")).select("key", "n_bytes", F.flatten(F.transform("rs", lambda r: r["s"])).alias("spans"))
+
+
+def remove_repeats(docs: DataFrame, text: str = "text", length: int = LENGTH, gram: int = GRAM, digest: bool = False, passage: int | None = None) -> DataFrame:
     """All columns of `docs` but the text, with n_bytes, n_removed, spans (removed byte ranges: start, stop, start, ...)
-    and kept (the remaining bytes; with `digest` their SHA-256 in hexadecimal instead).
+    and kept (the remaining bytes; with `digest` their SHA-256 in hexadecimal instead); with `passage` also repeated,
+    the byte ranges that strings of so many bytes cover which occur again, longest_words, the most words that begin
+    in one such range, and n_passage, the bytes of ranges in which over 50 words begin. They tell of passages that are
+    too short to be removed.
 
     A byte goes if a string of `length` bytes that covers it also starts elsewhere in any text, the same included,
     overlaps too, as the texts were given. Null counts as empty; texts under `length` bytes stay whole; repeated rows
     are repeats of each other; no documents give no rows. Texts of any length are searched whole. Clashing columns of
-    `docs` are replaced. `gram` is at most `length`.
+    `docs` are replaced. `gram` is at most `passage`, which is less than `length`.
     """
-    made = ["n_bytes", "n_removed", "spans", "kept"]
+    made = ["n_bytes", "n_removed", "spans", "kept", *["repeated", "longest_words", "n_passage"] * bool(passage)]
     names = [c for c in docs.columns if c not in (*made, text)]
-    found = materialize(repeats(docs, text, length, gram), "repeats")
-    texts = packed_texts(docs.select(text, *names), text, names, once=False)
-    spans = found.select(F.col("key").alias("__k"), F.col("n_bytes").alias("__m"), F.col("spans").alias("__spans"))
-    joined = texts.join(spans, (F.col("__key") == F.col("__k")) & (F.col("__n") == F.col("__m")), "left").select("__n", "__z", "__spans", *[F.col(f"`{c}`") for c in names])
-    fields = [f"`{f.name}` {f.dataType.simpleString()}" for f in docs.schema if f.name in names]
+    inner = [f"__c{i}" for i in range(len(names))]  # the columns of `docs` may have any names
+    source = docs.select(F.col(f"`{text}`").alias("__t"), *[F.col(f"`{c}`").alias(i) for c, i in zip(names, inner, strict=True)])
+    found = materialize(repeats(source, "__t", passage or length, gram), "repeats")
+    spans = found.select(F.col("key").alias("__k"), F.col("n_bytes").alias("__m"), F.col("spans").alias("__short"))
+    if passage:
+        long_ = repeats_within(source, "__t", found, length, gram)
+        spans = spans.join(long_.select(F.col("key").alias("__k"), F.col("n_bytes").alias("__m"), F.col("spans").alias("__spans")), ["__k", "__m"], "left")
+    else:
+        spans = spans.withColumn("__spans", F.col("__short"))
+    texts = packed_texts(source, "__t", inner)
+    joined = texts.join(spans, (F.col("__key") == F.col("__k")) & (F.col("__n") == F.col("__m")), "left").select("__n", "__z", "__spans", "__short", *inner)
+    fields = [f"`{i}` {f.dataType.simpleString()}" for c, i in zip(names, inner, strict=True) for f in docs.schema if f.name == c]
+    added = ", repeated array<bigint>, longest_words bigint, n_passage bigint" if passage else ""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         unpack = zstandard.ZstdDecompressor()
         for batch in batches:
             for at in range(0, batch.num_rows, 256):
                 part = batch.slice(at, 256)
-                sizes, removed, spans, kept = part.column("__n").to_pylist(), [], [], []
-                for size, z, ranges in zip(sizes, part.column("__z").to_pylist(), part.column("__spans").to_pylist(), strict=True):
-                    raw, merged, rest, upto = unpack.decompress(z) if size else b"", [], [], 0
-                    for a, b in zip((ranges or [])[::2], (ranges or [])[1::2], strict=True):
-                        if merged and a <= merged[-1]:
-                            merged[-1] = max(merged[-1], b)
-                        else:
-                            merged += [a, b]
-                    for a, b in zip(merged[::2], merged[1::2], strict=True):
+                sizes, removed, spans, kept, short, longest, bytes_ = part.column("__n").to_pylist(), [], [], [], [], [], []
+                for size, z, ranges, shorter in zip(sizes, *(part.column(c).to_pylist() for c in ("__z", "__spans", "__short")), strict=True):
+                    raw, gone, rest, upto = unpack.decompress(z) if size else b"", merged(ranges or []), [], 0
+                    for a, b in zip(gone[::2], gone[1::2], strict=True):
                         rest.append(raw[upto:a])
                         upto = b
                     rest.append(raw[upto:])
                     left = b"".join(rest)
                     removed.append(size - len(left))
-                    spans.append(merged)
+                    spans.append(gone)
                     kept.append(hashlib.sha256(left).hexdigest() if digest else left)
+                    if passage:
+                        short.append(merged(shorter or []))
+                        words = [(words_begun(raw, a, b), b - a) for a, b in zip(short[-1][::2], short[-1][1::2], strict=True)]
+                        longest.append(max((w for w, _ in words), default=0))
+                        bytes_.append(sum(n for w, n in words if w > 50))
                 cols = [pa.array(sizes, pa.int64()), pa.array(removed, pa.int64()), pa.array(spans, pa.list_(pa.int64())), pa.array(kept, pa.string() if digest else pa.binary())]
-                yield pa.RecordBatch.from_arrays([*(part.column(c) for c in names), *cols], names=[*names, *made])
+                if passage:
+                    cols += [pa.array(short, pa.list_(pa.int64())), pa.array(longest, pa.int64()), pa.array(bytes_, pa.int64())]
+                yield pa.RecordBatch.from_arrays([*(part.column(c) for c in inner), *cols], names=[*inner, *made])
 
-    return joined.mapInArrow(run, ", ".join([*fields, "n_bytes bigint, n_removed bigint, spans array<bigint>", "kept string" if digest else "kept binary"]))
+    done = joined.mapInArrow(run, ", ".join([*fields, "n_bytes bigint, n_removed bigint, spans array<bigint>", "kept string" if digest else "kept binary"]) + added)
+    return done.select(*[F.col(i).alias(c) for c, i in zip(names, inner, strict=True)], *made)

@@ -90,17 +90,41 @@ def removed_by_hand(texts, length):
     return out
 
 
-@pytest.mark.parametrize("most", [4096, 1])
-def test_repeats_equal_brute_force(spark, monkeypatch, most):
+@pytest.mark.parametrize(("most", "passage"), [(4096, None), (1, None), (4096, 24), (1, 24)])
+def test_repeats_equal_brute_force(spark, monkeypatch, most, passage):
     monkeypatch.setattr(repeats, "MOST", most)
     random.seed(6)
     text = lambda n, a="abcdefgh ": "".join(random.choice(a) for _ in range(n))
     shared = [text(60), text(130)]
     data = [text(20) + shared[0] + text(30), shared[0][5:] + text(9), text(50) + shared[1][:90] + text(10), shared[1], shared[1] + shared[1][:70], "x" * 200, "xy" * 80, "x" * 39, "x" * 40, "", None, text(500)]
     data += [shared[1][:k] + text(3) + shared[1][k:] for k in range(5, 120, 9)] + ["é" * 50, "é" * 50, data[-1]]
-    got = repeats.remove_repeats(spark.createDataFrame(list(enumerate(data)), "doc_id long, text string"), length=40, gram=12, digest=True).collect()
+    got = repeats.remove_repeats(spark.createDataFrame(list(enumerate(data)), "doc_id long, text string"), length=40, gram=12, digest=True, passage=passage).collect()
+    got = sorted(got, key=lambda r: r.doc_id)
     want = removed_by_hand([(t or "").encode() for t in data], 40)
-    assert [(r.n_bytes, r.n_removed, len(r.spans) // 2, r.kept) for r in sorted(got, key=lambda r: r.doc_id)] == want
+    assert [(r.n_bytes, r.n_removed, len(r.spans) // 2, r.kept) for r in got] == want
+    if passage:
+        shorter = removed_by_hand([(t or "").encode() for t in data], passage)
+        assert [(sum(r.repeated[1::2]) - sum(r.repeated[::2]), len(r.repeated) // 2) for r in got] == [w[1:3] for w in shorter]
+
+
+def test_passages_of_over_fifty_words(spark):
+    random.seed(9)
+    prose = lambda n: " ".join("".join(random.choice("abcdefghijklm") for _ in range(random.randint(3, 7))) for _ in range(n))
+    shared, short = prose(51), prose(30)
+    data = [f"{prose(40)} {shared} {prose(20)}", f"{prose(9)} {shared}", f"{prose(60)} {short}", f"{short} {prose(60)}", prose(300)]
+    got = repeats.remove_repeats(spark.createDataFrame(list(enumerate(data)), "doc_id long, text string"), passage=repeats.PASSAGE).collect()
+    assert {r.doc_id: r.n_passage > 0 for r in got} == {0: True, 1: True, 2: False, 3: False, 4: False}
+    assert all(r.longest_words == (51 if r.doc_id < 2 else 0) and r.n_removed == 0 for r in got)
+
+
+def test_words_begun():
+    assert [repeats.words_begun(b"ab cd  ef", a, b) for a, b in ((0, 9), (1, 9), (2, 9), (3, 4), (5, 7))] == [3, 2, 2, 1, 0]
+
+
+def test_repeats_take_columns_of_any_name(spark):
+    data = spark.createDataFrame([(1, "x" * 900, 5, "k"), (2, None, None, None)], "__z long, text string, __key long, `__c1` string")
+    got = {r["__z"]: (r["__key"], r["__c1"], r.n_bytes, r.n_removed) for r in repeats.remove_repeats(data).collect()}
+    assert got == {1: (5, "k", 900, 900), 2: (None, None, 0, 0)}
 
 
 def test_repeats_in_texts_longer_than_a_block(spark, monkeypatch):
