@@ -14,9 +14,9 @@ from pyspark.sql import functions as F
 
 from perturblearn.functions import keyed
 from perturblearn.functions import vectors as V
+from perturblearn.functions.tables import materialize
 from perturblearn.operators.losses import coefficient
 from perturblearn.operators.sgd import LAMBDA
-from perturblearn.plans.tables import materialize
 
 
 def peer(node: Column, cycle: int, n: int, seed: int | str, kind: str = "uniform") -> Column:
@@ -34,25 +34,26 @@ def peer(node: Column, cycle: int, n: int, seed: int | str, kind: str = "uniform
     raise ValueError(f"unknown peer choice {kind}")
 
 
-def number(df: DataFrame, rec_id: str = "rec_id") -> DataFrame:
-    """`df` with node_id from 0, in hash order; a single ordering, for networks of up to some millions of nodes."""
+def number(df: DataFrame, rec_id: str = "rec_id", buckets: int = 16) -> DataFrame:
+    """`df` with node_id from 0, in hash order: numbered within ranges of the hash, side by side, each after those before
+    it. Only the ranges' sizes come to the driver."""
     from pyspark.sql import Window
 
-    order = Window.orderBy(keyed.hash52("node", F.col(rec_id)), F.col(rec_id))
-    return df.withColumn("node_id", (F.row_number().over(order) - 1).cast("long"))
+    held = df.withColumn("__h", keyed.hash52("node", F.col(rec_id)))
+    held = held.withColumn("__range", F.floor(F.col("__h") / F.lit(float(1 << 52)) * buckets).cast("int"))
+    sizes = {r[0]: r[1] for r in held.groupBy("__range").count().collect()}
+    before = F.array(*[F.lit(sum(n for b, n in sizes.items() if b < k)).cast("long") for k in range(buckets)])
+    order = Window.partitionBy("__range").orderBy("__h", rec_id)
+    return held.withColumn("node_id", (F.row_number().over(order) - 1 + F.get(before, F.col("__range"))).cast("long")).drop("__h", "__range")
 
 
-def super_nodes(df: DataFrame, nodes: int, per_node: int, vec: str = "z") -> DataFrame:
-    """node_id, zs: hash buckets of records as nodes, each with its `per_node` records of least hash. The array is
-    bounded by `per_node`."""
-    from pyspark.sql import Window
-
+def super_nodes(df: DataFrame, nodes: int, vec: str = "z") -> DataFrame:
+    """node_id, zs: hash buckets of records as nodes, each with all of its records. A node's records are one array: take
+    nodes for as many records as a task should hold."""
     h = keyed.hash52("bucket", F.col("rec_id"))
     dealt = df.select("rec_id", F.col(vec).alias("z"), h.alias("h")).withColumn("node_id", F.pmod("h", F.lit(nodes)))
-    first = F.row_number().over(Window.partitionBy("node_id").orderBy("h", "rec_id"))
-    kept = dealt.withColumn("__n", first).where(F.col("__n") <= per_node)
     rows = F.array_sort(F.collect_list(F.struct("h", "rec_id", "z")))
-    return kept.groupBy("node_id").agg(rows.alias("r")).select("node_id", F.transform("r", lambda x: x["z"]).alias("zs"))
+    return dealt.groupBy("node_id").agg(rows.alias("r")).select("node_id", F.transform("r", lambda x: x["z"]).alias("zs"))
 
 
 def init(nodes: DataFrame, d: int) -> DataFrame:

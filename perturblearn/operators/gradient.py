@@ -7,8 +7,12 @@ from pyspark.sql import functions as F
 
 from perturblearn.functions import keyed
 from perturblearn.functions import vectors as V
+from perturblearn.functions.tables import materialize
 from perturblearn.operators import noise, sgd
-from perturblearn.operators.privacy import BudgetPolicy, Ledger, sensitivity
+from perturblearn.operators.privacy import BudgetPolicy, DurableLedger, Ledger, sensitivity
+
+#: Hash buckets that records are dealt over before they are grouped to nodes: one for some million records.
+BUCKETS = 16
 
 
 def elements(nodes: DataFrame, eps: float, policy: BudgetPolicy, batch: int, d: int, seed: int | str, secret: str, pub_id: str) -> DataFrame:
@@ -33,31 +37,32 @@ def charges(nodes: DataFrame, eps: float, policy: BudgetPolicy, pub_id: str, rec
     return nodes.select(F.explode(rec_ids).alias("rec_id")).withColumn("__v", F.explode(told)).select("rec_id", F.lit(pub_id).alias("pub_id"), F.lit("gradient").alias("mechanism"), F.col("__v.visit").alias("visit"), F.col("__v.eps").alias("eps"))
 
 
-def nodes_of(df: DataFrame, batch: int, records: int | None = None, vec: str = "z") -> DataFrame:
-    """node_id, b, rec_ids: nodes of `batch` records in hash order, over the `records` records of least hash.
-
-    Without a bound the ordering is dealt over hash buckets (see prep.assign_nodes); a node is at most `batch` rows.
-    """
+def nodes_of(df: DataFrame, batch: int, buckets: int = BUCKETS, vec: str = "z") -> DataFrame:
+    """node_id, b, rec_ids: every record in a node of `batch` records, in hash order within hash buckets, whose last node
+    can be short. With one record a node, nodes are the records."""
     from perturblearn.operators import prep
 
-    chosen = df.select("rec_id", vec).withColumn("__h", keyed.hash52("node", F.col("rec_id")))
-    chosen = chosen.orderBy("__h", "rec_id").limit(records) if records else chosen
-    placed = prep.assign_nodes(chosen.drop("__h"), batch, buckets=1 if records else max(1, df.sparkSession.sparkContext.defaultParallelism * 4))
-    rows = F.array_sort(F.collect_list(F.struct("slot", "rec_id", F.col(vec).alias("v"))))
+    chosen = df.select("rec_id", F.col(vec).alias("v"))
+    if batch == 1:
+        return chosen.select(F.col("rec_id").alias("node_id"), F.array("v").alias("b"), F.array("rec_id").alias("rec_ids"))
+    placed = prep.assign_nodes(chosen, batch, buckets=buckets)
+    rows = F.array_sort(F.collect_list(F.struct("slot", "rec_id", "v")))
     return placed.groupBy("node_id").agg(rows.alias("__r")).select("node_id", F.transform("__r", lambda r: r["v"]).alias("b"), F.transform("__r", lambda r: r["rec_id"]).alias("rec_ids"))
 
 
-def fit(df: DataFrame, eps: float, policy: BudgetPolicy, d: int, loss: str = "hinge", batch: int = 1, records: int = 2000, seed: int | str = 0, secret: str = "test", pub_id: str = "gradient", lam: float = sgd.LAMBDA, ledger: Ledger | None = None, average: str = "none", vec: str = "z") -> tuple[DataFrame, Ledger]:
-    """The model (t, w) and the ledger after charging. Records whose budget is spent are left out before any noise is
-    drawn; a node with a refused record is left out whole."""
-    nodes = nodes_of(df, batch, records, vec)
+def fit(df: DataFrame, eps: float, policy: BudgetPolicy, d: int, loss: str = "hinge", batch: int = 1, buckets: int = BUCKETS, seed: int | str = 0, secret: str = "test", pub_id: str = "gradient", lam: float = sgd.LAMBDA, ledger: Ledger | None = None, average: str = "none", vec: str = "z") -> tuple[DataFrame, Ledger]:
+    """The model (t, w) of a walk over all nodes of `df` (rec_id and `vec`), as often as the policy says, and the ledger
+    after charging. Records whose budget is spent are left out before any noise is drawn; a node with a refused record is
+    left out whole. A durable ledger has the charge on disk before that."""
+    nodes = materialize(nodes_of(df, batch, buckets, vec), "nodes")
     ledger = ledger or Ledger.empty(df.sparkSession)
-    ledger, granted = ledger.charge(charges(nodes, eps, policy, pub_id), eps)
-    refused = nodes.select("node_id", F.explode("rec_ids").alias("rec_id")).join(granted.select("rec_id").distinct(), "rec_id", "left_anti").select("node_id").distinct()
+    wanted = charges(nodes, eps, policy, pub_id)
+    ledger, granted = ledger.charge(wanted, eps, pub_id) if isinstance(ledger, DurableLedger) else ledger.charge(wanted, eps)
+    members = nodes.select("node_id", F.explode("rec_ids").alias("rec_id"))
+    refused = members.join(granted.select("rec_id").distinct(), "rec_id", "left_anti").select("node_id").distinct()
     allowed = nodes.join(refused, "node_id", "left_anti")
-    walk = elements(allowed, eps, policy, batch, d, seed, secret, pub_id)
-    steps = (records // batch) * policy.visits
-    return sgd.fold(walk, [], d, loss, lam, average, steps), ledger
+    steps = allowed.count() * policy.visits if average == "suffix" else None
+    return sgd.walk(elements(allowed, eps, policy, batch, d, seed, secret, pub_id), d, loss, lam, average=average, steps=steps, vec="b", noise="n"), ledger
 
 
 def noise_norm(elements_: DataFrame) -> DataFrame:

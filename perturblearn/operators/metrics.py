@@ -47,8 +47,9 @@ def objective(w: Column, df: DataFrame, loss: str, lam: float, vec: str = "z") -
 
 
 def over_runs(results: DataFrame, by: Sequence[str]) -> DataFrame:
-    """Mean, deviation and 95 % interval of accuracy over runs."""
-    return results.groupBy(*by).agg(F.count("*").alias("runs"), F.avg("accuracy").alias("mean_accuracy"), F.stddev_samp("accuracy").alias("sd"), (1.96 * F.stddev_samp("accuracy") / F.sqrt(F.count("*"))).alias("half_width"))
+    """Mean, deviation and half of the 95 % interval of accuracy over independent runs; updates are those of the mean run."""
+    sd = F.coalesce(F.stddev_samp("accuracy"), F.lit(0.0))
+    return results.groupBy(*by).agg(F.count("*").alias("runs"), F.round(F.avg("updates")).cast("long").alias("updates"), F.round(F.avg("accuracy"), 4).alias("mean_accuracy"), F.round(sd, 4).alias("sd"), F.round(1.96 * sd / F.sqrt(F.count("*")), 4).alias("half_width"))
 
 
 def card(df: DataFrame, label: str = "label", vec: str = "x") -> DataFrame:

@@ -3,7 +3,6 @@
 from __future__ import annotations
 
 from collections.abc import Iterator
-from pathlib import Path
 
 import numpy as np
 import pyarrow as pa
@@ -14,11 +13,11 @@ from perturblearn.functions import keyed
 from perturblearn.functions import vectors as V
 
 
-def laplace(vec: Column, scale: Column | float, *key: Column | str | int, mode: str = "keyed", digest: str = "md5") -> Column:
+def laplace(vec: Column, scale: Column | float, *key: Column | str | int, mode: str = "keyed") -> Column:
     """`vec` with independent Laplace noise in each dimension. `rand` mode is for simulations only: a task that runs
     again would draw anew, which is a second use of the budget."""
     if mode == "keyed":
-        return F.zip_with(vec, keyed.uniforms(F.size(vec), *key, digest=digest), lambda x, u: x + keyed.laplace_of(u) * scale)
+        return F.zip_with(vec, keyed.uniforms(F.size(vec), *key), lambda x, u: x + keyed.laplace_of(u) * scale)
     if mode == "rand":
         return F.transform(vec, lambda x: x + keyed.laplace_of(F.rand()) * scale)
     raise ValueError(f"unknown mode {mode}")
@@ -51,23 +50,55 @@ def rounded(vec: Column, grid: float) -> Column:
     return F.transform(vec, lambda x: F.round(x / grid) * grid)
 
 
+def _opened(path: str):
+    """File system and path of a location, a URI or a local path."""
+    from pyarrow import fs
+
+    return fs.FileSystem.from_uri(path) if "://" in path else (fs.LocalFileSystem(), path)
+
+
+def write_secret(path: str, secret: bytes) -> None:
+    """Writes a secret where workers will read it, a URI of a shared folder or a local path."""
+    system, at = _opened(path)
+    system.create_dir(at.rsplit("/", 1)[0], recursive=True)
+    with system.open_output_stream(at) as out:
+        out.write(secret)
+
+
 def from_secret_file(df: DataFrame, vec: str, scale: float, path: str, key_cols: list[str], pub_id: str) -> DataFrame:
     """`df` with Laplace noise on `vec`, keyed by a secret that each worker reads from its own file: it is in no plan,
-    table or log. One generator a row, seeded by a keyed digest of release and row."""
+    table or log. Eight draws a keyed digest, an Arrow batch at a time. Null keys are refused."""
     import hashlib
 
     place = df.columns.index(vec)
+    name = len(pub_id.encode()).to_bytes(4, "big") + pub_id.encode()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        secret = Path(path).read_bytes()
+        system, at = _opened(path)
+        with system.open_input_stream(at) as file:
+            secret = file.read()
+        keyed_ = hashlib.blake2b(name, key=hashlib.sha512(secret).digest())
         for batch in batches:
-            keys = [batch.column(c).to_pylist() for c in key_cols]
-            out = []
-            for row, parts in zip(batch.column(vec).to_pylist(), zip(*keys, strict=True), strict=True):
-                seed = hashlib.blake2b(repr((pub_id, parts)).encode(), key=secret[:64], digest_size=32).digest()
-                out.append((np.array(row) + np.random.Generator(np.random.PCG64(int.from_bytes(seed))).laplace(0, scale, len(row))).tolist())
+            if any(batch.column(c).null_count for c in key_cols):
+                raise ValueError("a record without a key cannot be given noise")
+            values = batch.column(vec)
+            sizes = np.diff(values.offsets.to_numpy())
+            digests = []
+            for parts, size in zip(zip(*(batch.column(c).cast(pa.string()).to_pylist() for c in key_cols), strict=True), sizes.tolist(), strict=True):
+                own = keyed_.copy()
+                for p in parts:
+                    own.update(len(p.encode()).to_bytes(4, "big") + p.encode())
+                for block in range(-(-size // 8)):
+                    one = own.copy()
+                    one.update(block.to_bytes(4, "big"))
+                    digests.append(one.digest())
+            words = np.frombuffer(b"".join(digests), "<u8")
+            held = np.repeat(-(-sizes // 8) * 8, 1)
+            first = np.repeat(np.cumsum(held) - held, sizes) + np.arange(sizes.sum()) - np.repeat(np.cumsum(sizes) - sizes, sizes)
+            u = ((words[first] >> np.uint64(12)).astype(np.float64) + 0.5) / float(1 << 52)
+            noisy = values.flatten().to_numpy(zero_copy_only=False) - np.sign(u - 0.5) * np.log(1 - 2 * np.abs(u - 0.5)) * scale
             cols = list(batch.columns)
-            cols[place] = pa.array(out, batch.schema.field(place).type)
+            cols[place] = pa.ListArray.from_arrays(pa.array(np.concatenate([[0], np.cumsum(sizes)]), pa.int32()), pa.array(noisy, pa.float64())).cast(batch.schema.field(place).type)
             yield pa.RecordBatch.from_arrays(cols, schema=batch.schema)
 
     return df.mapInArrow(run, df.schema)

@@ -55,14 +55,42 @@ def with_bias(vec: Column) -> Column:
     return F.concat(vec, F.array(F.lit(1.0)))
 
 
+def filled(vec: Column, low: Sequence[float], high: Sequence[float]) -> Column:
+    """Null and NaN features replaced by the middle of their public bounds, which tells nothing of the record."""
+    return F.zip_with(vec, V.literal([(a + b) / 2 for a, b in zip(low, high, strict=True)]), lambda x, m: F.when(x.isNull() | F.isnan(x), m).otherwise(x))
+
+
+def fault(vec: str = "x", label: str = "label", rec_id: str = "rec_id") -> Column:
+    """Why a record can't be used, or null: no_id, no_label, no_vector, no_feature (a null or NaN one)."""
+    bad = F.exists(vec, lambda x: x.isNull() | F.isnan(x))
+    return F.when(F.col(rec_id).isNull(), "no_id").when(F.col(label).isNull(), "no_label").when(F.col(vec).isNull(), "no_vector").when(bad, "no_feature")
+
+
+def usable(df: DataFrame, vec: str = "x", label: str = "label", rec_id: str = "rec_id") -> DataFrame:
+    """The records that have all that learners read; `refused` counts the others."""
+    return df.where(fault(vec, label, rec_id).isNull())
+
+
+def refused(df: DataFrame, vec: str = "x", label: str = "label", rec_id: str = "rec_id") -> DataFrame:
+    """reason, records: how many are left out, and why."""
+    return df.withColumn("reason", fault(vec, label, rec_id)).where("reason is not null").groupBy("reason").agg(F.count("*").alias("records"))
+
+
 def one_vs_rest(df: DataFrame, classes: Sequence, label: str = "label") -> DataFrame:
-    """A row for each class with y = 1 for its own records, -1 for others; two classes need one row (the second is 1)."""
+    """A row for each class with y = 1 for its own records, -1 for others; two classes need one row (the second is 1).
+
+    Records without label are left out (count them with `refused`): a guess would be published as a fact. A label that
+    is no class stops the job.
+    """
     if len(classes) < 2:
         raise ValueError("a classifier needs two classes")
+    known = df.where(F.col(label).isNotNull())
+    stop = F.raise_error(F.concat(F.lit("a label is none of the classes: "), F.col(label).cast("string"))).cast("double")
+    sign = lambda c: F.when(F.col(label) == F.lit(c), 1.0).when(F.col(label).isin(*[k for k in classes if k != c]), -1.0).otherwise(stop)
     if len(classes) == 2:
-        return df.withColumn("class", F.lit(1).cast("long")).withColumn("y", F.when(F.col(label) == F.lit(classes[1]), 1.0).otherwise(-1.0))
-    told = F.array(*[F.struct(F.lit(i).cast("long").alias("class"), F.when(F.col(label) == F.lit(c), 1.0).otherwise(-1.0).alias("y")) for i, c in enumerate(classes)])
-    return df.withColumn("__c", F.explode(told)).withColumn("class", F.col("__c.class")).withColumn("y", F.col("__c.y")).drop("__c")
+        return known.withColumn("class", F.lit(1).cast("long")).withColumn("y", sign(classes[1]))
+    told = F.array(*[F.struct(F.lit(i).cast("long").alias("class"), sign(c).alias("y")) for i, c in enumerate(classes)])
+    return known.withColumn("__c", F.explode(told)).withColumn("class", F.col("__c.class")).withColumn("y", F.col("__c.y")).drop("__c")
 
 
 def max_norm(df: DataFrame, vec: str = "x", norm: str = "l1") -> DataFrame:
@@ -72,7 +100,7 @@ def max_norm(df: DataFrame, vec: str = "x", norm: str = "l1") -> DataFrame:
 
 def assign_nodes(df: DataFrame, k: int, rec_id: str = "rec_id", buckets: int = 1) -> DataFrame:
     """`df` with node_id and slot: nodes of k records in hash order, within each of `buckets` hash buckets, whose last
-    node can be short. More buckets spread the ordering over tasks."""
+    node can be short. More buckets spread the ordering over tasks: one for some million records."""
     order = keyed.hash52("node", F.col(rec_id))
     place = F.row_number().over(Window.partitionBy("__bucket").orderBy("__order", rec_id)) - 1
     dealt = df.withColumn("__order", order).withColumn("__bucket", F.pmod(F.col("__order"), F.lit(buckets))).withColumn("__place", place)

@@ -53,8 +53,13 @@ class BudgetPolicy:
         return BudgetPolicy("equal", k)
 
     @staticmethod
-    def halving(max_visits: int) -> BudgetPolicy:
-        return BudgetPolicy("halving", max_visits)
+    def halving(eps: float, most: int | None = None) -> BudgetPolicy:
+        """Each visit takes half of what is left, for as long as a rounded share is more than nothing; `most` stops it
+        before that."""
+        visits = 0
+        while floored(Decimal(str(eps)) / 2 ** (visits + 1)) > 0 and (most is None or visits < most):
+            visits += 1
+        return BudgetPolicy("halving", visits)
 
     def shares(self, eps: float) -> list[float]:
         """The budget of each visit; the sum is `eps` at most. A share of nothing is refused."""
@@ -73,7 +78,7 @@ class BudgetPolicy:
 
 
 class Ledger:
-    """What has been spent, as rows; charging writes before anything noisy exists."""
+    """What has been spent, as rows of a plan. For one job; `DurableLedger` keeps what is spent for good."""
 
     def __init__(self, rows: DataFrame) -> None:
         self.rows = rows
@@ -98,6 +103,37 @@ class Ledger:
         return self.spent().agg(F.max("spent").alias("eps_total"))
 
 
+class DurableLedger(Ledger):
+    """A ledger in a folder that outlives jobs: each charge is written, under a name of its own, before anything noisy
+    exists. A charge of a name that is there already (a job that failed after it and runs again) is what was granted then;
+    noise is a function of the same names, so that is no second use. Charges are written one at a time."""
+
+    def __init__(self, spark: SparkSession, path: str) -> None:
+        self.spark, self.path = spark, path.rstrip("/")
+
+    @property
+    def rows(self) -> DataFrame:
+        """All charges, those of no records too."""
+        return self.spark.read.schema(LEDGER).option("recursiveFileLookup", True).parquet(self.path) if self._there(self.path) else self.spark.createDataFrame([], LEDGER)
+
+    def _there(self, path: str) -> bool:
+        at = self.spark._jvm.org.apache.hadoop.fs.Path(path)
+        return at.getFileSystem(self.spark._jsc.hadoopConfiguration()).exists(at)
+
+    def charged(self, name: str) -> bool:
+        """Whether a charge of the name is complete."""
+        return self._there(f"{self.path}/charge={name}/_SUCCESS")
+
+    def charge(self, wanted: DataFrame, eps_total: float, name: str | None = None) -> tuple[DurableLedger, DataFrame]:
+        if not name or not name.replace("-", "").replace("_", "").isalnum():
+            raise ValueError("a charge has a name of letters, digits, - and _")
+        target = f"{self.path}/charge={name}"
+        if not self.charged(name):
+            _, granted = super().charge(wanted, eps_total)
+            granted.write.mode("overwrite").parquet(target)  # what is there without a mark of success was never used
+        return self, self.spark.read.schema(LEDGER).parquet(target)
+
+
 class NotPublic(ValueError):
     """A plan reads files other than published ones."""
 

@@ -1,13 +1,17 @@
 """Stochastic gradient learners over vectors z = yx, published or raw: one code path, only the table changes.
 
-A walk is serial, so a single one is a fold in one task over the rows it visits: `fold` as an array expression for
-walks of up to some thousands of steps, `walks` in Arrow batches for many longer ones side by side, one task a cell.
-`block_average` walks every block of the data at once and averages the models, the form for tables of any size.
+A walk is serial: `walk` streams its rows through one task, sorted by Spark, the model passing from Arrow batch to batch,
+so memory is one batch however long the walk is; walks of several groups (cells of a grid, blocks of a table) go side by
+side. `block_average` walks every block of the data at once and averages the models, the form for tables of any size.
+`fold` is the same as an array expression, for short walks within a query.
+
+With steps of 1 / (lambda t), t - 1 updates leave the model u / (lambda (t - 1)), u being the sum of all pulls; walks add
+up u, which costs nothing where a record does not pull.
 """
 
 from __future__ import annotations
 
-from collections.abc import Sequence
+from collections.abc import Iterator, Sequence
 
 import numpy as np
 import pyarrow as pa
@@ -16,9 +20,13 @@ from pyspark.sql import functions as F
 
 from perturblearn.functions import keyed
 from perturblearn.functions import vectors as V
-from perturblearn.operators.losses import array_coefficient, coefficient
+from perturblearn.functions.tables import materialize
+from perturblearn.operators.losses import CLAMP, array_coefficient, coefficient
 
 LAMBDA = 1e-4
+SCHEDULES = ("pegasos", "inv_t", "power")
+#: Dimensions up to which a walk handles vectors as lists.
+SHORT = 12
 
 
 def visits(df: DataFrame, seed: int | str, epochs: int = 1, rec_id: str = "rec_id") -> DataFrame:
@@ -33,16 +41,6 @@ def first_steps(ordered: DataFrame, steps: int) -> DataFrame:
     return ordered.orderBy("ord").limit(steps)
 
 
-def batches(ordered: DataFrame, k: int, vec: str = "z") -> DataFrame:
-    """ord, b (arrays of k vectors): mini-batches of walking order, for bounded walks."""
-    from pyspark.sql import Window
-
-    place = F.row_number().over(Window.partitionBy("visit").orderBy("ord")) - 1
-    dealt = ordered.withColumn("__batch", F.floor(place / k))
-    rows = F.array_sort(F.collect_list(F.struct("ord", F.col(vec).alias("v"))))
-    return dealt.groupBy("visit", "__batch").agg(F.min("ord").alias("ord"), rows.alias("__r")).select("ord", "visit", F.transform("__r", lambda r: r["v"]).alias("b"))
-
-
 def step(acc: Column, e: Column, loss: str, lam: float, d: int, suffix_from: int, project: bool) -> Column:
     """One update: mean pull of a batch, minus noise, at rate 1 / (lam t)."""
     w, t = acc["w"], acc["t"]
@@ -73,60 +71,237 @@ def fold(elements: DataFrame, by: Sequence[str], d: int, loss: str = "hinge", la
     return out.select(*by, (F.col("__m.t") - 1).alias("t"), made.alias("w"))
 
 
-def fit(df: DataFrame, steps: int, d: int, loss: str = "hinge", vec: str = "z", seed: int | str = 0, epochs: int = 1, batch: int = 1, lam: float = LAMBDA, average: str = "none", project: bool = False) -> DataFrame:
-    """One model (t, w) from a walk of `steps` visits over `df` (rec_id and `vec`), `batch` records an update."""
-    chosen = first_steps(visits(df, seed, epochs), steps * batch)
-    rows = batches(chosen, batch, vec) if batch > 1 else chosen.withColumn("b", F.array(vec))
-    return fold(rows.withColumn("n", V.literal([0.0] * d)), [], d, loss, lam, average, steps, project)
+class Walker:
+    """A walk in progress: `feed` goes on with more rows, in order; `model` is what it has come to.
 
+    batch: rows of an update; the last of a walk can be short. schedule: `pegasos` is 1 / (lambda t); `inv_t` is
+    eta / t and `power` eta / t^0.6, over the same pulls and shrinking. average: `suffix` is the mean of the iterates
+    after update `half`. snapshots: models after so many updates are kept in `seen`.
+    """
 
-def numpy_walk(rows: np.ndarray, loss: str, lam: float, noise: np.ndarray | None = None, batch: int = 1, average: str = "none", w: np.ndarray | None = None, t: int = 1, snapshots: Sequence[int] = ()) -> tuple[np.ndarray, int, dict[int, np.ndarray]]:
-    """The same updates over an array of vectors, in order; snapshots after so many updates."""
-    d = rows.shape[1]
-    w = np.zeros(d) if w is None else w.copy()
-    n = len(rows) // batch
-    total, kept, seen, wanted = np.zeros(d), 0, {}, set(snapshots)
-    for i in range(n):
-        z = rows[i * batch : (i + 1) * batch]
-        pull = (array_coefficient(loss, z @ w)[:, None] * z).sum(0) / batch
+    def __init__(self, d: int, loss: str = "hinge", lam: float = LAMBDA, batch: int = 1, average: str = "none", half: int = 0, project: bool = False, schedule: str = "pegasos", eta: float = 1.0, w: Sequence[float] | None = None, done: int = 0, snapshots: Sequence[int] = ()) -> None:
+        if loss not in ("hinge", "logistic") or schedule not in SCHEDULES or average not in ("none", "suffix"):
+            raise ValueError(f"unknown loss {loss}, schedule {schedule} or average {average}")
+        self.d, self.loss, self.lam, self.batch, self.average, self.half, self.schedule, self.eta = d, loss, lam, batch, average, half, schedule, eta
+        self.summed = schedule == "pegasos" and not project
+        self.radius = 1 / lam**0.5 if project else None
+        self.done, self.total, self.kept, self.rest = done, np.zeros(d), 0, np.zeros((0, d))
+        w = np.zeros(d) if w is None else np.array(w, float)
+        self.state = w * lam * done if self.summed else w
+        self.wanted, self.seen = set(snapshots), {}
+
+    @property
+    def w(self) -> np.ndarray:
+        return self.state / (self.lam * self.done) if self.summed and self.done else self.state
+
+    def model(self) -> np.ndarray:
+        if len(self.rest):
+            rest, self.rest = self.rest, self.rest[:0]
+            self.update(rest)
+        return self.total / self.kept if self.average == "suffix" and self.kept else self.w
+
+    def update(self, z: np.ndarray, noise: np.ndarray | None = None) -> None:
+        """One update: the mean pull of a batch, less noise."""
+        w = self.w
+        pull = z.T @ array_coefficient(self.loss, z @ w) / len(z)
         if noise is not None:
-            pull = pull - noise[i]
-        w = (1 - 1.0 / t) * w + pull / (lam * t)
-        t += 1
-        if i >= n // 2:
-            total += w
-            kept += 1
-        if i + 1 in wanted:
-            seen[i + 1] = total / kept if average == "suffix" and kept else w.copy()
-    return (total / kept if average == "suffix" and kept else w), t, seen
-
-
-def walks(rows: DataFrame, by: Sequence[str], loss: str, d: int, lam: float = LAMBDA, batch: int = 1, average: str = "none", vec: str = "z") -> DataFrame:
-    """`by` columns, t, w: one long walk for each group of `rows` (ord and `vec`), groups in parallel."""
-    kinds = {f.name: f.dataType.simpleString() for f in rows.schema}
+            pull = pull - noise
+        self.done += 1
+        if self.summed:
+            self.state = self.state + pull
+        else:
+            rate = {"pegasos": 1 / (self.lam * self.done), "inv_t": self.eta / self.done, "power": self.eta * self.done**-0.6}[self.schedule]
+            w = (1 - rate * self.lam) * w + rate * pull
+            if self.radius is not None and (length := float(np.sqrt(w @ w))) > self.radius:
+                w = w * (self.radius / length)
+            self.state = w
+        self._note()
+
+    def _note(self) -> None:
+        if self.average == "suffix" and self.done > self.half:
+            self.total, self.kept = self.total + self.w, self.kept + 1
+        if self.done in self.wanted:
+            self.seen[self.done] = self.total / self.kept if self.average == "suffix" and self.kept else np.array(self.w)
+
+    def feed(self, z: np.ndarray, noise: np.ndarray | None = None) -> None:
+        """Rows of the walk, and noise for each update."""
+        if self.batch == 1 and self.summed:
+            self._singly(z, noise)
+            return
+        if len(self.rest):
+            z = np.concatenate([self.rest, z])
+        whole = len(z) - len(z) % self.batch
+        for i in range(0, whole, self.batch):
+            self.update(z[i : i + self.batch], None if noise is None else noise[i // self.batch])
+        self.rest = z[whole:].copy()
+
+    def _singly(self, z: np.ndarray, noise: np.ndarray | None) -> None:
+        """One record an update. Short vectors go as lists of numbers, which beats an array's calls."""
+        from math import exp
+
+        t, lam, hinge, wanted = self.done, self.lam, self.loss == "hinge", self.wanted
+        suffix, half, kept = self.average == "suffix", self.half, self.kept
+        small = self.d <= SHORT
+        u, total = (self.state.tolist(), self.total.tolist()) if small else (self.state, self.total)
+        rows = z.tolist() if small else z
+        noises = [None] * len(z) if noise is None else noise.tolist() if small else noise
+        for row, drawn in zip(rows, noises, strict=True):
+            margin = 0.0
+            if t:
+                if small:
+                    for a, b in zip(u, row, strict=True):
+                        margin += a * b
+                else:
+                    margin = float(u @ row)
+                margin /= lam * t
+            c = (1.0 if margin < 1 else 0.0) if hinge else 1.0 / (1.0 + exp(max(-CLAMP, min(CLAMP, margin))))
+            if c:
+                u = [a + c * b for a, b in zip(u, row, strict=True)] if small else u + c * row
+            if drawn is not None:
+                u = [a - b for a, b in zip(u, drawn, strict=True)] if small else u - drawn
+            t += 1
+            if suffix and t > half:
+                share = 1.0 / (lam * t)
+                total = [a + b * share for a, b in zip(total, u, strict=True)] if small else total + u * share
+                kept += 1
+            if t in wanted:
+                self.seen[t] = np.array(total) / kept if suffix and kept else np.array(u) / (lam * t)
+        self.state, self.total, self.done, self.kept = np.array(u), np.array(total), t, kept
 
-    def run(keys: tuple, table: pa.Table) -> pa.Table:
-        ordered = table.sort_by("ord")
-        data = np.array(ordered.column(vec).combine_chunks().flatten()).reshape(-1, d)
-        w, t, _ = numpy_walk(data, loss, lam, batch=batch, average=average)
-        return pa.table({**{b: pa.array([k.as_py()], table.schema.field(b).type) for b, k in zip(by, keys, strict=True)}, "t": pa.array([t - 1], pa.int64()), "w": pa.array([w.tolist()], pa.list_(pa.float64()))})
 
-    return rows.groupBy(*by).applyInArrow(run, ", ".join([*(f"`{b}` {kinds[b]}" for b in by), "t bigint, w array<double>"]))
+def numpy_walk(rows: np.ndarray, loss: str, lam: float, noise: np.ndarray | None = None, batch: int = 1, average: str = "none", w: np.ndarray | None = None, t: int = 1, snapshots: Sequence[int] = ()) -> tuple[np.ndarray, int, dict[int, np.ndarray]]:
+    """Model, number of the next update, and snapshots of a walk over an array of vectors, in order."""
+    updates = -(-len(rows) // batch)
+    walker = Walker(rows.shape[1], loss, lam, batch, average, t - 1 + updates // 2, w=w, done=t - 1, snapshots=snapshots)
+    short = len(rows) % batch
+    walker.feed(rows, noise)
+    if short and noise is not None:
+        rest, walker.rest = walker.rest, walker.rest[:0]
+        walker.update(rest, noise[-1])
+    return walker.model(), walker.done + 1, walker.seen
+
+
+def _vectors(column: pa.Array, d: int) -> np.ndarray:
+    return column.flatten().to_numpy(zero_copy_only=False).reshape(-1, d)
 
 
-def block_average(df: DataFrame, blocks: int, steps: int, d: int, loss: str = "hinge", seed: int | str = 0, lam: float = LAMBDA, vec: str = "z") -> DataFrame:
-    """One model: the mean of walks over hash blocks, each of up to `steps` of its rows (those of least hash).
+def walk(rows: DataFrame, d: int, loss: str = "hinge", lam: float = LAMBDA, by: Sequence[str] = (), batch: int = 1, average: str = "none", steps: int | None = None, project: bool = False, schedule: str = "pegasos", eta: float = 1.0, vec: str = "z", start: tuple[int, Sequence[float]] | None = None, noise: str | None = None) -> DataFrame:
+    """`by` columns, t (updates) and w of a walk over all of `rows`, in order of `ord`; one walk for each value of `by`.
 
-    One pass: each block is one task, and d numbers come back from it. Only rows under a hash threshold of about
-    1.5 x steps a block are shuffled where the table is larger than what the walks read.
+    `rows` has `vec`, a vector, or with `noise` (a column of vectors) an array of the vectors of one update. A walk is
+    one task, in bounded memory; groups go side by side. Nulls in `vec` are not allowed. `steps` (updates of a walk) is
+    needed for average='suffix', the mean of the iterates of its second half. No rows: without `by` the model that
+    `start` (updates so far, model) or zero is, with `by` no rows. loss and lam can be columns of `by` called so.
+    """
+    names = [*by]
+    kinds = {f.name: f.dataType.simpleString() for f in rows.schema}
+    picked = rows.select(*names, "ord", F.col(vec).alias("z"), *([F.col(noise).alias("n")] if noise else []))
+    if by:
+        ordered = picked.repartition(*names).sortWithinPartitions(*names, "ord").drop("ord")
+    else:
+        ordered = picked.orderBy("ord").coalesce(1).drop("ord")
+    done, first = start or (0, [0.0] * d)
+
+    def made(key: tuple) -> Walker:
+        own = dict(zip(names, key, strict=True))
+        return Walker(d, own.get("loss", loss), own.get("lam", lam), batch, average, (steps or 0) // 2, project, schedule, eta, first, done)
+
+    def feed(walker: Walker, part: pa.RecordBatch) -> None:
+        if not noise:
+            walker.feed(_vectors(part.column("z"), d))
+            return
+        drawn = _vectors(part.column("n"), d)
+        column = part.column("z")
+        edges = column.offsets.to_numpy() - column.offsets[0].as_py()
+        z = _vectors(column.flatten(), d)
+        if len(z) == len(drawn) and walker.batch == 1:
+            walker.feed(z, drawn)
+        else:
+            for i in range(len(drawn)):
+                walker.update(z[edges[i] : edges[i + 1]], drawn[i])
+
+    def told(key: tuple, walker: Walker) -> pa.RecordBatch:
+        w = walker.model()
+        return pa.RecordBatch.from_arrays([*(pa.array([k], kind) for k, kind in zip(key, types, strict=True)), pa.array([walker.done], pa.int64()), pa.array([w.tolist()], pa.list_(pa.float64()))], names=[*names, "t", "w"])
+
+    types: list = []
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        at, walker = None, None
+        for part in batches:
+            if not part.num_rows:
+                continue
+            if not types:
+                types.extend(part.schema.field(n).type for n in names)
+            keys = list(zip(*(part.column(n).to_pylist() for n in names), strict=True)) if names else [()] * part.num_rows
+            begin = 0
+            while begin < part.num_rows:
+                end = begin + 1
+                if names:
+                    while end < part.num_rows and keys[end] == keys[begin]:
+                        end += 1
+                else:
+                    end = part.num_rows
+                if walker is None or keys[begin] != at:
+                    if walker is not None:
+                        yield told(at, walker)
+                    at, walker = keys[begin], made(keys[begin])
+                feed(walker, part.slice(begin, end - begin))
+                begin = end
+        if walker is not None:
+            yield told(at, walker)
+        elif not names:
+            yield told((), made(()))
+
+    models = ordered.mapInArrow(run, ", ".join([*(f"`{n}` {kinds[n]}" for n in names), "t bigint, w array<double>"]))
+    if names:
+        return models
+    whole = models.agg(F.max(F.struct("t", "w")).alias("m"))  # a table without partitions gives a model as well
+    return whole.select(F.coalesce("m.t", F.lit(done).cast("long")).alias("t"), F.coalesce("m.w", V.literal(first)).alias("w"))
+
+
+def fit(df: DataFrame, d: int, loss: str = "hinge", vec: str = "z", seed: int | str = 0, epochs: int = 1, batch: int = 1, lam: float = LAMBDA, average: str = "none", project: bool = False, schedule: str = "pegasos", eta: float = 1.0) -> DataFrame:
+    """One model (t, w) from a walk over all records of `df` (rec_id and `vec`), `epochs` times in orders of their own,
+    `batch` records an update."""
+    steps = -(-df.count() * epochs // batch) if average == "suffix" else None
+    return walk(visits(df, seed, epochs), d, loss, lam, (), batch, average, steps, project, schedule, eta, vec)
+
+
+def fit_until(df: DataFrame, d: int, tol: float = 1e-3, most_epochs: int = 50, loss: str = "hinge", vec: str = "z", seed: int | str = 0, lam: float = LAMBDA, batch: int = 1) -> tuple[DataFrame, int]:
+    """The model (t, w) of as many walks over all records as it takes, and their number: it ends when the objective of an
+    epoch's mean iterate is within `tol` of the one before. A release can be read as often as that takes."""
+    from perturblearn.operators import metrics
+
+    n, at, before = df.count(), (0, [0.0] * d), None
+    for epoch in range(1, most_epochs + 1):
+        rows = visits(df, f"{seed}|{epoch}")
+        steps = 2 * at[0] - 1 if at[0] else 0  # all iterates of this epoch count
+        means = walk(rows, d, loss, lam, (), batch, "suffix", steps, vec=vec, start=at).first()
+        last = walk(rows, d, loss, lam, (), batch, vec=vec, start=at).first()
+        at = (last.t, last.w)
+        now = metrics.objective(V.literal(means.w), df, loss, lam, vec).first().objective or 0.0
+        if before is not None and abs(before - now) <= tol * max(abs(before), 1e-12) or n == 0:
+            break
+        before = now
+    return df.sparkSession.createDataFrame([(at[0], [float(x) for x in means.w])], "t long, w array<double>"), epoch
+
+
+def fit_many(df: DataFrame, d: int, grid: Sequence[tuple[str, float]], vec: str = "z", seed: int | str = 0, epochs: int = 1, batch: int = 1) -> DataFrame:
+    """loss, lam, t, w: a learner for each (loss, lambda) of `grid`, all over one release, side by side."""
+    cells = F.array(*[F.struct(F.lit(loss).alias("loss"), F.lit(float(lam)).alias("lam")) for loss, lam in grid])
+    rows = visits(df, seed, epochs).withColumn("__cell", F.explode(cells)).withColumns({"loss": F.col("__cell.loss"), "lam": F.col("__cell.lam")})
+    return walk(rows, d, by=["loss", "lam"], batch=batch, vec=vec)
+
+
+def block_average(df: DataFrame, blocks: int, d: int, loss: str = "hinge", seed: int | str = 0, lam: float = LAMBDA, vec: str = "z") -> DataFrame:
+    """One model: the mean of walks over hash blocks, each over all of its rows; every record is visited once.
+
+    Each block is one task's stream, and d numbers come back from it: take blocks for as many rows as a task should
+    walk. One shuffle of the vectors.
     """
     order = keyed.hash52("block", seed, F.col("rec_id"))
     dealt = df.select("rec_id", F.col(vec).alias("z"), order.alias("h")).withColumn("block", F.pmod("h", F.lit(blocks)))
-    from pyspark.sql import Window
-
-    first = F.row_number().over(Window.partitionBy("block").orderBy("h", "rec_id"))
-    taken = dealt.withColumn("__n", first).where(F.col("__n") <= steps).withColumn("ord", F.concat_ws("|", F.lpad(F.col("h").cast("string"), 16, "0"), "rec_id"))
-    models = walks(taken.select("block", "ord", "z"), ["block"], loss, d, lam)
+    models = walk(dealt.select("block", "z", F.concat_ws("|", F.lpad(F.col("h").cast("string"), 16, "0"), "rec_id").alias("ord")), d, loss, lam, ["block"])
     return models.agg(F.sum("t").alias("t"), F.array(*[F.avg(F.col("w")[i]) for i in range(d)]).alias("w"))
 
 
@@ -135,11 +310,11 @@ def gradient_descent(df: DataFrame, d: int, loss: str = "hinge", iters: int = 10
 
     `tilt` is a linear term of the objective, over the number of rows; schedule: constant, inv_t or power (t^-0.6).
     """
-    n = df.count()
-    w = [0.0] * d
+    held = materialize(df.select(vec), "descent")
+    n, w = held.count(), [0.0] * d
     for t in range(1, iters + 1):
         pull = coefficient(loss, V.dot(V.literal(w), F.col(vec)))
-        row = df.select(*[(pull * F.col(vec)[j]).alias(f"g{j}") for j in range(d)]).agg(*[F.sum(f"g{j}").alias(f"g{j}") for j in range(d)]).first()
+        row = held.select(*[(pull * F.col(vec)[j]).alias(f"g{j}") for j in range(d)]).agg(*[F.sum(f"g{j}").alias(f"g{j}") for j in range(d)]).first()
         rate = (eta or 1.0) * {"constant": 1.0, "inv_t": 1.0 / t, "power": t**-0.6}[schedule]
         w = [w[j] - rate * (lam * w[j] - (row[f"g{j}"] or 0.0) / max(n, 1) + (tilt[j] / max(n, 1) if tilt else 0.0)) for j in range(d)]
     return w

@@ -1,8 +1,10 @@
-"""Experiment grids: a cell is a row, a task runs cells, results are long-form facts.
+"""Experiment grids: every cell (method, loss, budget, batch, run) learns from the whole training part and is judged on the
+whole test part.
 
-The training part of a cell is a bounded hash sample (`rows`, a parameter), collected once and broadcast: a walk of T
-updates reads T rows whatever the table's size, and width comes from cells (methods x budgets x batches x losses x
-runs), not from within a walk.
+The training part is dealt to hash blocks of about `BLOCK_ROWS` records, each kept as one array. A task walks a block for
+a group of cells; a cell's model is the mean over blocks, so a table of any size is walked whole and nothing but models
+comes together. Up to a block's size that is a single walk, as the experiments have it. Models of a grid are few and go to
+all test rows, which are counted where they are. Generators are seeded by cell and block, so a lost task draws the same.
 """
 
 from __future__ import annotations
@@ -12,89 +14,230 @@ from itertools import product
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from perturblearn.functions import keyed
-from perturblearn.operators import gossip, metrics, prep, publish, sgd
+from perturblearn.functions import vectors as V
+from perturblearn.functions.tables import materialize
+from perturblearn.operators import metrics, sgd
+from perturblearn.operators.losses import array_coefficient
 from perturblearn.operators.privacy import BudgetPolicy, split_classes
 from perturblearn.sources import standins
 
 # The grid of the experiments.
 GRID = (1, 5, 10, 50, 100)
 RUNS = 10
-#: Bytes of training and test arrays that a grid may broadcast.
-MOST_BYTES = 256 << 20
+LOSSES = ("hinge", "logistic")
+EVALUATED = 100
+#: Records of a block, about; groups of cells that go over a block side by side; visits of a release until the objective
+#: is within TOLERANCE of the visit before, or MOST_EPOCHS.
+BLOCK_ROWS = 100_000
+SPREAD = 48
+TOLERANCE, MOST_EPOCHS = 0.01, 5
 RESULT = "dataset string, method string, loss string, average string, eps double, batch int, run int, updates bigint, accuracy double"
+CELL = ["dataset", "method", "loss", "average", "eps", "batch", "run"]
 
+DATASETS = {
+    "gauss": (lambda spark, sf: standins.gaussians(spark), 2, (-1, 1)),
+    "line_value": (standins.line_value, 4, (-1, 1)),
+    "doc_quality": (standins.doc_quality, 57, (-1, 1)),
+    "event_weekday": (standins.event_weekday, 19, tuple(range(7))),
+    "doc_lang": (standins.doc_language, 57, ("de", "en", "es", "fr")),
+    "embed_argmax": (standins.embeddings, 64, tuple(range(10))),
+    "embed_label": (lambda spark, sf: standins.embeddings(spark, sf, "given"), 64, tuple(range(10))),
+    "line_flag": (lambda spark, sf: standins.line_value(spark, sf, "flag"), 4, (-1, 1)),
+    "doc_toxic": (lambda spark, sf: standins.doc_quality(spark, sf, "toxic"), 57, (-1, 1)),
+}
+
+
+def prepared(df: DataFrame, d: int, classes: Sequence, group: str | None = None, bounds: tuple | None = None) -> DataFrame:
+    """rec_id, is_test, u, k (number of the class), g (what belongs to one node). Records without label are left out."""
+    held = materialize(df.where(F.col("label").isNotNull()), "experiment")
+    made = standins.normalized(held, d, bounds=bounds)
+    place = (F.array_position(F.array(*[F.lit(c) for c in classes]), F.col("label")) - 1).cast("int")
+    return made.select("rec_id", "is_test", "u", place.alias("k"), (F.col(group) if group else F.col("rec_id")).cast("string").alias("g"))
+
+
+def blocks_of(rows: DataFrame, d: int, block_rows: int = BLOCK_ROWS) -> DataFrame:
+    """block, n, x, k, g: the training part as arrays, one row a block; records of a group share a block."""
+    part = rows.where(~F.col("is_test"))
+    blocks = max(1, -(-part.count() // block_rows))
+    dealt = part.select(F.pmod(keyed.hash52("block", F.col("g")), F.lit(blocks)).alias("block"), "rec_id", "u", "k", "g")
+
+    def pack(key: tuple, table: pa.Table) -> pa.Table:
+        table = table.sort_by("rec_id")
+        x = table.column("u").combine_chunks().flatten().to_numpy(zero_copy_only=False).astype(float)
+        groups = np.unique(table.column("g").to_numpy(zero_copy_only=False).astype(str), return_inverse=True)[1]
+        return pa.table({"block": pa.array([key[0].as_py()], pa.int64()), "n": pa.array([table.num_rows], pa.int64()), "x": pa.array([x.tobytes()], pa.binary()), "k": pa.array([table.column("k").to_numpy().astype(np.int32).tobytes()], pa.binary()), "g": pa.array([groups.astype(np.int64).tobytes()], pa.binary())})
 
-def sample(df: DataFrame, rows: int, tests: int, d: int, classes: Sequence) -> dict[str, np.ndarray]:
-    """Unit vectors and class numbers of up to `rows` training and `tests` test records, those of least hash."""
-    if (rows + tests) * d * 8 > MOST_BYTES:
-        raise ValueError("this sample is above what a grid may broadcast")
-    made = standins.normalized(df, d).select("rec_id", "label", "is_test", "u")
-    out = {}
-    for name, test, most in (("train", False, rows), ("test", True, tests)):
-        got = made.where(F.col("is_test") == test).orderBy(keyed.hash52("sample", F.col("rec_id")), "rec_id").limit(most).select("label", "u").toPandas()
-        out[f"{name}_x"] = np.array(got.u.tolist(), float).reshape(-1, d)
-        out[f"{name}_y"] = np.array([list(classes).index(v) for v in got.label], int)
+    return materialize(dealt.groupBy("block").applyInArrow(pack, "block bigint, n bigint, x binary, k binary, g binary"), "blocks")
+
+
+def objective(w: np.ndarray, z: np.ndarray, loss: str, lam: float) -> float:
+    margin = z @ w
+    value = np.maximum(0, 1 - margin) if loss == "hinge" else np.logaddexp(0, -margin)
+    return float(value.mean() + lam / 2 * w @ w)
+
+
+def until_settled(z: np.ndarray, walker: sgd.Walker, random: np.random.Generator) -> None:
+    """Goes over all records again, dealt anew, until the objective of an epoch's mean iterate settles."""
+    before = None
+    for _ in range(MOST_EPOCHS):
+        watch = sgd.Walker(len(z[0]), walker.loss, walker.lam, average="suffix", half=walker.done, w=walker.w, done=walker.done)
+        order = random.permutation(len(z))
+        watch.feed(z[order])
+        walker.feed(z[order])
+        now = objective(watch.model(), z, walker.loss, walker.lam)
+        if before is not None and abs(before - now) <= TOLERANCE * abs(before):
+            break
+        before = now
+
+
+def batch_solver(z: np.ndarray, loss: str, lam: float, iters: int = 200) -> np.ndarray:
+    """Full gradient descent with falling steps: the same plane by another way than a walk."""
+    w = np.zeros(z.shape[1])
+    for t in range(1, iters + 1):
+        w = w - (1.0 / (lam * t + 1)) * (lam * w - (array_coefficient(loss, z @ w)[:, None] * z).mean(0))
+    return w
+
+
+def gossip(z: np.ndarray, loss: str, lam: float, cycles: int, random: np.random.Generator, wanted: Sequence[int]) -> dict[int, np.ndarray]:
+    """Models of 100 nodes, drawn anew at each wanted cycle, of a network with a node for each record. All nodes send to
+    a random other one; arrivals take a step on the local record and are averaged with the own model, in turn."""
+    n, d = z.shape
+    w, t, out, ids = np.zeros((n, d)), np.ones(n, np.int64), {}, np.arange(n)
+    for c in range(1, cycles + 1):
+        to = (ids + 1 + random.integers(0, max(1, n - 1), n)) % n
+        order = np.argsort(to, kind="stable")
+        target = to[order]
+        rank = np.arange(n) - np.searchsorted(target, target)
+        sent, age = w[order], t[order]
+        now, older = w.copy(), t.copy()
+        for r in range(int(rank.max()) + 1 if n else 0):
+            pick = rank == r
+            at, m, a = target[pick], sent[pick], age[pick]
+            pull = array_coefficient(loss, (m * z[at]).sum(1))[:, None] * z[at]
+            moved = (1 - 1 / a)[:, None] * m + pull / (lam * a)[:, None]
+            now[at] = (moved + now[at]) / 2
+            older[at] = np.maximum(a + 1, older[at])
+        w, t = now, older
+        if c in wanted:
+            out[c] = w[random.permutation(n)[:EVALUATED]]
     return out
 
 
-def one_model(z: np.ndarray, method: str, loss: str, eps: float, batch: int, random: np.random.Generator, average: str, updates: int, lam: float, snapshots: Sequence[int] = ()):
-    """A walk by one of the methods over the vectors of one classifier."""
+def one_model(z: np.ndarray, groups: np.ndarray, cell: tuple, eps: float, block: int, k: int, lam: float, wanted: Sequence[int]) -> tuple[int, dict[int, np.ndarray]]:
+    """Updates, and models (rows of an array) by number of updates or cycles; 0 is where a cell has one model only."""
+    _, method, loss, average, _, batch, run = cell
     n, d = z.shape
-    batch = min(batch, n)  # fewer records than a batch make one short batch
-    order = lambda times: np.concatenate([random.permutation(n) for _ in range(times)])
-    if method == "data":
-        noisy = z + random.laplace(0, 2 / eps, z.shape) if np.isfinite(eps) else z
-        return sgd.numpy_walk(noisy[order(-(-updates // n))[:updates]], loss, lam, average=average, snapshots=snapshots)
-    nodes = random.permutation(n)[: n - n % batch].reshape(-1, batch)
-    policy = {"noiseless": BudgetPolicy.once(), "gradient_once": BudgetPolicy.once(), "gradient_visits": BudgetPolicy.equal(batch), "gradient_equal5": BudgetPolicy.equal(5), "gradient_halving": BudgetPolicy.halving(10)}[method]
-    shares = policy.shares(eps) if method != "noiseless" else [np.inf]
-    walk = [nodes[random.permutation(len(nodes))] for _ in shares]
-    if method == "noiseless" and updates > len(nodes):
-        walk = [nodes[random.permutation(len(nodes))] for _ in range(-(-updates // len(nodes)))]
-    noise = np.concatenate([random.laplace(0, 2 / (batch * s), (len(w), d)) for w, s in zip(walk, shares, strict=True)]) if method != "noiseless" else None
-    return sgd.numpy_walk(z[np.concatenate(walk).ravel()], loss, lam, noise, batch=batch, average=average, snapshots=snapshots)
-
-
-def judged(models: np.ndarray, data: dict[str, np.ndarray]) -> float:
-    """Accuracy of one model (two classes) or of the best-scoring of several."""
-    scores = data["test_x"] @ models.T
-    guess = (scores[:, 0] > 0).astype(int) if models.shape[0] == 1 else scores.argmax(1)
-    return float((guess == data["test_y"]).mean()) if len(guess) else float("nan")
-
-
-def run_cells(spark: SparkSession, cells: list[tuple], data: dict[str, np.ndarray], classes: int, updates: int, lam: float = sgd.LAMBDA, seed: int = 0, snapshots: Sequence[int] = ()) -> DataFrame:
-    """RESULT rows for cells of (dataset, method, loss, average, eps, batch, run); with snapshots one row for each."""
-    shared = spark.sparkContext.broadcast(data)
+    random = np.random.default_rng([run, block, k, LOSSES.index(loss), batch])
+    base = np.random.default_rng([run, block, k]).laplace(0, 1, z.shape) if np.isfinite(eps) else None  # one release, whatever learns from it
+    noisy = z + base * (2 / eps) if base is not None else z
+    if method.startswith("gossip"):
+        seen = gossip(noisy, loss, lam, max(wanted), random, wanted)
+        return n * max(wanted), seen
+    if method == "batch":
+        return 0, {0: batch_solver(noisy, loss, lam)[None, :]}
+    if method in ("data", "noiseless") and not wanted and (method == "data" or batch == 1):
+        walker = sgd.Walker(d, loss, lam)
+        if average == "suffix":
+            rows = np.concatenate([random.permutation(n) for _ in range(3)])
+            walker = sgd.Walker(d, loss, lam, average="suffix", half=len(rows) // 2)
+            walker.feed(noisy[rows])
+        else:
+            until_settled(noisy, walker, random)
+        return walker.done, {0: walker.model()[None, :]}
+    if method == "gradient_groups":
+        nodes = np.split(np.argsort(groups, kind="stable"), np.cumsum(np.bincount(groups))[:-1])
+    else:
+        order = random.permutation(n)
+        nodes = [order[i : i + batch] for i in range(0, n, batch)]  # the last can be short
+    policy = {"gradient_visits": BudgetPolicy.equal(batch), "gradient_equal5": BudgetPolicy.equal(5), "gradient_halving": BudgetPolicy.halving(eps) if np.isfinite(eps) else None}.get(method, BudgetPolicy.once())
+    private = method.startswith("gradient")
+    shares = policy.shares(eps) if private else [None] * (-(-max(wanted) // len(nodes)) if wanted else 1)
+    rows = noisy if method == "data" else z
+    walker = sgd.Walker(d, loss, lam, 1 if private else batch, average, len(nodes) * len(shares) // 2, snapshots=wanted)
+    for share in shares:
+        turn = random.permutation(len(nodes))
+        drawn = random.laplace(0, 1, (len(nodes), d)) * (2 / share) if private else None
+        if len(nodes) == n:
+            walker.feed(rows[np.concatenate(nodes)[turn]], drawn)
+        else:
+            for i in turn:
+                walker.update(rows[nodes[i]], drawn[i] / len(nodes[i]) if private else None)
+    if wanted:
+        return walker.done, {at: np.array(w)[None, :] for at, w in walker.seen.items()}
+    return walker.done, {0: walker.model()[None, :]}
+
+
+MODELS = "cell bigint, block bigint, class bigint, at bigint, member bigint, updates bigint, rows bigint, w array<double>"
+
+
+def models_of(blocks: DataFrame, cells: list[tuple], d: int, classes: int, lam: float = sgd.LAMBDA, wanted: Sequence[int] = ()) -> DataFrame:
+    """cell, class, at, member, updates, w of each cell; updates are those of all blocks."""
+    count = blocks.count()
+    spread = max(1, min(SPREAD, len(cells)))
+    work = blocks.withColumn("chunk", F.explode(F.sequence(F.lit(0), F.lit(spread - 1)))).repartition(max(1, min(10_000, count * spread)), "block", "chunk")
+
+    def run(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        for frame in frames:
+            for row in frame.itertuples(index=False):
+                x = np.frombuffer(row.x, float).reshape(-1, d)
+                labels, groups = np.frombuffer(row.k, np.int32), np.frombuffer(row.g, np.int64)
+                out = []
+                for number in range(row.chunk, len(cells), spread):
+                    cell = cells[number]
+                    eps = split_classes(cell[4], classes) if np.isfinite(cell[4]) else np.inf
+                    for k in range(1 if classes == 2 else classes):
+                        y = np.where(labels == (1 if classes == 2 else k), 1.0, -1.0)
+                        done, seen = one_model(x * y[:, None], groups, cell, eps, row.block, k, lam, wanted)
+                        out += [(number, row.block, k, at, i, done, len(x), w.tolist()) for at, ws in seen.items() for i, w in enumerate(ws)]
+                yield pd.DataFrame(out, columns=[f.split()[0] for f in MODELS.split(", ")])
+
+    made = work.mapInPandas(run, MODELS)
+    means = [(F.sum(F.col("w")[j] * F.col("rows")) / F.sum("rows")).alias(f"w{j}") for j in range(d)]
+    mixed = made.groupBy("cell", "class", "at", "member").agg(F.sum("updates").alias("updates"), *means)
+    return materialize(mixed.select("cell", "class", "at", "member", "updates", F.array(*[f"w{j}" for j in range(d)]).alias("w")), "models")
+
+
+def judged(models: DataFrame, rows: DataFrame, cells: list[tuple], d: int, classes: int) -> DataFrame:
+    """RESULT rows: accuracy over the whole test part, where each partition counts what all models of the grid get right.
+    Where a cell has several members (nodes of a network), the mean over them. The models of a grid go to the driver:
+    their number is the grid's."""
+    found = models.toPandas()
+    if found.empty:
+        return rows.sparkSession.createDataFrame([], RESULT)
+    found = found.sort_values(["cell", "at", "member", "class"], kind="stable")
+    keys = found[found["class"] == 0][["cell", "at", "member", "updates"]].to_numpy()
+    w = np.array(found["w"].tolist()).reshape(len(keys), -1, d)
+    shared = rows.sparkSession.sparkContext.broadcast((w, keys))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        weights, _ = shared.value
+        hits, n = np.zeros(len(weights), np.int64), 0
+        for batch in batches:
+            for at in range(0, batch.num_rows, 1024):
+                part = batch.slice(at, 1024)
+                x, y = part.column("u").flatten().to_numpy(zero_copy_only=False).reshape(-1, d), part.column("k").to_numpy()
+                for first in range(0, len(weights), 512):
+                    scores = np.einsum("nd,mcd->nmc", x, weights[first : first + 512])
+                    guess = (scores[:, :, 0] > 0).astype(int) if classes == 2 else scores.argmax(2)
+                    hits[first : first + 512] += (guess == y[:, None]).sum(0)
+                n += len(y)
+        if n:
+            yield pa.RecordBatch.from_arrays([pa.array(np.arange(len(hits))), pa.array(hits), pa.array(np.full(len(hits), n))], names=["model", "hits", "n"])
+
+    counted = rows.where("is_test").select("u", "k").mapInArrow(run, "model bigint, hits bigint, n bigint").groupBy("model").agg((F.sum("hits") / F.sum("n")).alias("accuracy"))
+    spark = rows.sparkSession
+    known = spark.createDataFrame([(i, int(c), int(at), int(u)) for i, (c, at, _, u) in enumerate(keys)], "model long, cell long, at long, updates long")
     grid = spark.createDataFrame([(i, *c) for i, c in enumerate(cells)], "cell long, dataset string, method string, loss string, average string, eps double, batch int, run int")
-    spread = grid.repartition(max(1, min(len(cells), spark.sparkContext.defaultParallelism * 4)), "cell")
-
-    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        local = shared.value
-        for frame in batches:
-            out = []
-            for c in frame.itertuples(index=False):
-                random = np.random.default_rng([seed, c.cell])
-                eps = split_classes(c.eps, classes) if np.isfinite(c.eps) else np.inf
-                told, taken, done = [], {}, 0
-                for k in range(1 if classes == 2 else classes):
-                    y = np.where(local["train_y"] == (1 if classes == 2 else k), 1.0, -1.0)
-                    w, t, seen = one_model(local["train_x"] * y[:, None], c.method, c.loss, eps, c.batch, random, c.average, updates, lam, snapshots)
-                    told.append(w)
-                    done = t - 1
-                    for at, v in seen.items():
-                        taken.setdefault(at, []).append(v)
-                for at, models in sorted(taken.items()) if snapshots else [(done, told)]:
-                    out.append((c.dataset, c.method, c.loss, c.average, c.eps, c.batch, c.run, at, judged(np.array(models), local)))
-            yield pd.DataFrame(out, columns=[f.split()[0] for f in RESULT.split(", ")])
-
-    return spread.mapInPandas(run, RESULT)
-
-
-def heat_cells(dataset: str, variant: str, runs: int = RUNS, averages: Sequence[str] = ("none",), losses: Sequence[str] = ("hinge", "logistic"), grid: Sequence[int] = GRID) -> list[tuple]:
+    joined = counted.join(F.broadcast(known), "model").groupBy("cell", "at").agg(F.max("updates").alias("updates"), F.avg("accuracy").alias("accuracy"))
+    return joined.join(F.broadcast(grid), "cell").select(*CELL, F.when(F.col("at") > 0, F.col("at")).otherwise(F.col("updates")).alias("updates"), "accuracy")
+
+
+def heat_cells(dataset: str, variant: str, runs: int = RUNS, averages: Sequence[str] = ("none",), losses: Sequence[str] = LOSSES, grid: Sequence[int] = GRID) -> list[tuple]:
     """All pairs of budget and batch for the gradient method, the noiseless row and the data-perturbation column."""
     method = {"once": "gradient_once", "visits": "gradient_visits"}[variant]
     cells = [(dataset, method, loss, a, float(e), k, r) for loss, a, e, k, r in product(losses, averages, grid, grid, range(runs))]
@@ -102,122 +245,108 @@ def heat_cells(dataset: str, variant: str, runs: int = RUNS, averages: Sequence[
     return cells + [(dataset, "data", loss, a, float(e), 1, r) for loss, a, e, r in product(losses, averages, (*grid, float("inf")), range(runs))]
 
 
-def curve_cells(dataset: str, eps: float = 50.0, runs: int = RUNS, losses: Sequence[str] = ("hinge", "logistic")) -> list[tuple]:
+def curve_cells(dataset: str, eps: float = 50.0, runs: int = RUNS, losses: Sequence[str] = LOSSES) -> list[tuple]:
     """Budget policies of gradient perturbation beside the noiseless walk and the walk over a release."""
     methods = ("gradient_once", "gradient_equal5", "gradient_halving", "data", "noiseless")
     return [(dataset, m, loss, "none", float("inf") if m == "noiseless" else eps, 1, r) for m, loss, r in product(methods, losses, range(runs))]
 
 
-def heat_map(results: DataFrame) -> DataFrame:
-    """Mean accuracy by method and budget, a column for each batch size."""
-    return results.groupBy("dataset", "method", "loss", "average", "eps").pivot("batch", list(GRID)).agg(F.round(F.avg("accuracy"), 4))
-
-
 def powers(upto: int) -> list[int]:
     return [1 << i for i in range(upto.bit_length()) if 1 << i <= upto]
 
 
-DATASETS = {
-    "gauss": (lambda spark, sf: standins.gaussians(spark), 2, (-1, 1)),
-    "line_value": (standins.line_value, 4, (-1, 1)),
-    "doc_quality": (standins.doc_quality, 57, (-1, 1)),
-    "event_weekday": (standins.event_weekday, 19, tuple(range(7))),
-    "doc_lang": (standins.doc_language, 57, ("de", "en", "es", "fr")),
-    "embed_argmax": (standins.embeddings, 64, tuple(range(10))),
-    "embed_label": (lambda spark, sf: standins.embeddings(spark, sf, "given"), 64, tuple(range(10))),
-    "line_flag": (lambda spark, sf: standins.line_value(spark, sf, "flag"), 4, (-1, 1)),
-    "doc_toxic": (lambda spark, sf: standins.doc_quality(spark, sf, "toxic"), 57, (-1, 1)),
-}
-
-
-def experiment(spark: SparkSession, sf: str, dataset: str, kind: str, rows: int = 20_000, tests: int = 2000, runs: int = RUNS, updates: int | None = None, averages: Sequence[str] = ("none",), losses: Sequence[str] = ("hinge", "logistic"), grid: Sequence[int] = GRID) -> DataFrame:
-    """RESULT rows of a heat map (`once`, `visits`) or of curves (`policies`) on one data set."""
+def experiment(spark: SparkSession, sf: str, dataset: str, kind: str, runs: int = RUNS, averages: Sequence[str] = ("none",), losses: Sequence[str] = LOSSES, grid: Sequence[int] = GRID, block_rows: int = BLOCK_ROWS, records: DataFrame | None = None) -> DataFrame:
+    """RESULT rows of a heat map (`once`, `visits`) or of curves (`policies`: updates are where the curve is read)."""
     make, d, classes = DATASETS[dataset]
-    data = sample(make(spark, sf), rows, tests, d, classes)
-    updates = updates or 3 * len(data["train_x"])
+    rows = prepared(make(spark, sf) if records is None else records, d, classes)
+    blocks = blocks_of(rows, d, block_rows)
     if kind == "policies":
-        return run_cells(spark, curve_cells(dataset, runs=runs, losses=losses), data, len(classes), updates, snapshots=powers(updates))
-    return run_cells(spark, heat_cells(dataset, kind, runs, averages, losses, grid), data, len(classes), updates)
+        cells = curve_cells(dataset, runs=runs, losses=losses)
+        most = blocks.agg(F.max("n")).first()[0] or 1
+        wanted = powers(len(BudgetPolicy.halving(50.0).shares(50.0)) * most)
+    else:
+        cells, wanted = heat_cells(dataset, kind, runs, averages, losses, grid), ()
+    return judged(models_of(blocks, cells, d, len(classes), wanted=wanted), rows, cells, d, len(classes))
+
+
+def summary(results: DataFrame, *more: str) -> DataFrame:
+    """Mean, deviation and interval over runs of each cell."""
+    return metrics.over_runs(results, [c for c in CELL if c != "run"] + list(more))
 
 
-def scale_effect(spark: SparkSession, sf: str, sizes: Sequence[int], eps: Sequence[float] = (1.0, 10.0), runs: int = 3, loss: str = "hinge") -> DataFrame:
-    """n, method, eps, mean accuracy: more records at a fixed budget, batch 1, last iterates."""
+def heat_map(results: DataFrame) -> DataFrame:
+    """Mean accuracy by method and budget, a column for each batch size."""
+    return results.groupBy("dataset", "method", "loss", "average", "eps").pivot("batch", list(GRID)).agg(F.round(F.avg("accuracy"), 4))
+
+
+def scale_effect(spark: SparkSession, sf: str, parts: Sequence[int] = (64, 16, 4, 1), eps: Sequence[float] = (1.0, 10.0), batches: Sequence[int] = GRID, runs: int = RUNS, loss: str = "hinge") -> DataFrame:
+    """n, method, eps, batch, mean accuracy: a part of the training records, a larger one, all of them; how many there
+    are decides which batch is best where each node is used once."""
     make, d, classes = DATASETS["line_value"]
-    data = sample(make(spark, sf), max(sizes), 2000, d, classes)
+    rows = prepared(make(spark, sf), d, classes)
     out = None
-    for n in sizes:
-        part = {k: v[:n] if k.startswith("train") else v for k, v in data.items()}
-        cells = [("line_value", m, loss, "suffix", float(e), 1, r) for m, e, r in product(("data", "gradient_once"), eps, range(runs))]
-        one = run_cells(spark, cells, part, 2, 3 * len(part["train_x"])).withColumn("n", F.lit(len(part["train_x"])).cast("long"))
+    cells = [("line_value", "gradient_once", loss, "none", float(e), k, r) for e, k, r in product(eps, batches, range(runs))]
+    cells += [("line_value", "data", loss, "none", float(e), 1, r) for e, r in product(eps, range(runs))]
+    for part in parts:
+        some = rows.where(F.col("is_test") | (F.pmod(keyed.hash52("part", F.col("rec_id")), F.lit(part)) == 0))
+        blocks = blocks_of(some, d)
+        n = blocks.agg(F.sum("n")).first()[0] or 0
+        one = judged(models_of(blocks, cells, d, 2), rows, cells, d, 2).withColumn("n", F.lit(n).cast("long"))
         out = one if out is None else out.unionByName(one)
-    return out.groupBy("n", "method", "eps").agg(F.round(F.avg("accuracy"), 4).alias("mean_accuracy"), F.count("*").alias("runs"))
+    return metrics.over_runs(out, ["n", "method", "eps", "batch"])
 
 
-def plane_angles(spark: SparkSession, eps: Sequence[float] = GRID, rows: int = 2000, runs: int = 3, iters: int = 60) -> DataFrame:
+def plane_angles(spark: SparkSession, eps: Sequence[float] = GRID, runs: int = RUNS, rows: int = 22_000) -> DataFrame:
     """eps, solver, mean angle to the symmetry line of the two Gaussians: noise leaves the plane where it is on average."""
-    data = standins.normalized(standins.gaussians(spark, rows), 2, bounds=([-4.0, -4.0], [14.0, 14.0]))
-    z = np.array([r.z for r in data.select("rec_id", prep.signed(F.col("u"), F.col("label").cast("double")).alias("z")).orderBy("rec_id").collect()])
-    found = []
-    for e, r in product(eps, range(runs)):
-        noisy = z + np.random.default_rng([r, int(e)]).laplace(0, 2 / e, z.shape)
-        walk, _, _ = sgd.numpy_walk(noisy[np.random.default_rng(r).permutation(len(z))], "hinge", 1e-2, average="suffix")
-        w = np.zeros(2)
-        for t in range(1, iters + 1):
-            w = w - (1.0 / (0.01 * t + 1)) * (0.01 * w - ((noisy @ w < 1)[:, None] * noisy).mean(0))
-        for solver, v in (("walk", walk), ("batch", w)):
-            cosine = (v[0] - v[1]) / np.sqrt(2) / max(np.linalg.norm(v), 1e-12)
-            found.append((float(e), solver, r, float(np.arccos(np.clip(cosine, -1, 1)))))
-    rows_ = spark.createDataFrame(found, "eps double, solver string, run int, radians double")
-    return rows_.groupBy("eps", "solver").agg(F.round(F.avg("radians"), 4).alias("mean_radians"), F.count("*").alias("runs"))
-
-
-def gossip_curve(spark: SparkSession, sf: str, nodes: int = 300, cycles: int = 8, eps: float = 50.0, losses: Sequence[str] = ("hinge", "logistic"), tests: int = 500, secret: str = "gossip") -> DataFrame:
-    """loss, method, time, updates, accuracy: gossip (mean of 100 sampled nodes) and one walk over the same release.
-
-    time is cycles for gossip and updates for the walk; both axes are given, as an order depends on which is read.
-    """
-    base = standins.normalized(standins.line_value(spark, sf), 4)
-    test = base.where("is_test").orderBy(keyed.hash52("sample", F.col("rec_id")), "rec_id").limit(tests).select("rec_id", "label", "u")
-    few = base.where("not is_test").orderBy(keyed.hash52("node", F.col("rec_id")), "rec_id").limit(nodes)
-    from perturblearn.plans.tables import materialize
-
-    release = materialize(publish.release(few, eps, "gossip", secret, scaled="scaled").select("rec_id", F.col("z_noisy").alias("z")), "gossip-release")
-    held = materialize(test, "gossip-test")
-    out = None
-    for loss in losses:
-        state = gossip.init(gossip.number(release).select("node_id", F.array("z").alias("zs")), 4)
-        for c in range(1, cycles + 1):
-            state = materialize(gossip.cycle(state, c, nodes, 4, loss), "gossip-state")
-            if c & (c - 1) == 0:
-                chosen = gossip.sample_nodes(state, c).select("node_id", F.lit(1).alias("class"), "w")
-                one = metrics.accuracy(chosen, held, by=["node_id"]).agg(F.round(F.avg("accuracy"), 6).alias("accuracy"))
-                one = one.select(F.lit(loss).alias("loss"), F.lit("gossip").alias("method"), F.lit(c).cast("long").alias("time"), F.lit(c * nodes).cast("long").alias("updates"), "accuracy")
-                out = one if out is None else out.unionByName(one)
-        for t in powers(nodes):
-            model = sgd.fit(release, t, 4, loss).withColumn("class", F.lit(1))
-            one = metrics.accuracy(model, held).select(F.lit(loss).alias("loss"), F.lit("walk").alias("method"), F.lit(t).cast("long").alias("time"), F.lit(t).cast("long").alias("updates"), "accuracy")
-            out = out.unionByName(one)
-    return out
+    data = prepared(standins.gaussians(spark, rows), 2, (-1, 1), bounds=([-4.0, -4.0], [14.0, 14.0]))
+    cells = [("gauss", m, "hinge", "suffix" if m == "data" else "none", float(e), 1, r) for m, e, r in product(("data", "batch"), (*eps, float("inf")), range(runs))]
+    models = models_of(blocks_of(data, 2), cells, 2, 2, lam=1e-2)
+    grid = spark.createDataFrame([(i, "walk" if c[1] == "data" else "batch", c[4]) for i, c in enumerate(cells)], "cell long, solver string, eps double")
+    angle = V.angle(F.col("w"), V.literal([1.0, -1.0]))
+    return models.join(F.broadcast(grid), "cell").groupBy("eps", "solver").agg(F.round(F.avg(angle), 4).alias("mean_radians"), F.count("*").alias("runs"))
 
 
-def group_nodes(spark: SparkSession, sf: str, eps: float = 10.0, loss: str = "hinge", runs: int = 3, rows: int = 6000) -> DataFrame:
-    """grouping, nodes, mean_size, mean_accuracy: nodes are records, orders or suppliers with their lines; each gives one
-    noisy mini-batch gradient, whose noise follows the node's own size. Whole groups of least hash, `rows` rows at most."""
-    make, d, classes = DATASETS["line_value"]
-    data = sample(make(spark, sf), 1, 2000, d, classes)
-    made = standins.normalized(standins.line_value(spark, sf, keep=("l_orderkey", "l_suppkey")), d).where("not is_test")
-    found = []
-    for name, column in (("record", "rec_id"), ("order", "l_orderkey"), ("supplier", "l_suppkey")):
-        chosen = made.orderBy(keyed.hash52("group", F.col(column)), "rec_id").limit(rows)
-        got = chosen.select(F.col(column).cast("string").alias("g"), prep.signed(F.col("u"), F.col("label").cast("double")).alias("z")).toPandas()
-        z, members = np.array(got.z.tolist()), list(got.groupby("g").indices.values())
-        for r in range(runs):
-            random = np.random.default_rng([r, len(members)])
-            w, t = np.zeros(d), 1
-            for k in random.permutation(len(members)):
-                part = z[members[k]]
-                pull = (sgd.array_coefficient(loss, part @ w)[:, None] * part).mean(0) - random.laplace(0, 2 / (eps * len(part)), d)
-                w, t = (1 - 1 / t) * w + pull / (sgd.LAMBDA * t), t + 1
-            found.append((name, len(members), len(z) / len(members), judged(w[None, :], data)))
-    out = spark.createDataFrame(found, "grouping string, nodes long, mean_size double, accuracy double")
-    return out.groupBy("grouping").agg(F.max("nodes").alias("nodes"), F.round(F.avg("mean_size"), 3).alias("mean_size"), F.round(F.avg("accuracy"), 4).alias("mean_accuracy"))
+def gossip_curve(spark: SparkSession, sf: str, dataset: str = "line_value", cycles: int = 256, eps: float = 50.0, losses: Sequence[str] = LOSSES, runs: int = RUNS) -> DataFrame:
+    """Mean accuracy at powers of two: gossip over published and over raw records (time is cycles; the mean of 100 nodes
+    drawn in each), and single walks over published records, over raw ones, and with perturbed gradients (time is updates)."""
+    make, d, classes = DATASETS[dataset]
+    rows = prepared(make(spark, sf), d, classes)
+    blocks = blocks_of(rows, d)
+    none = float("inf")
+    nets = [(dataset, m, loss, "none", e, 1, r) for (m, e), loss, r in product((("gossip", eps), ("gossip_noiseless", none)), losses, range(runs))]
+    walks = [(dataset, m, loss, "none", e, 1, r) for (m, e), loss, r in product((("data", eps), ("noiseless", none), ("gradient_once", eps)), losses, range(runs))]
+    most = blocks.agg(F.max("n")).first()[0] or 1
+    out = judged(models_of(blocks, nets, d, len(classes), wanted=powers(cycles)), rows, nets, d, len(classes))
+    return out.unionByName(judged(models_of(blocks, walks, d, len(classes), wanted=powers(most)), rows, walks, d, len(classes)))
+
+
+def _by_customer(spark: SparkSession, sf: str) -> DataFrame:
+    lines = standins.line_value(spark, sf, keep=("l_orderkey",))
+    orders = standins.table(spark, sf, "orders").select(F.col("o_orderkey").alias("l_orderkey"), "o_custkey").dropDuplicates(["l_orderkey"])
+    return lines.join(orders, "l_orderkey", "left").withColumn("owner", F.coalesce(F.col("o_custkey").cast("string"), F.col("rec_id")))
+
+
+#: Records, and what makes some of them one node.
+GROUPINGS = {
+    "line": ("line_value", lambda spark, sf: standins.line_value(spark, sf), None),
+    "order": ("line_value", lambda spark, sf: standins.line_value(spark, sf, keep=("l_orderkey",)), "l_orderkey"),
+    "customer": ("line_value", _by_customer, "owner"),
+    "supplier": ("line_value", lambda spark, sf: standins.line_value(spark, sf, keep=("l_suppkey",)), "l_suppkey"),
+    "event": ("event_weekday", lambda spark, sf: standins.event_weekday(spark, sf), None),
+    "user": ("event_weekday", lambda spark, sf: standins.event_weekday(spark, sf, keep=("user_id",)), "user_id"),
+}
+
+
+def group_nodes(spark: SparkSession, sf: str, eps: float = 10.0, losses: Sequence[str] = LOSSES, runs: int = RUNS) -> DataFrame:
+    """grouping, loss, nodes, mean_size, accuracy over runs: nodes are lines or events, or all that an order, a customer, a
+    supplier or a user has; each gives one noisy mean gradient, whose noise follows the node's own size."""
+    out = None
+    for name, (dataset, make, group) in GROUPINGS.items():
+        _, d, classes = DATASETS[dataset]
+        rows = prepared(make(spark, sf), d, classes, group)
+        cells = [(dataset, "gradient_groups", loss, "none", eps, 1, r) for loss, r in product(losses, range(runs))]
+        size = rows.where("not is_test").groupBy("g").count().agg(F.count("*").alias("nodes"), F.avg("count").alias("mean")).first()
+        one = metrics.over_runs(judged(models_of(blocks_of(rows, d), cells, d, len(classes)), rows, cells, d, len(classes)), ["dataset", "loss"])
+        one = one.withColumns({"grouping": F.lit(name), "nodes": F.lit(size.nodes).cast("long"), "mean_size": F.lit(round(size.mean or 0.0, 3))})
+        out = one if out is None else out.unionByName(one)
+    return out

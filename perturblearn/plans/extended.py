@@ -3,44 +3,38 @@
 from __future__ import annotations
 
 import time
-import uuid
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from perturblearn.functions import keyed
-from perturblearn.operators import gossip, noise, publish, sgd
+from perturblearn.functions import vectors as V
+from perturblearn.functions.tables import materialize, new_path
+from perturblearn.operators import noise, prep, publish, sgd
 from perturblearn.operators.privacy import assert_public_only
 from perturblearn.plans import experiments as X
 from perturblearn.plans import sql as Q
 from perturblearn.plans import surface
-from perturblearn.plans.tables import materialize, shared_dir
-from perturblearn.plans.workloads import EPS, SECRET, flat, lines, noisy_z, query, train
+from perturblearn.plans.workloads import EPS, SECRET, flat, lines, noisy_z, published, query, train
 from perturblearn.sources import standins, tables
 from perturblearn.streaming import release as S
 
-SMALL = {"rows": 1500, "tests": 500, "runs": 2}
+# Experiments: ten runs, both losses, whole training and test parts.
 
 
 @query("q39_heatmap_once")
 def heatmap_once(spark, sf):
-    return X.heat_map(X.experiment(spark, sf, "line_value", "once", **SMALL)).withColumnsRenamed({str(k): f"batch_{k}" for k in X.GRID})
+    return X.heat_map(X.experiment(spark, sf, "line_value", "once")).withColumnsRenamed({str(k): f"batch_{k}" for k in X.GRID})
 
 
 @query("q40_heatmap_visits")
 def heatmap_visits(spark, sf):
-    return X.heat_map(X.experiment(spark, sf, "line_value", "visits", **SMALL)).withColumnsRenamed({str(k): f"batch_{k}" for k in X.GRID})
-
-
-@query("q41_policy_curve")
-def policy_curve(spark, sf):
-    out = X.experiment(spark, sf, "line_value", "policies", **SMALL)
-    return out.groupBy("dataset", "method", "loss", "updates").agg(F.round(F.avg("accuracy"), 4).alias("mean_accuracy"), F.count("*").alias("runs"))
+    return X.heat_map(X.experiment(spark, sf, "line_value", "visits")).withColumnsRenamed({str(k): f"batch_{k}" for k in X.GRID})
 
 
 @query("q42_scale_effect")
 def scale_effect(spark, sf):
-    return X.scale_effect(spark, sf, (500, 1000, 2000, 4000))
+    return X.scale_effect(spark, sf)
 
 
 @query("w2_plane_angles")
@@ -48,17 +42,48 @@ def plane_angles(spark, sf):
     return X.plane_angles(spark)
 
 
+@query("w2b_solvers_agree")
+def solvers_agree(spark, sf):
+    """The plane by a library's linear support vector machine, by full gradient descent and by a walk: angles between."""
+    from pyspark.ml.classification import LinearSVC
+    from pyspark.ml.functions import array_to_vector
+
+    data = standins.normalized(materialize(standins.gaussians(spark), "gaussians"), 2, bounds=([-4.0, -4.0], [14.0, 14.0]))
+    rows = materialize(train(data).select("rec_id", "u", "label", prep.signed(F.col("u"), F.col("label").cast("double")).alias("z")), "solvers")
+    made = rows.select(array_to_vector("u").alias("features"), ((F.col("label") + 1) / 2).alias("label"))
+    library = list(LinearSVC(regParam=0.01, maxIter=100, standardization=False, fitIntercept=False).fit(made).coefficients)
+    found = {"library": library, "descent": sgd.gradient_descent(rows, 2, "hinge", 40, 0.01), "walk": sgd.fit(rows, 2, lam=0.01, average="suffix").first().w}
+    pairs = [("library", "descent"), ("library", "walk"), ("descent", "walk")]
+    out = spark.createDataFrame([(f"{a}, {b}", [float(v) for v in found[a]], [float(v) for v in found[b]]) for a, b in pairs], "solvers string, a array<double>, b array<double>")
+    return out.select("solvers", F.round(V.angle(F.col("a"), F.col("b")), 3).alias("radians"))
+
+
+for _name, _set in (("q41_policy_curve", "line_value"), ("w1_policies_gauss", "gauss"), ("w1_policies_doc_quality", "doc_quality")):
+
+    @query(_name)
+    def policies_of(spark, sf, dataset=_set):
+        return X.summary(X.experiment(spark, sf, dataset, "policies").withColumn("at", F.col("updates")), "at").drop("updates")
+
+
 for _set in ("gauss", "doc_quality", "event_weekday", "doc_lang", "embed_argmax", "embed_label", "line_flag", "doc_toxic"):
 
     @query(f"w3_heatmap_{_set}")
     def heatmap_of(spark, sf, dataset=_set):
-        found = X.experiment(spark, sf, dataset, "once", rows=400, tests=200, runs=1, losses=("hinge",), grid=(1, 10, 100))
-        return found.select("dataset", "method", "loss", "eps", "batch", "updates", F.round("accuracy", 4).alias("accuracy"))
+        return X.summary(X.experiment(spark, sf, dataset, "once"))
+
+
+for _set in ("gauss", "doc_quality", "event_weekday", "doc_lang", "embed_argmax"):
 
+    @query(f"w4_heatmap_{_set}")
+    def constant_heatmap_of(spark, sf, dataset=_set):
+        return X.summary(X.experiment(spark, sf, dataset, "visits"))
 
-@query("w5_gossip_curve")
-def gossip_curve(spark, sf):
-    return X.gossip_curve(spark, sf, nodes=200, cycles=4, losses=("hinge",))
+
+for _name, _set in (("w5_gossip_curve", "line_value"), ("w5_gossip_curve_gauss", "gauss")):
+
+    @query(_name)
+    def gossip_curve(spark, sf, dataset=_set):
+        return X.summary(X.gossip_curve(spark, sf, dataset).withColumn("time", F.col("updates")), "time").drop("updates")
 
 
 @query("w8_records_per_node")
@@ -88,12 +113,12 @@ EV = f"ev AS (SELECT event_id::VARCHAR AS rec_id, CASE WHEN event_type = 'purcha
 
 @query("q52_stream_publish", f"WITH {EV} SELECT rec_id, dim::BIGINT AS dim, round(zn[dim], 6) + 0e0 AS value FROM ep, (SELECT unnest([1, 2]) AS dim)")
 def stream_publish(spark, sf):
-    base = f"{shared_dir(spark)}/streams/{uuid.uuid4().hex}"
+    base = new_path(spark, "streams", "published")
     S.publish_stream(event_records(event_stream(spark, sf)), f"{base}/out", f"{base}/check", EPS, "ps", SECRET).awaitTermination()
     return flat(spark.read.parquet(f"{base}/out"), "z_noisy", "rec_id")
 
 
-@query("q53_stream_budget")
+@query("q53_stream_budget", "SELECT user_id::VARCHAR AS rec_id, least(20, count(*))::BIGINT AS granted, count(*)::BIGINT AS asked FROM events GROUP BY user_id")
 def stream_budget(spark, sf):
     """Each event of a user asks for 1 of a budget of 20, by a stateful stream. The state store is set for the query's
     own session."""
@@ -118,7 +143,7 @@ def stream_unlimited(spark, sf):
         time.sleep(0.2)
     started.stop()
     w = [float(v) for v in learner.w]
-    return spark.createDataFrame([(learner.t - 1, w, bool(w[0] > 0 > w[1]))], "updates long, w array<double>, separates boolean")
+    return spark.createDataFrame([(learner.t, w, bool(w[0] > 0 > w[1]))], "updates long, w array<double>, separates boolean")
 
 
 @query("q55_window_noisy_count", f"SELECT h * 3600000000 AS start_us, round(count(*) + {Q.laplace(Q.uniform(repr(SECRET), repr('window'), 'h * 3600000000'))} / 0.5e0, 6) AS noisy_count FROM (SELECT epoch_us(ts) // 3600000000 AS h FROM events) GROUP BY h")
@@ -130,12 +155,12 @@ def window_noisy_count(spark, sf):
 # The SQL surface, sinks and the forms for scale
 
 
-@query("q80_udf_equals_fold", "SELECT TRUE AS same, 500::BIGINT AS t")
+@query("q80_udf_equals_fold", f"WITH {Q.LINES} SELECT TRUE AS same, count(*)::BIGINT AS t FROM s2 WHERE NOT is_test")
 def udf_equals_fold(spark, sf):
-    rows = sgd.first_steps(sgd.visits(train(lines(spark, sf)).select("rec_id", "z"), 0), 500)
-    kept = materialize(rows, "walk")
+    """A walk in Arrow batches against the same as one array expression, both over all training records."""
+    kept = materialize(sgd.visits(train(lines(spark, sf)).select("rec_id", "z"), 0), "walk")
     other = sgd.fold(kept.withColumn("b", F.array("z")).withColumn("n", F.array(*[F.lit(0.0)] * 4)), [], 4)
-    both = surface.arrow_fold(kept, 4).select("t", F.col("w").alias("a")).crossJoin(other.select(F.col("w").alias("b")))
+    both = sgd.walk(kept, 4).select("t", F.col("w").alias("a")).crossJoin(other.select(F.col("w").alias("b")))
     return both.select((F.aggregate(F.zip_with("a", "b", lambda x, y: F.abs(x - y)), F.lit(0.0), lambda s, v: s + v) < 1e-6).alias("same"), "t")
 
 
@@ -155,7 +180,7 @@ def sql_functions(spark, sf):
 
 @query("q84_csv_json_roundtrip", f"WITH {Q.LINES} SELECT f AS format, count(*)::BIGINT AS n, round(sum(x[1]), 2) AS total FROM s2, (SELECT unnest(['csv', 'json']) AS f) GROUP BY f")
 def roundtrip(spark, sf):
-    base = f"{shared_dir(spark)}/files/{uuid.uuid4().hex}"
+    base = new_path(spark, "files", "roundtrip")
     rows = standins.line_value(spark, sf).select("rec_id", "x", "label")
     rows.write.json(f"{base}/json")
     rows.select("rec_id", *[F.col("x")[i].alias(f"f{i}") for i in range(4)], "label").write.option("header", True).csv(f"{base}/csv")
@@ -170,7 +195,7 @@ def roundtrip(spark, sf):
 @query("q85_partition_pruned_read", "SELECT 3::BIGINT AS class, count(*)::BIGINT AS n, 5e0 AS eps FROM embeddings")
 def partition_pruned(spark, sf):
     """A release by class: reading one class reads one folder, and only published files."""
-    base = f"{shared_dir(spark)}/published/{uuid.uuid4().hex}"
+    base = new_path(spark, "published", "classes")
     back = publish.publish(standins.embeddings(spark, sf), base, EPS, "p10", SECRET, classes=list(range(10)))
     one = assert_public_only(back.where("class = 3"), [base])
     return one.groupBy(F.col("class").cast("long").alias("class")).agg(F.count("*").alias("n"), F.max("eps").alias("eps"))
@@ -179,21 +204,14 @@ def partition_pruned(spark, sf):
 BLOCK = Q.hash52("'block'", "'0'", "rec_id")
 
 
-@query("q86_block_walk_average", f"""{Q.BASE}, bh AS (SELECT rec_id, z, {BLOCK} AS h FROM nz WHERE NOT is_test), bn AS (SELECT *, h % 8 AS block, row_number() OVER (PARTITION BY h % 8 ORDER BY h, rec_id) AS k FROM bh),
-wk AS (SELECT block, lpad(h::VARCHAR, 16, '0') || '|' || rec_id AS ord, [z] AS b, [0e0, 0e0, 0e0, 0e0] AS n FROM bn WHERE k <= 200), md AS ({Q.fold('wk', ['block'])})
+@query("q86_block_walk_average", f"""{Q.BASE}, bh AS (SELECT rec_id, z, {BLOCK} AS h FROM nz WHERE NOT is_test),
+wk AS (SELECT h % 8 AS block, lpad(h::VARCHAR, 16, '0') || '|' || rec_id AS ord, z FROM bh), md AS ({Q.lean_fold('wk', 'z', by='block')})
 SELECT dim::BIGINT AS dim, round(avg(w[dim]), 4) + 0e0 AS value FROM md, (SELECT unnest(range(1, 5)) AS dim) GROUP BY dim""")
 def block_walks(spark, sf):
-    model = sgd.block_average(train(lines(spark, sf)), 8, 200, 4)
+    model = sgd.block_average(train(lines(spark, sf)), 8, 4)
     return flat(model, "w", digits=4)
 
 
-@query("q87_super_node_gossip")
-def super_node_gossip(spark, sf):
-    rows = train(lines(spark, sf)).select("rec_id").join(publish.release(lines(spark, sf), EPS, "p1", SECRET, scaled="scaled").select("rec_id", F.col("z_noisy").alias("z")), "rec_id")
-    state = gossip.run(materialize(gossip.super_nodes(rows, 50, 20), "super-nodes"), 3, 4, kind="permutation", n=50)
-    return flat(state, "w", "node_id", "t", digits=3)
-
-
 @query("q91_unit_noise_mechanisms", "SELECT m AS mechanism, e AS sensitivity FROM (VALUES ('data', 2e0), ('gradient_1', 2e0), ('gradient_10', 0.2e0), ('gradient_10_node', 2e0)) v(m, e)")
 def sensitivities(spark, sf):
     from perturblearn.operators.privacy import sensitivity as s
@@ -201,40 +219,35 @@ def sensitivities(spark, sf):
     return spark.createDataFrame([("data", s("data")), ("gradient_1", s("gradient")), ("gradient_10", s("gradient", batch=10)), ("gradient_10_node", s("gradient", batch=10, unit="node"))], "mechanism string, sensitivity double")
 
 
-@query("q92_wide_digest_noise")
+@query("q92_wide_digest_noise", f"WITH d AS (SELECT {Q.laplace(Q.nth('dim', repr(SECRET), 'vec_id::VARCHAR'))} AS n FROM embeddings, (SELECT unnest(range(1, 65)) AS dim)) SELECT count(*)::BIGINT AS n, round(avg(n), 6) AS mean, round(avg(abs(n)), 6) AS mean_abs FROM d")
 def wide_digest(spark, sf):
-    """The production digest: one hash for four numbers; moments only."""
-    rows = standins.embeddings(spark, sf).select(F.explode(F.transform(keyed.uniforms(F.size("x"), SECRET, F.col("rec_id"), digest="sha256"), keyed.laplace_of)).alias("n"))
-    return rows.agg(F.count("*").alias("n"), F.round(F.avg("n"), 4).alias("mean"), F.round(F.avg(F.abs("n")), 4).alias("mean_abs"))
+    """Wide vectors: one digest for four numbers."""
+    rows = standins.embeddings(spark, sf).select(F.explode(F.transform(keyed.uniforms(F.size("x"), SECRET, F.col("rec_id")), keyed.laplace_of)).alias("n"))
+    return rows.agg(F.count("*").alias("n"), F.round(F.avg("n"), 6).alias("mean"), F.round(F.avg(F.abs("n")), 6).alias("mean_abs"))
 
 
-@query("q93_secret_file_noise")
+@query("q93_secret_file_noise", "SELECT dim::BIGINT AS dim, count(*)::BIGINT AS n, TRUE AS near FROM lineitem, (SELECT unnest(range(1, 5)) AS dim) GROUP BY dim")
 def secret_file(spark, sf):
-    """Noise keyed by a secret that only workers read."""
-    import os
-    import tempfile
-
-    with tempfile.NamedTemporaryFile("w", delete=False) as file:
-        file.write("a secret of this machine")
-    try:
-        rows = lines(spark, sf).select("rec_id", "z")
-        return materialize(flat(noise.from_secret_file(rows, "z", 0.04, file.name, ["rec_id"], "p1"), "z", "rec_id"), "secret-noise").groupBy("dim").agg(F.count("*").alias("n"))
-    finally:
-        os.unlink(file.name)
+    """A release with noise keyed by a secret that only workers read; the mean size of the noise is near its scale."""
+    path = new_path(spark, "secrets", "file")
+    noise.write_secret(path, b"a secret of this machine")
+    data = materialize(lines(spark, sf), "secret")
+    made = publish.release(data, EPS, "p1", secret_file=path, scaled="scaled").select("rec_id", "z_noisy")
+    both = data.select("rec_id", "z").join(made, "rec_id").select(F.posexplode(F.zip_with("z_noisy", "z", lambda a, b: F.abs(a - b))).alias("dim", "n"))
+    return both.groupBy((F.col("dim") + 1).cast("long").alias("dim")).agg(F.count("*").alias("n"), (F.abs(F.avg("n") - 0.04) < 0.004).alias("near"))
 
 
 def flagship(spark, sf_dir: str) -> DataFrame:
     """method, loss, eps, n_test, accuracy: a release, a walk over it, its accuracy; and the walk over raw records."""
     from perturblearn.operators import metrics
 
-    data = lines(spark, sf_dir)
-    release = publish.release(train(data), EPS, "flagship", SECRET, scaled="scaled").select("rec_id", F.col("z_noisy").alias("z"))
+    data = materialize(lines(spark, sf_dir), "flagship")
+    records = train(data)
+    release = published(records, EPS, "flagship")
     out = None
-    for method, rows, eps in (("data_perturbation", release, EPS), ("noiseless", train(data).select("rec_id", "z"), float("inf"))):
+    for method, rows, eps in (("data_perturbation", release, EPS), ("noiseless", records.select("rec_id", "z"), float("inf"))):
         for loss in ("hinge", "logistic"):
-            model = sgd.fit(rows, 2000, 4, loss, average="suffix").withColumn("class", F.lit(1))
+            model = sgd.fit(rows, 4, loss, average="suffix").withColumn("class", F.lit(1))
             one = metrics.accuracy(model, data.where("is_test")).select(F.lit(method).alias("method"), F.lit(loss).alias("loss"), F.lit(eps).alias("eps"), "n_test", "accuracy")
             out = one if out is None else out.unionByName(one)
     return out
-
-

@@ -204,3 +204,28 @@ def vector_mean(spark, sf):
     return flat(means, "m", "label")
 
 
+@query("q94_merge_join", "SELECT o_orderpriority AS priority, count(*)::BIGINT AS n, round(sum(l_quantity), 2) AS quantity FROM lineitem JOIN orders ON l_orderkey = o_orderkey GROUP BY 1")
+def merge_join(spark, sf):
+    """Two large sides, joined by merging, whatever statistics say."""
+    lines, orders = table(spark, sf, "lineitem").select("l_orderkey", "l_quantity"), table(spark, sf, "orders").select("o_orderkey", "o_orderpriority")
+    joined = lines.join(orders.hint("merge"), F.col("l_orderkey") == F.col("o_orderkey"))
+    return joined.groupBy(F.col("o_orderpriority").alias("priority")).agg(F.count("*").alias("n"), F.round(F.sum("l_quantity"), 2).alias("quantity"))
+
+
+@query("q95_distinct_counts", "SELECT count(DISTINCT l_orderkey)::BIGINT AS orders, count(DISTINCT l_partkey)::BIGINT AS parts, TRUE AS near FROM lineitem")
+def distinct_counts(spark, sf):
+    """Exact counts, and whether sketches of bounded size come near them."""
+    near = F.abs(F.approx_count_distinct("l_orderkey", 0.02) / F.count_distinct("l_orderkey") - 1) < 0.1
+    return table(spark, sf, "lineitem").agg(F.count_distinct("l_orderkey").alias("orders"), F.count_distinct("l_partkey").alias("parts"), near.alias("near"))
+
+
+@query("q96_percentiles", "SELECT l_returnflag AS flag, quantile_cont(l_quantity, 0.5) AS median, round(quantile_cont(l_extendedprice, 0.9), 4) AS high FROM lineitem GROUP BY 1")
+def percentiles(spark, sf):
+    return table(spark, sf, "lineitem").groupBy(F.col("l_returnflag").alias("flag")).agg(F.percentile("l_quantity", 0.5).alias("median"), F.round(F.percentile("l_extendedprice", 0.9), 4).alias("high"))
+
+
+@query("q97_sample_by", f"WITH {Q.LINES}, h AS (SELECT label, {Q.hash52(repr('strata'), 'rec_id')} % 100 AS h FROM s2) SELECT label, count(*)::BIGINT AS n FROM h WHERE h < CASE WHEN label = 1 THEN 20 ELSE 50 END GROUP BY label")
+def sample_by(spark, sf):
+    """A stratified sample by hash: a fifth of one class, half of the other; the same rows in any run."""
+    rows = standins.line_value(spark, sf).withColumn("h", keyed.hash52("strata", F.col("rec_id")) % 100)
+    return rows.where(F.col("h") < F.when(F.col("label") == 1, 20).otherwise(50)).groupBy("label").agg(F.count("*").alias("n"))

@@ -26,8 +26,22 @@ def hash52(*parts: str) -> str:
     return f"('0x' || substr(md5(concat_ws('|', {joined})), 1, 13))::BIGINT"
 
 
+def _key(*parts: str) -> str:
+    told = ", ".join(f"coalesce(length(({p})::VARCHAR)::VARCHAR || ':' || ({p})::VARCHAR, '-')" for p in parts)
+    return f"concat_ws('|', {told})"
+
+
+def draw(digest: str, place: str) -> str:
+    return f"((('0x' || substr({digest}, {place} * 13 + 1, 13))::BIGINT + 0.5e0) / {LOW52}::DOUBLE)"
+
+
 def uniform(*parts: str) -> str:
-    return f"(({hash52(*parts)} + 0.5e0) / {LOW52}::DOUBLE)"
+    return draw(f"sha256({_key(*parts)})", "0")
+
+
+def nth(j: str, *key: str) -> str:
+    """The number of dimension j, from 1, of the vector of draws of a key."""
+    return draw(f"sha256({_key(*key, f'({j} - 1) // 4')})", f"(({j} - 1) % 4)")
 
 
 def laplace(u: str) -> str:
@@ -59,17 +73,47 @@ BASE = f"WITH {LINES},\n{normalized()}"
 
 
 def noisy(vec: str, scale: str, *key: str, d: int = D) -> str:
-    return comps(lambda j: f"{vec}[{j}] + {laplace(uniform(*key, str(j)))} * {scale}", d)
+    return comps(lambda j: f"{vec}[{j}] + {laplace(nth(str(j), *key))} * {scale}", d)
 
 
 def noise(scale: str, *key: str, d: int = D) -> str:
-    return comps(lambda j: f"{laplace(uniform(*key, str(j)))} * {scale}", d)
+    return comps(lambda j: f"{laplace(nth(str(j), *key))} * {scale}", d)
 
 
 def order(seed, visit: str = "1", key: str = "rec_id") -> str:
     return f"lpad(({visit})::VARCHAR, 6, '0') || '|' || md5('walk|{seed}|' || ({visit})::VARCHAR || '|' || {key})"
 
 
+def lean_fold(of: str, vec: str, loss: str = "hinge", by: str = "", half: str | None = None, noise: str | None = None, lam: str = "0.0001e0", d: int = D) -> str:
+    """SELECT of t and w of walks over single vectors in `of` (ord, `vec`): only sums of pulls are kept. With `half` (SQL)
+    the mean of the iterates after so many updates; `noise` is a column of vectors to be taken off."""
+    zero = "[" + ", ".join(["0e0"] * d) + "]"
+    margin = f"({dot('a.u', 'e.z', d)}) / ({lam} * a.t)"
+    pulls = f"a.t = 0 OR {margin} < 1" if loss == "hinge" else ""
+    off = (lambda j: f" - e.n[{j}]") if noise else (lambda j: "")
+    if loss == "hinge":
+        new = comps(lambda j: f"CASE WHEN {pulls} THEN a.u[{j}] + e.z[{j}] ELSE a.u[{j}] END{off(j)}", d)
+    else:
+        c = f"(1e0 / (1e0 + exp(greatest(-700e0, least(700e0, CASE WHEN a.t = 0 THEN 0e0 ELSE {margin} END)))))"
+        new = comps(lambda j: f"a.u[{j}] + {c} * e.z[{j}]{off(j)}", d)
+    keeps = f", 's': CASE WHEN a.t > {half} THEN {comps(lambda j: f'a.s[{j}] + a.u[{j}] / ({lam} * a.t)', d)} ELSE a.s END, 'h': e.h" if half else ""
+    first = f", 's': {zero}, 'h': h" if half else ""
+    drawn = (f", 'n': {noise}", ", 'n': e.n", f", 'n': {zero}") if noise else ("", "", "")
+    out = comps(lambda j: f"(m.s[{j}] + m.u[{j}] / ({lam} * m.t)) / (m.t - m.h)" if half else f"m.u[{j}] / ({lam} * m.t)", d)
+    if half:
+        half_of = f"(SELECT *, (count(*) OVER ()) // 2 AS h FROM {of})"
+        keeps = keeps.replace(f"a.t > {half}", "a.t > a.h")
+    else:
+        half_of = of
+    start = f"{{'z': {zero}, 'u': {zero}, 't': 0::BIGINT{drawn[2]}{', ' + repr('s') + ': ' + zero + ', ' + repr('h') + ': 0::BIGINT' if half else ''}}}"
+    if half:
+        start = start.replace("'h': 0::BIGINT", "'h': any_value(h)::BIGINT")
+    group = f" GROUP BY {by}" if by else ""
+    keys = f"{by}, " if by else ""
+    return f"""SELECT {keys}m.t AS t, {out} AS w FROM (SELECT {keys}list_reduce(list({{'z': {vec}, 'u': {zero}, 't': 0::BIGINT{drawn[0]}{first.replace("'h': h", "'h': h::BIGINT")}}} ORDER BY ord),
+  lambda a, e: {{'z': e.z, 'u': {new}, 't': a.t + 1{drawn[1]}{keeps}}}, {start}) AS m FROM {half_of}{group})"""
+
+
 def coefficient(loss: str, margin: str) -> str:
     return f"CASE WHEN {margin} < 1 THEN 1e0 ELSE 0e0 END" if loss == "hinge" else f"1e0 / (1e0 + exp(greatest(-700e0, least(700e0, {margin}))))"
 

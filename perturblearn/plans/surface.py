@@ -6,12 +6,9 @@ from collections.abc import Iterator
 
 import numpy as np
 import pandas as pd
-import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
-from pyspark.sql import functions as F
+from pyspark.sql import SparkSession
 from pyspark.sql.functions import pandas_udf, udtf
 
-from perturblearn.operators import sgd
 from perturblearn.operators.privacy import BudgetPolicy
 
 
@@ -48,27 +45,8 @@ def register(spark: SparkSession) -> None:
     spark.udf.register("linear_score", linear_score())
     spark.udtf.register("dp_budget", BudgetSchedule)
     spark.udtf.register("dp_noise", NoiseDraws)
-    uniform = "(conv(substring(md5(concat_ws('|', secret, pub_id, '1', rec_id, i)), 1, 13), 16, 10) + 0.5D) / 4503599627370496D"
+    part = lambda p: f"coalesce(length({p}) || ':' || {p}, '-')"
+    digest = f"sha2(concat_ws('|', {part('secret')}, {part('pub_id')}, '1:1', {part('rec_id')}, {part('CAST((i - 1) DIV 4 AS STRING)')}), 256)"
+    uniform = f"(conv(substring({digest}, ((i - 1) % 4) * 13 + 1, 13), 16, 10) + 0.5D) / 4503599627370496D"
     spark.sql(f"""CREATE OR REPLACE TEMPORARY FUNCTION dp_publish(z ARRAY<DOUBLE>, scale DOUBLE, secret STRING, pub_id STRING, rec_id STRING) RETURNS ARRAY<DOUBLE>
         RETURN zip_with(z, transform(sequence(1, size(z)), i -> {uniform}), (x, u) -> x - signum(u - 0.5D) * ln(1 - 2 * abs(u - 0.5D)) * scale)""")
-
-
-def arrow_fold(rows: DataFrame, d: int, loss: str = "hinge", lam: float = sgd.LAMBDA) -> DataFrame:
-    """t, w of one long walk over `rows` (ord, z), in Arrow batches: rows are sorted by Spark and the model passes from
-    batch to batch, so memory is one batch however long the walk."""
-    ordered = rows.select("ord", "z").coalesce(1).sortWithinPartitions("ord").select("z")
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        w, t = np.zeros(d), 1
-        for batch in batches:
-            if batch.num_rows:
-                data = np.array(batch.column("z").flatten()).reshape(-1, d)
-                w, t, _ = sgd.numpy_walk(data, loss, lam, w=w, t=t)
-        yield pa.RecordBatch.from_arrays([pa.array([t - 1]), pa.array([w.tolist()], pa.list_(pa.float64()))], names=["t", "w"])
-
-    return ordered.mapInArrow(run, "t bigint, w array<double>")
-
-
-def vector_sum(df: DataFrame, by: list[str], vec: str, d: int) -> DataFrame:
-    """Sums of vectors by group, as d scalar sums with partial aggregation."""
-    return df.groupBy(*by).agg(F.array(*[F.sum(F.col(vec)[j]) for j in range(d)]).alias(vec))

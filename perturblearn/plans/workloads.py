@@ -8,16 +8,15 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from perturblearn.functions import vectors as V
+from perturblearn.functions.tables import materialize, new_path
 from perturblearn.operators import audit, gossip, gradient, metrics, noise, prep, publish, related, sgd
-from perturblearn.operators.privacy import BudgetPolicy, Ledger
+from perturblearn.operators.privacy import BudgetPolicy, DurableLedger, Ledger, assert_public_only
 from perturblearn.plans import sql as Q
-from perturblearn.plans.tables import materialize
 from perturblearn.sources import standins
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 ORACLES: dict[str, str] = {}
 SECRET = "s3cret"
-STEPS = 1000
 EPS = 50.0
 
 
@@ -32,8 +31,8 @@ def query(name: str, sql: str | None = None):
 
 
 def lines(spark: SparkSession, sf: str, norm: str = "l1", bias: bool = False) -> DataFrame:
-    """The planted order-line set with u (unit) and z (product)."""
-    made = standins.normalized(standins.line_value(spark, sf), 4, norm, bias=bias)
+    """The planted order-line set with u (unit) and z (product). Keys are made once: bounds and rows read one table."""
+    made = standins.normalized(materialize(standins.line_value(spark, sf), "lines"), 4, norm, bias=bias)
     return made.withColumn("z", prep.signed(F.col("u"), F.col("label").cast("double")))
 
 
@@ -74,9 +73,8 @@ def card(spark, sf):
 
 @query("q02_minmax", f"WITH {Q.LINES} SELECT dim::BIGINT AS dim, min(x[dim]) AS low, max(x[dim]) AS high FROM s2, (SELECT unnest(range(1, 5)) AS dim) WHERE NOT is_test GROUP BY dim")
 def minmax(spark, sf):
-    df = train(standins.line_value(spark, sf))
-    wide = df.agg(*[F.struct(F.min(F.col("x")[i]).alias("low"), F.max(F.col("x")[i]).alias("high")).alias(f"d{i}") for i in range(4)])
-    return wide.select(F.posexplode(F.array(*[f"d{i}" for i in range(4)])).alias("dim", "b")).select((F.col("dim") + 1).cast("long").alias("dim"), "b.low", "b.high")
+    low, high = prep.fit_bounds(train(standins.line_value(spark, sf)), 4)
+    return spark.createDataFrame([(i + 1, a, b) for i, (a, b) in enumerate(zip(low, high, strict=True))], "dim long, low double, high double")
 
 
 @query("q03_unit_l1", f"{Q.BASE} {Q.flat('nz', 'rec_id', 'u', 9)}")
@@ -108,7 +106,7 @@ def max_norm(spark, sf):
 # Noise and publishing
 
 
-@query("q08_laplace_keyed", f"WITH {Q.LINES} SELECT rec_id, dim::BIGINT AS dim, round({Q.laplace(Q.uniform(repr(SECRET), 'rec_id', 'dim'))} * 0.04e0, 9) AS value FROM s2, (SELECT unnest(range(1, 5)) AS dim)")
+@query("q08_laplace_keyed", f"WITH {Q.LINES} SELECT rec_id, dim::BIGINT AS dim, round({Q.laplace(Q.nth('dim', repr(SECRET), 'rec_id'))} * 0.04e0, 9) AS value FROM s2, (SELECT unnest(range(1, 5)) AS dim)")
 def laplace_keyed(spark, sf):
     return flat(standins.line_value(spark, sf).select("rec_id", noise.laplace_vector(4, 0.04, SECRET, F.col("rec_id")).alias("n")), "n", "rec_id", digits=9)
 
@@ -117,6 +115,13 @@ def released(spark, sf, eps: float = EPS, pub: str = "p1", **options) -> DataFra
     return publish.release(lines(spark, sf), eps, pub, SECRET, scaled="scaled", **options)
 
 
+def published(data: DataFrame, eps: float = EPS, pub: str = "p1") -> DataFrame:
+    """rec_id, z as learners get them: files of a release of the records in `data`, and nothing else."""
+    base = new_path(data.sparkSession, "published", pub)
+    back = publish.publish(data, base, eps, pub, SECRET, scaled="scaled")
+    return assert_public_only(back, [base]).select("rec_id", F.col("z_noisy").alias("z"))
+
+
 def noisy_z(eps: float = EPS, pub: str = "p1") -> str:
     return Q.noisy("z", f"{2 / eps!r}e0".replace("e0e0", "e0"), f"'{SECRET}'", f"'{pub}'", "1", "rec_id")
 
@@ -136,30 +141,31 @@ EVENT_X = ["sin", "cos"]
 @query("q10_publish_multiclass", f"""WITH em AS (SELECT vec_id::VARCHAR AS rec_id, list_transform(embedding, lambda v: v::DOUBLE) AS x, list_position(embedding[1:10], list_max(embedding[1:10])) - 1 AS label FROM embeddings),
 nu AS (SELECT *, list_sum(list_transform(x, lambda v: abs(v))) AS len FROM em),
 cl AS (SELECT rec_id, c, list_transform(x, lambda v: CASE WHEN len > 0 THEN v / len ELSE v END * CASE WHEN label = c THEN 1e0 ELSE -1e0 END) AS z FROM nu, (SELECT unnest(range(0, 10)) AS c))
-SELECT rec_id, c::BIGINT AS class, dim::BIGINT AS dim, round(z[dim] + {Q.laplace(Q.uniform(repr(SECRET), "'p10'", 'c', 'rec_id', 'dim'))} * 0.4e0, 6) AS value FROM cl, (SELECT unnest(range(1, 65)) AS dim) WHERE c IN (0, 9)""")
+SELECT rec_id, c::BIGINT AS class, dim::BIGINT AS dim, round(z[dim] + {Q.laplace(Q.nth('dim', repr(SECRET), "'p10'", 'c', 'rec_id'))} * 0.4e0, 6) + 0e0 AS value FROM cl, (SELECT unnest(range(1, 65)) AS dim)""")
 def publish_multiclass(spark, sf):
     made = publish.release(standins.embeddings(spark, sf), EPS, "p10", SECRET, classes=list(range(10)))
-    return flat(made.where(F.col("class").isin(0, 9)), "z_noisy", "rec_id", "class")
+    return flat(made, "z_noisy", "rec_id", "class")
 
 
 @query("q11_noise_moments", f"{Q.BASE}, {published_sql()} SELECT count(*)::BIGINT AS n, round(avg(zn[dim] - z[dim]), 6) AS mean, round(avg(abs(zn[dim] - z[dim])), 6) AS mean_abs FROM (SELECT pub.zn, nz.z FROM pub JOIN nz USING (rec_id)), (SELECT unnest(range(1, 5)) AS dim)")
 def noise_moments(spark, sf):
-    both = lines(spark, sf).select("rec_id", "z").join(released(spark, sf).select("rec_id", "z_noisy"), "rec_id")
+    data = lines(spark, sf)
+    both = data.select("rec_id", "z").join(publish.release(data, EPS, "p1", SECRET, scaled="scaled").select("rec_id", "z_noisy"), "rec_id")
     diffs = both.select(F.explode(F.zip_with("z_noisy", "z", lambda a, b: a - b)).alias("n"))
     return diffs.agg(F.count("*").alias("n"), F.round(F.avg("n"), 6).alias("mean"), F.round(F.avg(F.abs("n")), 6).alias("mean_abs"))
 
 
 KEY12 = (f"'{SECRET}'", "'p12'", "rec_id")
-RADIUS = "(" + Q.add(f"(-ln({Q.uniform(*KEY12, repr('radius'), str(j))}))" for j in range(1, 5)) + " * 0.02e0)"
+RADIUS = "(" + Q.add(f"(-ln({Q.nth(str(j), *KEY12, repr('radius'))}))" for j in range(1, 5)) + " * 0.02e0)"
 
 
-@query("q12_l2_noise", f"""{Q.BASE}, g AS (SELECT rec_id, z, {RADIUS} AS r, {Q.comps(lambda j: Q.normal(Q.uniform(*KEY12, "'first'", str(j)), Q.uniform(*KEY12, "'second'", str(j))))} AS w FROM nz),
+@query("q12_l2_noise", f"""{Q.BASE}, g AS (SELECT rec_id, z, {RADIUS} AS r, {Q.comps(lambda j: Q.normal(Q.nth(str(j), *KEY12, "'first'"), Q.nth(str(j), *KEY12, "'second'")))} AS w FROM nz),
 o AS (SELECT rec_id, {Q.comps(lambda j: f"z[{j}] + r * w[{j}] / sqrt({Q.add(f'w[{i}] * w[{i}]' for i in range(1, 5))})")} AS v FROM g) {Q.flat('o', 'rec_id', 'v')}""")
 def l2_noise(spark, sf):
     return flat(lines(spark, sf).select("rec_id", noise.norm_ball(F.col("z"), 0.02, SECRET, "p12", F.col("rec_id"), norm="l2").alias("v")), "v", "rec_id")
 
 
-@query("q12b_linf_noise", f"""{Q.BASE}, g AS (SELECT rec_id, z, {RADIUS} AS r, floor({Q.uniform(*KEY12, "'face'")} * 4) + 1 AS f, {Q.comps(lambda j: f"(2 * {Q.uniform(*KEY12, repr('side'), str(j))} - 1)")} AS s FROM nz),
+@query("q12b_linf_noise", f"""{Q.BASE}, g AS (SELECT rec_id, z, {RADIUS} AS r, floor({Q.uniform(*KEY12, "'face'")} * 4) + 1 AS f, {Q.comps(lambda j: f"(2 * {Q.nth(str(j), *KEY12, repr('side'))} - 1)")} AS s FROM nz),
 o AS (SELECT rec_id, {Q.comps(lambda j: f"z[{j}] + r * CASE WHEN f = {j} THEN sign(s[{j}]) ELSE s[{j}] END")} AS v FROM g) {Q.flat('o', 'rec_id', 'v')}""")
 def linf_noise(spark, sf):
     return flat(lines(spark, sf).select("rec_id", noise.norm_ball(F.col("z"), 0.02, SECRET, "p12", F.col("rec_id"), norm="linf").alias("v")), "v", "rec_id")
@@ -176,18 +182,16 @@ def model_sql(of: str, *keys: str) -> str:
     return Q.flat(f"({of})", ", ".join([*keys, "t"]), "w", 4)
 
 
-def walk_sql(vec: str, of: str, seed, steps: int, where: str = "NOT is_test") -> str:
-    return f"wk AS (SELECT {Q.order(seed)} AS ord, [{vec}] AS b, [0e0, 0e0, 0e0, 0e0] AS n FROM {of} WHERE {where} ORDER BY ord LIMIT {steps})"
+def walk_sql(vec: str, of: str, seed=0, visit: str = "1", more: str = "") -> str:
+    return f"wk AS (SELECT {Q.order(seed, visit)} AS ord, {vec} AS z FROM {of}{more} WHERE NOT is_test)"
 
 
 for _name, _loss, _raw in (("q13_walk_hinge", "hinge", True), ("q14_walk_logistic", "logistic", True), ("q15_walk_noisy_hinge", "hinge", False), ("q16_walk_noisy_logistic", "logistic", False)):
 
-    @query(_name, f"{Q.BASE}, {published_sql()}, {walk_sql('z' if _raw else 'zn', 'nz' if _raw else 'pub', 0, STEPS)} {model_sql(Q.fold('wk', [], _loss))}")
+    @query(_name, f"{Q.BASE}, {published_sql()}, {walk_sql('z' if _raw else 'zn', 'nz' if _raw else 'pub')} {model_sql(Q.lean_fold('wk', 'z', _loss))}")
     def walk(spark, sf, loss=_loss, raw=_raw):
-        rows = train(lines(spark, sf)).select("rec_id", "z")
-        if not raw:
-            rows = rows.join(released(spark, sf).select("rec_id", F.col("z_noisy").alias("y")), "rec_id").select("rec_id", F.col("y").alias("z"))
-        return model_rows(sgd.fit(rows, STEPS, 4, loss))
+        rows = train(lines(spark, sf))
+        return model_rows(sgd.fit(rows.select("rec_id", "z") if raw else published(rows), 4, loss))
 
 
 def descent_sql(loss: str, iters: int, lam: float, tilt: str | None = None) -> str:
@@ -214,58 +218,91 @@ for _name, _loss in (("q17_gd_hinge", "hinge"), ("q18_gd_logistic", "logistic"))
         return weights(spark, sgd.gradient_descent(train(lines(spark, sf)), 4, loss, 5, 0.01))
 
 
-@query("q19_minibatch", f"""{Q.BASE}, {published_sql()}, o AS (SELECT {Q.order(0)} AS ord, zn FROM pub WHERE NOT is_test ORDER BY ord LIMIT 1000), p AS (SELECT *, (row_number() OVER (ORDER BY ord) - 1) // 10 AS k FROM o),
+@query("q19_minibatch", f"""{Q.BASE}, {published_sql()}, p AS (SELECT {Q.order(0)} AS ord, zn, (row_number() OVER (ORDER BY {Q.order(0)}) - 1) // 10 AS k FROM pub WHERE NOT is_test),
 wk AS (SELECT min(ord) AS ord, list(zn ORDER BY ord) AS b, [0e0, 0e0, 0e0, 0e0] AS n FROM p GROUP BY k) {model_sql(Q.fold('wk', []))}""")
 def minibatch(spark, sf):
-    rows = train(lines(spark, sf)).select("rec_id").join(released(spark, sf).select("rec_id", F.col("z_noisy").alias("z")), "rec_id")
-    return model_rows(sgd.fit(rows, 100, 4, "hinge", batch=10))
+    return model_rows(sgd.fit(published(train(lines(spark, sf))), 4, batch=10))
 
 
-@query("q20_epochs", f"""{Q.BASE}, {published_sql()}, few AS (SELECT rec_id, zn FROM pub WHERE NOT is_test ORDER BY {Q.hash52("'few'", 'rec_id')}, rec_id LIMIT 300),
-wk AS (SELECT {Q.order(0, 'v')} AS ord, [zn] AS b, [0e0, 0e0, 0e0, 0e0] AS n FROM few, (SELECT unnest(range(1, 4)) AS v)) {model_sql(Q.fold('wk', []))}""")
+@query("q20_epochs", f"{Q.BASE}, {published_sql()}, {walk_sql('zn', 'pub', 0, 'v', ', (SELECT unnest(range(1, 4)) AS v)')} {model_sql(Q.lean_fold('wk', 'z'))}")
 def epochs(spark, sf):
-    from perturblearn.functions import keyed
+    return model_rows(sgd.fit(published(train(lines(spark, sf))), 4, epochs=3))
+
+
+@query("q20b_many_learners", " UNION ALL ".join(f"SELECT '{loss}' AS loss, {lam!r}::DOUBLE AS lam, * FROM ({Q.BASE}, {published_sql()}, {walk_sql('zn', 'pub')} {model_sql(Q.lean_fold('wk', 'z', loss, lam=f'{lam!r}::DOUBLE'))})" for loss, lam in [("hinge", 0.0001), ("logistic", 0.01)]))
+def many_learners(spark, sf):
+    """Two learners with a lambda of their own each, over one release."""
+    return model_rows(sgd.fit_many(published(train(lines(spark, sf))), 4, [("hinge", 0.0001), ("logistic", 0.01)]), "loss", "lam")
+
+
+@query("q20c_until_convergence")
+def until_convergence(spark, sf):
+    """A release is read until the objective settles, however often that is."""
+    model, epochs_ = sgd.fit_until(published(train(lines(spark, sf))), 4, tol=0.01, most_epochs=20)
+    return model_rows(model).withColumn("epochs", F.lit(epochs_).cast("long"))
+
+
+GENERIC = {"inv_t": "1e0 / (a.t + 1)", "power": "pow(a.t + 1, -0.6e0)"}
+
 
-    rows = train(lines(spark, sf)).select("rec_id").join(released(spark, sf).select("rec_id", F.col("z_noisy").alias("z")), "rec_id")
-    few = rows.orderBy(keyed.hash52("few", F.col("rec_id")), "rec_id").limit(300)
-    return model_rows(sgd.fit(few, 900, 4, "hinge", epochs=3))
+def generic_sql(rate: str) -> str:
+    """A walk with any step size: the model itself is the state."""
+    zero = "[0e0, 0e0, 0e0, 0e0]"
+    new = Q.comps(lambda j: f"(1 - {rate} * 0.0001e0) * a.w[{j}] + CASE WHEN {Q.dot('a.w', 'e.z')} < 1 THEN {rate} * e.z[{j}] ELSE 0e0 END")
+    return f"SELECT m.t AS t, m.w AS w FROM (SELECT list_reduce(list({{'z': z, 'w': {zero}, 't': 0::BIGINT}} ORDER BY ord), lambda a, e: {{'z': e.z, 'w': {new}, 't': a.t + 1}}, {{'z': {zero}, 'w': {zero}, 't': 0::BIGINT}}) AS m FROM wk)"
+
+
+for _schedule, _rate in GENERIC.items():
+
+    @query(f"q20d_schedule_{_schedule}", f"{Q.BASE}, {walk_sql('z', 'nz')} {model_sql(generic_sql(_rate))}")
+    def schedules(spark, sf, schedule=_schedule):
+        return model_rows(sgd.fit(train(lines(spark, sf)).select("rec_id", "z"), 4, schedule=schedule))
+
+
+@query("q20e_noiseless_minibatch", f"""{Q.BASE}, p AS (SELECT {Q.order(0)} AS ord, z, (row_number() OVER (ORDER BY {Q.order(0)}) - 1) // 50 AS k FROM nz WHERE NOT is_test),
+wk AS (SELECT min(ord) AS ord, list(z ORDER BY ord) AS b, [0e0, 0e0, 0e0, 0e0] AS n FROM p GROUP BY k) {model_sql(Q.fold('wk', [], 'logistic'))}""")
+def noiseless_minibatch(spark, sf):
+    return model_rows(sgd.fit(train(lines(spark, sf)).select("rec_id", "z"), 4, "logistic", batch=50))
 
 
 # Gradient perturbation
 
 
-def nodes_sql(k: int, records: int) -> str:
-    h = Q.hash52("'node'", "rec_id")
-    return f"""few AS (SELECT rec_id, z, {h} AS h FROM nz WHERE NOT is_test ORDER BY h, rec_id LIMIT {records}),
-pl AS (SELECT *, row_number() OVER (ORDER BY h, rec_id) - 1 AS place FROM few),
-nd AS (SELECT '0:' || (place // {k})::VARCHAR AS node_id, list(z ORDER BY place) AS b, list(rec_id ORDER BY place) AS ids FROM pl GROUP BY place // {k})"""
+def nodes_sql(k: int, buckets: int = gradient.BUCKETS) -> str:
+    if k == 1:
+        return "nd AS (SELECT rec_id AS node_id, z FROM nz WHERE NOT is_test)"
+    return f"""hs AS (SELECT rec_id, z, {Q.hash52("'node'", "rec_id")} AS h FROM nz WHERE NOT is_test),
+pl AS (SELECT *, h % {buckets} AS bk, row_number() OVER (PARTITION BY h % {buckets} ORDER BY h, rec_id) - 1 AS place FROM hs),
+nd AS (SELECT bk::VARCHAR || ':' || (place // {k})::VARCHAR AS node_id, list(z ORDER BY place) AS z FROM pl GROUP BY bk, place // {k})"""
 
 
-def perturbed_sql(k: int, records: int, shares: list[float], pub: str, seed=0) -> str:
+def perturbed_sql(k: int, shares: list[float], pub: str, seed=0) -> str:
     table = " UNION ALL ".join(f"SELECT {i + 1} AS v, {s!r}::DOUBLE AS e" for i, s in enumerate(shares))
-    drawn = Q.noise("(2e0 / e / len(b))", f"'{SECRET}'", f"'{pub}'", "v", "node_id")
-    return f"{nodes_sql(k, records)}, sh AS ({table}), wk AS (SELECT {Q.order(seed, 'v', 'node_id')} AS ord, b, {drawn} AS n FROM nd, sh)"
+    drawn = Q.noise("(2e0 / e)" if k == 1 else "(2e0 / e / len(z))", f"'{SECRET}'", f"'{pub}'", "v", "node_id")
+    return f"{nodes_sql(k)}, sh AS ({table}), wk AS (SELECT {Q.order(seed, 'v', 'node_id')} AS ord, z, z AS b, {drawn} AS n FROM nd, sh)"
 
 
+#: Policy, records of a node, and whether SQL can follow in reasonable time.
 POLICIES = {
-    "q21_gp_once": (BudgetPolicy.once(), 1, 600),
-    "q22_gp_equal": (BudgetPolicy.equal(5), 1, 150),
-    "q23_gp_halving": (BudgetPolicy.halving(6), 1, 120),
-    "q24_gp_batch_once": (BudgetPolicy.once(), 10, 1000),
-    "q25_gp_batch_visits": (BudgetPolicy.equal(10), 10, 600),
+    "q21_gp_once": (BudgetPolicy.once(), 1, True),
+    "q22_gp_equal": (BudgetPolicy.equal(5), 1, True),
+    "q23_gp_halving": (BudgetPolicy.halving(EPS), 1, False),
+    "q24_gp_batch_once": (BudgetPolicy.once(), 10, True),
+    "q25_gp_batch_visits": (BudgetPolicy.equal(10), 10, False),
 }
-for _name, (_policy, _k, _records) in POLICIES.items():
+for _name, (_policy, _k, _told) in POLICIES.items():
+    _fold = Q.lean_fold("wk", "z", noise="n") if _k == 1 else Q.fold("wk", [])
 
-    @query(_name, f"{Q.BASE}, {perturbed_sql(_k, _records, _policy.shares(EPS), _name)} {model_sql(Q.fold('wk', []))}")
-    def perturbed(spark, sf, name=_name, policy=_policy, k=_k, records=_records):
-        model, _ = gradient.fit(train(lines(spark, sf)).select("rec_id", "z"), EPS, policy, 4, "hinge", k, records, 0, SECRET, name)
+    @query(_name, f"{Q.BASE}, {perturbed_sql(_k, _policy.shares(EPS), _name)} {model_sql(_fold)}" if _told else None)
+    def perturbed(spark, sf, name=_name, policy=_policy, k=_k):
+        model, _ = gradient.fit(train(lines(spark, sf)).select("rec_id", "z"), EPS, policy, 4, batch=k, secret=SECRET, pub_id=name)
         return model_rows(model)
 
 
-SCHEDULES = [("once", BudgetPolicy.once()), ("equal5", BudgetPolicy.equal(5)), ("halving10", BudgetPolicy.halving(10))]
+SCHEDULES = [("once", BudgetPolicy.once()), ("equal5", BudgetPolicy.equal(5)), ("halving", BudgetPolicy.halving(EPS))]
 
 
-@query("q26_budget_schedule", " UNION ALL ".join(["SELECT 'once' AS policy, 1 AS visit, 50e0 AS eps_visit, 0.04e0 AS scale", "SELECT 'equal5', v::INTEGER, 10e0, round(2 / 10e0, 9) FROM (SELECT unnest(range(1, 6)) AS v)", "SELECT 'halving10', v::INTEGER, floor(50e0 / pow(2, v) * 1e9) / 1e9, round(2 / (floor(50e0 / pow(2, v) * 1e9) / 1e9), 9) FROM (SELECT unnest(range(1, 11)) AS v)"]))
+@query("q26_budget_schedule", " UNION ALL ".join(["SELECT 'once' AS policy, 1 AS visit, 50e0 AS eps_visit, 0.04e0 AS scale", "SELECT 'equal5', v::INTEGER, 10e0, round(2 / 10e0, 9) FROM (SELECT unnest(range(1, 6)) AS v)", "SELECT 'halving', v::INTEGER, floor(50e0 / pow(2, v) * 1e9) / 1e9, round(2 / (floor(50e0 / pow(2, v) * 1e9) / 1e9), 9) FROM (SELECT unnest(range(1, 64)) AS v) WHERE floor(50e0 / pow(2, v) * 1e9) > 0"]))
 def budget_schedule(spark, sf):
     out = None
     for name, policy in SCHEDULES:
@@ -297,33 +334,82 @@ def ledger_refuse(spark, sf):
     return granted.select("rec_id", F.col("eps").cast("double").alias("eps"))
 
 
+@query("q28b_publish_charged", f"""{Q.BASE}, us AS (SELECT DISTINCT rec_id FROM nz WHERE label = 1 AND NOT is_test)
+SELECT 'first' AS release, count(*)::BIGINT AS records, 30e0 AS eps_each FROM us UNION ALL SELECT 'second', count(*)::BIGINT, 20e0 FROM nz WHERE NOT is_test UNION ALL SELECT 'third', count(*)::BIGINT, 20e0 FROM nz WHERE NOT is_test AND label = -1 UNION ALL SELECT 'fourth', 0::BIGINT, NULL""")
+def publish_charged(spark, sf):
+    """Releases out of one budget of 50 a record: 30 for one class, then 20 for all, twice; a record whose budget would not
+    hold is refused, and a fourth release of 30 is empty."""
+    data = materialize(train(lines(spark, sf)), "charged")
+    base, ledger = new_path(spark, "published", "charged"), DurableLedger(spark, new_path(spark, "ledgers", "charged"))
+    out = None
+    for name, rows, eps in (("first", data.where("label = 1"), 30.0), ("second", data, 20.0), ("third", data, 20.0), ("fourth", data, 30.0)):
+        back = publish.publish(rows, base, eps, name, SECRET, ledger, EPS, scaled="scaled")
+        one = back.agg(F.lit(name).alias("release"), F.count("*").alias("records"), F.max("eps").alias("eps_each"))
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+@query("q28c_sinks", f"{Q.BASE} SELECT s AS sink, count(*)::BIGINT AS records, CASE WHEN s = 'local' THEN 16 ELSE 1 END::BIGINT AS folders FROM nz, (SELECT unnest(['central', 'local']) AS s) GROUP BY s")
+def sinks(spark, sf):
+    """A release gathered centrally, and one that stays with its owners by folders: the same rows."""
+    data = materialize(lines(spark, sf), "sinks")
+    out = None
+    for sink in publish.SINKS:
+        back = publish.publish(data, new_path(spark, "published", sink), EPS, "p1", SECRET, sink=sink, scaled="scaled")
+        folder = F.col("owner_bucket") if sink == "local" else F.lit(0)
+        one = back.agg(F.lit(sink).alias("sink"), F.count("*").alias("records"), F.count_distinct(folder).alias("folders"))
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+@query("q09b_features_view", f"{Q.BASE}, fv AS (SELECT rec_id, label, {Q.noisy('u', '0.04e0', repr(SECRET), repr('pf'), '1', 'rec_id')} AS xn FROM nz) SELECT rec_id, label::DOUBLE AS y, dim::BIGINT AS dim, round(xn[dim], 9) + 0e0 AS value FROM fv, (SELECT unnest(range(1, 5)) AS dim)")
+def features_view(spark, sf):
+    """Noisy features beside the class: the points that show what noise does to the classes."""
+    return flat(released(spark, sf, pub="pf", view="features"), "z_noisy", "rec_id", "y", digits=9)
+
+
+@query("q09c_node_unit", f"{Q.BASE}, nu2 AS (SELECT rec_id, {Q.noisy('z', '0.2e0', repr(SECRET), repr('pn'), '1', 'rec_id')} AS zn FROM nz) {Q.flat('nu2', 'rec_id', 'zn', 9)}")
+def node_unit(spark, sf):
+    """Owners of up to five records, protected whole: five times the noise."""
+    return flat(released(spark, sf, pub="pn", unit="node", per_node=5), "z_noisy", "rec_id", digits=9)
+
+
+@query("q09d_refused_records", """WITH ev AS (SELECT CASE WHEN event_id % 97 = 0 THEN NULL ELSE event_id::VARCHAR END AS rec_id, CASE WHEN event_id % 89 = 0 THEN NULL ELSE 1 END AS label, CASE WHEN event_id % 83 = 0 THEN NULL ELSE value END AS v FROM events)
+SELECT reason, count(*)::BIGINT AS records FROM (SELECT CASE WHEN rec_id IS NULL THEN 'no_id' WHEN label IS NULL THEN 'no_label' WHEN v IS NULL OR isnan(v) THEN 'no_feature' END AS reason FROM ev) WHERE reason IS NOT NULL GROUP BY reason""")
+def refused_records(spark, sf):
+    """Events with holes: how many records are left out, and why."""
+    hole = lambda n, c: F.when(F.col("event_id") % n == 0, None).otherwise(c)
+    rows = standins.table(spark, sf, "events").select(hole(97, F.col("event_id").cast("string")).alias("rec_id"), hole(89, F.lit(1)).alias("label"), F.array(hole(83, F.col("value")), F.col("user_id").cast("double")).alias("x"))
+    return prep.refused(rows)
+
+
 # Gossip
 
-NODES = 200
 
+def network(spark, sf) -> DataFrame:
+    """node_id, zs: every training record is a node, which holds what it has published."""
+    return gossip.number(published(train(lines(spark, sf)))).select("node_id", F.array("z").alias("zs"))
 
-def network(spark, sf, n: int = NODES) -> DataFrame:
-    from perturblearn.functions import keyed
 
-    rows = train(lines(spark, sf)).select("rec_id").join(released(spark, sf).select("rec_id", F.col("z_noisy").alias("z")), "rec_id")
-    few = rows.orderBy(keyed.hash52("node", F.col("rec_id")), "rec_id").limit(n)
-    return gossip.number(few).select("node_id", F.array("z").alias("zs"))
+NETWORK = f"""nt AS (SELECT (row_number() OVER (ORDER BY {Q.hash52("'node'", 'rec_id')}, rec_id) - 1)::BIGINT AS node_id, zn AS z FROM pub WHERE NOT is_test),
+nn AS (SELECT count(*)::BIGINT AS n FROM nt)"""
 
 
-NETWORK = f"""few AS (SELECT rec_id, zn, {Q.hash52("'node'", 'rec_id')} AS h FROM pub WHERE NOT is_test ORDER BY h, rec_id LIMIT {NODES}),
-nt AS (SELECT (row_number() OVER (ORDER BY h, rec_id) - 1)::BIGINT AS node_id, zn AS z FROM few)"""
+def peer_sql(c: int, n: str = "(SELECT n FROM nn)") -> str:
+    return f"((node_id + 1 + {Q.hash52(repr('peer'), '0', str(c), 'node_id')} % ({n} - 1)) % {n})::BIGINT"
 
 
-def peer_sql(c: int, n: int = NODES) -> str:
-    return f"((node_id + 1 + {Q.hash52(repr('peer'), '0', str(c), 'node_id')} % {n - 1}) % {n})::BIGINT"
+def shift_sql(c: int, n: str = "(SELECT n FROM nn)") -> str:
+    """The permutation: a shift by the first step from a start on that has no factor in common with the number of nodes."""
+    return f"((node_id + (SELECT min(s) FROM (SELECT unnest(range(1 + (7919 * {c + 1}) % (n - 1), 1 + (7919 * {c + 1}) % (n - 1) + 1000)) AS s, n FROM nn) WHERE gcd(s, n) = 1 AND s % n <> 0)) % {n})::BIGINT"
 
 
-def cycles_sql(cycles: int, loss: str = "hinge") -> str:
-    parts, before = ["g0 AS (SELECT node_id, z, [0e0, 0e0, 0e0, 0e0] AS w, 1::BIGINT AS t FROM nt)"], "g0"
-    pull = Q.coefficient(loss, Q.dot("e.w", "e.z"))
-    merged = Q.comps(lambda j: f"((1 - 1e0 / e.t) * e.w[{j}] + (e.z[{j}] * ({pull}) / 1) / (0.0001e0 * e.t) + a.w[{j}]) / 2")
+def cycles_sql(cycles: int, loss: str = "hinge", peer=peer_sql, zs: str = "[z]") -> str:
+    parts, before = [f"g0 AS (SELECT node_id, {zs} AS z, [0e0, 0e0, 0e0, 0e0] AS w, 1::BIGINT AS t FROM nt)"], "g0"
+    pull = lambda j: f"list_sum(list_transform(e.z, lambda z: z[{j}] * ({Q.coefficient(loss, Q.dot('e.w', 'z'))}))) / len(e.z)"
+    merged = Q.comps(lambda j: f"((1 - 1e0 / e.t) * e.w[{j}] + ({pull(j)}) / (0.0001e0 * e.t) + a.w[{j}]) / 2")
     for c in range(1, cycles + 1):
-        parts.append(f"""m{c} AS MATERIALIZED (SELECT {peer_sql(c)} AS node_id, node_id AS sender, w, t FROM {before}),
+        parts.append(f"""m{c} AS MATERIALIZED (SELECT {peer(c)} AS node_id, node_id AS sender, w, t FROM {before}),
 a{c} AS MATERIALIZED (SELECT s.node_id, list({{'w': m.w, 't': m.t, 'z': s.z}} ORDER BY m.sender) AS ms FROM m{c} m JOIN {before} s USING (node_id) GROUP BY s.node_id),
 g{c} AS MATERIALIZED (SELECT s.node_id, s.z, CASE WHEN ms IS NULL THEN {{'w': s.w, 't': s.t, 'z': s.z}} ELSE list_reduce(ms, lambda a, e: {{'w': {merged}, 't': greatest(e.t + 1, a.t), 'z': e.z}}, {{'w': s.w, 't': s.t, 'z': s.z}}) END AS st FROM {before} s LEFT JOIN a{c} USING (node_id))""")
         parts.append(f"h{c} AS MATERIALIZED (SELECT node_id, z, st.w AS w, st.t AS t FROM g{c})")
@@ -331,32 +417,44 @@ g{c} AS MATERIALIZED (SELECT s.node_id, s.z, CASE WHEN ms IS NULL THEN {{'w': s.
     return ", ".join(parts)
 
 
-@query("q29_gossip_peer", f"SELECT node_id, {peer_sql(1)} AS peer FROM (SELECT unnest(range(0, {NODES}))::BIGINT AS node_id)")
+TRAINING = f"WITH {Q.LINES}, nn AS (SELECT count(*)::BIGINT AS n FROM s2 WHERE NOT is_test), nt AS (SELECT unnest(range(0, (SELECT n FROM nn)))::BIGINT AS node_id)"
+
+
+@query("q29_gossip_peer", f"{TRAINING} SELECT node_id, {peer_sql(1)} AS peer FROM nt")
 def gossip_peer(spark, sf):
-    return spark.range(NODES).select(F.col("id").alias("node_id"), gossip.peer(F.col("id"), 1, NODES, 0).alias("peer"))
+    n = train(standins.line_value(spark, sf)).count()
+    return spark.range(n).select(F.col("id").alias("node_id"), gossip.peer(F.col("id"), 1, n, 0).alias("peer"))
 
 
-for _name, _cycles in (("q30_gossip_cycle1", 1), ("q31_gossip_cycles3", 3)):
+for _name, _cycles, _loss, _kind in (("q30_gossip_cycle1", 1, "hinge", "uniform"), ("q31_gossip_cycles3", 3, "hinge", "uniform"), ("q31b_gossip_logistic", 2, "logistic", "uniform"), ("q31c_gossip_permutation", 2, "hinge", "permutation")):
 
-    @query(_name, f"{Q.BASE}, {published_sql()}, {NETWORK}, {cycles_sql(_cycles)} {Q.flat(f'h{_cycles}', 'node_id, t', 'w', 4)}")
-    def gossip_cycles(spark, sf, cycles=_cycles):
-        state = gossip.run(materialize(network(spark, sf), "nodes"), cycles, 4, save_every=0, n=NODES)
+    @query(_name, f"{Q.BASE}, {published_sql()}, {NETWORK}, {cycles_sql(_cycles, _loss, peer_sql if _kind == 'uniform' else shift_sql)} {Q.flat(f'h{_cycles}', 'node_id, t', 'w', 4)}")
+    def gossip_cycles(spark, sf, cycles=_cycles, loss=_loss, kind=_kind):
+        state = gossip.run(materialize(network(spark, sf), "nodes"), cycles, 4, loss, kind=kind, save_every=0)
         return flat(state, "w", "node_id", "t", digits=4)
 
 
-@query("q32_gossip_sample", f"SELECT node_id FROM (SELECT unnest(range(0, {NODES}))::BIGINT AS node_id) ORDER BY {Q.hash52(repr('sample'), '0', '1', 'node_id')}, node_id LIMIT 100")
+@query("q31d_gossip_super_nodes", f"""{Q.BASE}, {published_sql()}, bh AS (SELECT rec_id, zn, {Q.hash52("'bucket'", 'rec_id')} AS h FROM pub WHERE NOT is_test),
+nt AS (SELECT h % 200 AS node_id, list(zn ORDER BY h, rec_id) AS z FROM bh GROUP BY h % 200), nn AS (SELECT 200::BIGINT AS n), {cycles_sql(2, 'hinge', peer_sql, 'z')} {Q.flat('h2', 'node_id, t', 'w', 4)}""")
+def gossip_super_nodes(spark, sf):
+    """Nodes with many records each, all of them: the local step is a mini-batch over what the node holds."""
+    nodes = materialize(gossip.super_nodes(published(train(lines(spark, sf))), 200), "super-nodes")
+    return flat(gossip.run(nodes, 2, 4, save_every=0, n=200), "w", "node_id", "t", digits=4)
+
+
+@query("q32_gossip_sample", f"{TRAINING} SELECT node_id FROM nt ORDER BY {Q.hash52(repr('sample'), '0', '1', 'node_id')}, node_id LIMIT 100")
 def gossip_sample(spark, sf):
-    return gossip.sample_nodes(spark.range(NODES).select(F.col("id").alias("node_id")), 1)
+    n = train(standins.line_value(spark, sf)).count()
+    return gossip.sample_nodes(spark.range(n).select(F.col("id").alias("node_id")), 1)
 
 
 # Measures
 
 
-@query("q33_accuracy_binary", f"{Q.BASE}, {published_sql()}, {walk_sql('zn', 'pub', 0, STEPS)}, md AS ({Q.fold('wk', [])}) SELECT count(*)::BIGINT AS n_test, round(avg(CASE WHEN (CASE WHEN {Q.dot('w', 'u')} > 0 THEN 1 ELSE -1 END) = label THEN 1e0 ELSE 0e0 END), 6) AS accuracy FROM nz, md WHERE is_test")
+@query("q33_accuracy_binary", f"{Q.BASE}, {published_sql()}, {walk_sql('zn', 'pub')}, md AS ({Q.lean_fold('wk', 'z')}) SELECT count(*)::BIGINT AS n_test, round(avg(CASE WHEN (CASE WHEN {Q.dot('w', 'u')} > 0 THEN 1 ELSE -1 END) = label THEN 1e0 ELSE 0e0 END), 6) AS accuracy FROM nz, md WHERE is_test")
 def accuracy_binary(spark, sf):
     data = lines(spark, sf)
-    rows = train(data).select("rec_id").join(released(spark, sf).select("rec_id", F.col("z_noisy").alias("z")), "rec_id")
-    model = sgd.fit(rows, STEPS, 4).withColumn("class", F.lit(1))
+    model = sgd.fit(published(train(data)), 4).withColumn("class", F.lit(1))
     return metrics.accuracy(model, data.where("is_test"))
 
 
@@ -389,14 +487,21 @@ def objective(spark, sf):
     return parts[0].crossJoin(parts[1])
 
 
-@query("q37_angle", f"{Q.BASE}, {published_sql()}, {walk_sql('zn', 'pub', 0, STEPS)}, a AS ({Q.fold('wk', [])}), wk2 AS (SELECT {Q.order(0)} AS ord, [z] AS b, [0e0, 0e0, 0e0, 0e0] AS n FROM nz WHERE NOT is_test ORDER BY ord LIMIT {STEPS}), b AS ({Q.fold('wk2', [])}) SELECT round(acos({Q.dot('a.w', 'b.w')} / sqrt({Q.dot('a.w', 'a.w')}) / sqrt({Q.dot('b.w', 'b.w')})), 6) AS radians FROM a, b")
+@query("q37_angle", f"{Q.BASE}, {published_sql()}, {walk_sql('zn', 'pub')}, a AS ({Q.lean_fold('wk', 'z')}), {walk_sql('z', 'nz').replace('wk AS', 'wk2 AS')}, b AS ({Q.lean_fold('wk2', 'z')}) SELECT round(acos({Q.dot('a.w', 'b.w')} / sqrt({Q.dot('a.w', 'a.w')}) / sqrt({Q.dot('b.w', 'b.w')})), 6) AS radians FROM a, b")
 def angle(spark, sf):
-    data = train(lines(spark, sf)).select("rec_id", "z")
-    noisy = data.select("rec_id").join(released(spark, sf).select("rec_id", F.col("z_noisy").alias("z")), "rec_id")
-    pair = sgd.fit(noisy, STEPS, 4).select(F.col("w").alias("a")).crossJoin(sgd.fit(data, STEPS, 4).select(F.col("w").alias("b")))
+    data = train(lines(spark, sf))
+    pair = sgd.fit(published(data), 4).select(F.col("w").alias("a")).crossJoin(sgd.fit(data.select("rec_id", "z"), 4).select(F.col("w").alias("b")))
     return pair.select(F.round(V.angle(F.col("a"), F.col("b")), 6).alias("radians"))
 
 
+@query("q37b_noise_ratio", f"{Q.BASE}, {published_sql()} SELECT round(avg({Q.add(f'abs(z[{j}])' for j in range(1, 5))}), 6) AS raw_norm, round(avg({Q.add(f'abs(zn[{j}] - z[{j}])' for j in range(1, 5))}), 6) AS noise_norm FROM pub JOIN nz USING (rec_id)")
+def noise_ratio(spark, sf):
+    """How large the noise is beside the records."""
+    data = lines(spark, sf)
+    made = audit.noise_ratio(data, publish.release(data, EPS, "p1", SECRET, scaled="scaled"))
+    return made.select(F.round("raw_norm", 6).alias("raw_norm"), F.round("noise_norm", 6).alias("noise_norm"))
+
+
 BIN = "greatest(0, least(33, CASE WHEN v < -8 THEN 0 WHEN v >= 8 THEN 33 ELSE floor((v + 8) / 16e0 * 32) + 1 END))::BIGINT"
 
 
@@ -450,10 +555,10 @@ def embed_planted(spark, sf):
     return standins.embeddings(spark, sf).groupBy("label").agg(F.count("*").alias("n"))
 
 
-@query("q47_neg_control", f"{Q.BASE.replace('u[1] * label', 'u[1] * flag').replace('u[2] * label', 'u[2] * flag').replace('u[3] * label', 'u[3] * flag').replace('u[4] * label', 'u[4] * flag')}, {walk_sql('z', 'nz', 0, STEPS)}, md AS ({Q.fold('wk', [])}) SELECT count(*)::BIGINT AS n_test, round(avg(CASE WHEN (CASE WHEN {Q.dot('w', 'u')} > 0 THEN 1 ELSE -1 END) = flag THEN 1e0 ELSE 0e0 END), 6) AS accuracy FROM nz, md WHERE is_test")
+@query("q47_neg_control", f"{Q.BASE.replace('u[1] * label', 'u[1] * flag').replace('u[2] * label', 'u[2] * flag').replace('u[3] * label', 'u[3] * flag').replace('u[4] * label', 'u[4] * flag')}, {walk_sql('z', 'nz')}, md AS ({Q.lean_fold('wk', 'z')}) SELECT count(*)::BIGINT AS n_test, round(avg(CASE WHEN (CASE WHEN {Q.dot('w', 'u')} > 0 THEN 1 ELSE -1 END) = flag THEN 1e0 ELSE 0e0 END), 6) AS accuracy FROM nz, md WHERE is_test")
 def neg_control(spark, sf):
-    data = standins.normalized(standins.line_value(spark, sf, "flag"), 4).withColumn("z", prep.signed(F.col("u"), F.col("label").cast("double")))
-    model = sgd.fit(train(data).select("rec_id", "z"), STEPS, 4).withColumn("class", F.lit(1))
+    data = standins.normalized(materialize(standins.line_value(spark, sf, "flag"), "flags"), 4).withColumn("z", prep.signed(F.col("u"), F.col("label").cast("double")))
+    model = sgd.fit(train(data).select("rec_id", "z"), 4).withColumn("class", F.lit(1))
     return metrics.accuracy(model, data.where("is_test"))
 
 
@@ -462,8 +567,8 @@ def neg_control(spark, sf):
 
 def ball_sql(scale: str, what: str) -> str:
     key = (f"'{SECRET}'", f"'{what}'")
-    radius = "(" + Q.add(f"(-ln({Q.uniform(*key, repr('radius'), str(j))}))" for j in range(1, 5)) + f" * {scale})"
-    way = Q.comps(lambda j: Q.normal(Q.uniform(*key, "'first'", str(j)), Q.uniform(*key, "'second'", str(j))))
+    radius = "(" + Q.add(f"(-ln({Q.nth(str(j), *key, repr('radius'))}))" for j in range(1, 5)) + f" * {scale})"
+    way = Q.comps(lambda j: Q.normal(Q.nth(str(j), *key, "'first'"), Q.nth(str(j), *key, "'second'")))
     return f"(SELECT {Q.comps(lambda j: f'r * w[{j}] / sqrt({Q.dot(chr(119), chr(119))})')} AS v FROM (SELECT {radius} AS r, {way} AS w))"
 
 
@@ -494,15 +599,14 @@ def sample_aggregate(spark, sf):
 # Options
 
 
-@query("q88_suffix_average", f"{Q.BASE}, {published_sql()}, {walk_sql('zn', 'pub', 0, STEPS)} {model_sql(Q.fold('wk', [], average='suffix', steps=STEPS))}")
+@query("q88_suffix_average", f"{Q.BASE}, {published_sql()}, {walk_sql('zn', 'pub')} {model_sql(Q.lean_fold('wk', 'z', half='half'))}")
 def suffix_average(spark, sf):
-    rows = train(lines(spark, sf)).select("rec_id").join(released(spark, sf).select("rec_id", F.col("z_noisy").alias("z")), "rec_id")
-    return model_rows(sgd.fit(rows, STEPS, 4, average="suffix"))
+    return model_rows(sgd.fit(published(train(lines(spark, sf))), 4, average="suffix"))
 
 
-@query("q89_projected_step", f"{Q.BASE}, {walk_sql('z', 'nz', 0, 400)} {model_sql(Q.fold('wk', [], project=True))}")
+@query("q89_projected_step", f"{Q.BASE}, w0 AS (SELECT {Q.order(0)} AS ord, [z] AS b, [0e0, 0e0, 0e0, 0e0] AS n FROM nz WHERE NOT is_test), wk AS (SELECT * FROM w0) {model_sql(Q.fold('wk', [], project=True))}")
 def projected_step(spark, sf):
-    return model_rows(sgd.fit(train(lines(spark, sf)), 400, 4, project=True))
+    return model_rows(sgd.fit(train(lines(spark, sf)).select("rec_id", "z"), 4, project=True))
 
 
 @query("q90_bias_feature", f"""WITH {Q.LINES}, {Q.normalized()}, bi AS (SELECT rec_id, label, list_append(sc, 1e0) AS sb FROM nz),

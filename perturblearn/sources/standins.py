@@ -68,15 +68,16 @@ def doc_language(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _finish(docs.select(F.col("doc_id").cast("string").alias("rec_id"), text_features(F.col("text")).alias("x"), F.col("lang").alias("label")))
 
 
-def event_weekday(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Harmonics of weekly and daily phase, value, props and user: 19 features; weekday from 0 (Monday)."""
+def event_weekday(spark: SparkSession, sf_dir: str, keep: tuple[str, ...] = ()) -> DataFrame:
+    """Harmonics of weekly and daily phase, value, props and user: 19 features; weekday from 0 (Monday). Columns to
+    `keep` stay beside."""
     seconds = F.date_diff(F.col("ts").cast("date"), F.lit("1970-01-01").cast("date")).cast("double") * 86400 + F.hour("ts") * 3600 + F.minute("ts") * 60
     wave = lambda period, k: [f(F.lit(2 * math.pi * k) * (seconds / period - F.floor(seconds / period))) for f in (F.sin, F.cos)]
     weekly = [w for k in (1, 2, 3) for w in wave(604800.0, k)]
     daily = [w for k in (1, 2, 3, 4, 5) for w in wave(86400.0, k)]
     other = [F.coalesce("value", F.lit(0.0)), F.coalesce(F.get_json_object("props", "$.k").cast("double"), F.lit(0.0)), F.col("user_id").cast("double")]
     rows = table(spark, sf_dir, "events")
-    return _finish(rows.select(F.col("event_id").cast("string").alias("rec_id"), V.vector(*weekly, *daily, *other).alias("x"), F.weekday("ts").alias("label")))
+    return _finish(rows.select(F.col("event_id").cast("string").alias("rec_id"), V.vector(*weekly, *daily, *other).alias("x"), F.weekday("ts").alias("label"), *keep))
 
 
 def embeddings(spark: SparkSession, sf_dir: str, label: str = "planted") -> DataFrame:

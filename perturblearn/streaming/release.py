@@ -4,15 +4,14 @@ from __future__ import annotations
 
 from collections.abc import Iterator
 
-import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.streaming import StatefulProcessor, StatefulProcessorHandle
 
 from perturblearn.functions import keyed
-from perturblearn.operators import publish, sgd
-from perturblearn.plans.tables import shared_dir
+from perturblearn.operators import noise, publish, sgd
+from perturblearn.functions.tables import new_path
 
 
 def publish_stream(records: DataFrame, path: str, checkpoint: str, eps: float, pub_id: str, secret: str, watermark: str | None = None, **options):
@@ -59,17 +58,20 @@ def budget_stream(uses: DataFrame, eps: float) -> DataFrame:
 
 
 class UnlimitedLearner:
-    """Gradient perturbation on samples that are never used twice: each batch goes on from the model before."""
+    """Gradient perturbation on samples that are never used twice: each batch goes on from the model before.
 
-    def __init__(self, d: int, eps: float, loss: str = "hinge", lam: float = sgd.LAMBDA, seed: int = 0, most: int = 20_000) -> None:
-        self.w, self.t, self.d, self.eps, self.loss, self.lam, self.seed, self.most = np.zeros(d), 1, d, eps, loss, lam, seed, most
+    A batch is walked whole, in order of its keys, as one stream of Arrow batches; d numbers come back from it. Noise is
+    a function of the sample's key, so a batch that runs again gives the same model.
+    """
+
+    def __init__(self, d: int, eps: float, loss: str = "hinge", lam: float = sgd.LAMBDA, secret: str = "unlimited") -> None:
+        self.w, self.t, self.d, self.eps, self.loss, self.lam, self.secret = [0.0] * d, 0, d, eps, loss, lam, secret
 
     def __call__(self, batch: DataFrame, number: int) -> None:
-        """A walk is serial, so a batch's first `most` samples go through the driver, in key order."""
-        rows = batch.orderBy("rec_id").limit(self.most).select("z").toPandas()
-        if len(rows):
-            noise = np.random.default_rng([self.seed, number]).laplace(0, 2 / self.eps, (len(rows), self.d))
-            self.w, self.t, _ = sgd.numpy_walk(np.array(rows.z.tolist()), self.loss, self.lam, noise, w=self.w, t=self.t)
+        drawn = noise.laplace_vector(self.d, 2 / self.eps, self.secret, F.col("rec_id"))
+        rows = batch.select(F.lpad("rec_id", 20, "0").alias("ord"), F.array("z").alias("b"), drawn.alias("n"))
+        model = sgd.walk(rows, self.d, self.loss, self.lam, vec="b", noise="n", start=(self.t, self.w)).first()
+        self.t, self.w = model.t, list(model.w)
 
 
 def gaussian_stream(spark: SparkSession, rows_per_second: int = 2000) -> DataFrame:
@@ -93,18 +95,19 @@ def window_counts(events: DataFrame, secret: str, eps: float, size: str = "1 hou
 
 
 def run_to_table(stream: DataFrame, mode: str = "append") -> DataFrame:
-    """Runs a stream over what is there and returns its rows; sink and checkpoint are in the shared folder."""
+    """Runs a stream over what is there and returns its rows; sink and checkpoint are in the shared folder. In `complete`
+    mode each batch replaces the rows of the one before."""
     spark = stream.sparkSession
-    import uuid
-
-    base = f"{shared_dir(spark)}/streams/{uuid.uuid4().hex}"
+    base = new_path(spark, "streams", "run")
     if mode == "append":
         started = stream.writeStream.format("parquet").option("path", f"{base}/out").option("checkpointLocation", f"{base}/check").trigger(availableNow=True).outputMode("append").start()
         started.awaitTermination()
         return spark.read.schema(stream.schema).parquet(f"{base}/out")
-    name = f"t{uuid.uuid4().hex}"
-    started = stream.writeStream.format("memory").queryName(name).option("checkpointLocation", f"{base}/check").trigger(availableNow=True).outputMode(mode).start()
-    started.awaitTermination()
-    return spark.table(name)
+    last: list[int] = []
 
+    def write(batch: DataFrame, number: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{base}/out/batch={number}")
+        last.append(number)
 
+    stream.writeStream.foreachBatch(write).option("checkpointLocation", f"{base}/check").trigger(availableNow=True).outputMode(mode).start().awaitTermination()
+    return spark.read.schema(stream.schema).parquet(f"{base}/out/batch={last[-1]}") if last else spark.createDataFrame([], stream.schema)

@@ -9,9 +9,10 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
+from perturblearn.functions import keyed
 from perturblearn.functions import vectors as V
 from perturblearn.operators import audit, gossip, gradient, losses, metrics, noise, prep, privacy, publish, sgd
-from perturblearn.plans import experiments, surface
+from perturblearn.plans import experiments
 from perturblearn.sources.gaussians import TwoGaussians
 
 
@@ -59,7 +60,7 @@ def test_shares_never_exceed_the_budget(kind, visits):
     shares = privacy.BudgetPolicy(kind, visits).shares(50.0)
     assert len(shares) == visits and sum(Decimal(str(s)) for s in shares) <= 50
     with pytest.raises(ValueError):
-        privacy.BudgetPolicy.halving(60).shares(1.0)
+        privacy.BudgetPolicy("halving", 60).shares(1.0)
 
 
 def test_noise_has_the_stated_law(spark):
@@ -107,37 +108,114 @@ def test_published_once_and_learners_read_it_only(spark, tmp_path):
 def test_ledger_refuses_worn_records(spark):
     rows = frame(spark, unit_rows(40, 3))
     policy = privacy.BudgetPolicy.once()
-    first, ledger = gradient.fit(rows, 10.0, policy, 3, records=40)
+    first, ledger = gradient.fit(rows, 10.0, policy, 3)
     assert first.first().t == 40
     assert float(ledger.total().first().eps_total) == 10.0
-    second, ledger = gradient.fit(rows, 10.0, policy, 3, records=40, pub_id="again", ledger=ledger)
+    second, ledger = gradient.fit(rows, 10.0, policy, 3, pub_id="again", ledger=ledger)
     assert second.first().t == 0 and float(ledger.total().first().eps_total) == 10.0
 
 
+def in_order(rows, n, seed=0):
+    """Numbers of records in walking order."""
+    return [int(r.rec_id[1:]) for r in sgd.first_steps(sgd.visits(rows, seed), n).collect()]
+
+
+def by_hand(z, loss="hinge", lam=sgd.LAMBDA, batch=1, noise=None, rate=None, radius=None):
+    """All iterates of a walk, as the update rule has them."""
+    w, out = np.zeros(z.shape[1]), []
+    for t, at in enumerate(range(0, len(z), batch), 1):
+        part = z[at : at + batch]
+        pull = (losses.array_coefficient(loss, part @ w)[:, None] * part).mean(0) - (noise[t - 1] if noise is not None else 0)
+        eta = rate(t) if rate else 1 / (lam * t)
+        w = (1 - eta * lam) * w + eta * pull
+        if radius:
+            w = w * min(1.0, radius / max(np.sqrt(w @ w), 1e-300))
+        out.append(w)
+    return out
+
+
 @pytest.mark.parametrize("loss", losses.LOSSES)
-@pytest.mark.parametrize("batch", [1, 5])
-def test_fold_equals_numpy(spark, loss, batch):
-    z = unit_rows(60, 3)
+@pytest.mark.parametrize(("batch", "d"), [(1, 3), (7, 3), (1, 20)])
+def test_walk_equals_the_update_rule(spark, loss, batch, d):
+    z = unit_rows(60, d)
     rows = frame(spark, z)
-    order = [r.rec_id for r in sgd.first_steps(sgd.visits(rows, 0), 60).collect()]
-    want, _, _ = sgd.numpy_walk(z[[int(r[1:]) for r in order]], loss, sgd.LAMBDA, batch=batch)
-    got = sgd.fit(rows, 60 // batch, 3, loss, batch=batch).first()
-    assert got.t == 60 // batch and np.allclose(got.w, want, rtol=1e-9)
-    if batch == 1:
+    want = by_hand(z[in_order(rows, 60)], loss, batch=batch)
+    got = sgd.fit(rows, d, loss, batch=batch).first()
+    assert got.t == len(want) and np.allclose(got.w, want[-1], rtol=1e-9)
+    mean = sgd.fit(rows, d, loss, batch=batch, average="suffix").first()
+    assert np.allclose(mean.w, np.mean(want[len(want) // 2 :], 0), rtol=1e-9)
+    if batch == 1 and d == 3:
         kept = sgd.visits(rows, 0)
-        assert np.allclose(surface.arrow_fold(kept, 3, loss).first().w, want)
-        assert np.allclose(sgd.walks(kept.select("visit", "ord", "z"), ["visit"], loss, 3).first().w, want)
+        assert np.allclose(sgd.fold(kept.withColumn("b", F.array("z")).withColumn("n", V.literal([0.0] * 3)), [], 3, loss).first().w, want[-1])
+        both = sgd.walk(kept.withColumn("half", F.col("rec_id") < "r0030"), 3, loss, by=["half"]).collect()
+        assert {r.half: r.t for r in both} == {True: 30, False: 30}
+
+
+@pytest.mark.parametrize(("schedule", "rate"), [("inv_t", lambda t: 1 / t), ("power", lambda t: t**-0.6)])
+def test_other_schedules_and_projection(spark, schedule, rate):
+    z = unit_rows(50, 3)
+    rows = frame(spark, z)
+    order = in_order(rows, 50)
+    assert np.allclose(sgd.fit(rows, 3, schedule=schedule).first().w, by_hand(z[order], rate=rate)[-1])
+    assert np.allclose(sgd.fit(rows, 3, lam=0.01, project=True).first().w, by_hand(z[order], lam=0.01, radius=10.0)[-1])
 
 
-def test_suffix_average_and_endless_budget_is_noiseless(spark):
-    z = unit_rows(40, 3)
+@pytest.mark.parametrize(("policy", "batch"), [(privacy.BudgetPolicy.once(), 1), (privacy.BudgetPolicy.halving(2.0, 6), 1), (privacy.BudgetPolicy.equal(3), 4)])
+def test_gradient_perturbation_equals_the_update_rule(spark, policy, batch):
+    """Over all records, the last node of a bucket short; noise is taken from the plan that draws it."""
+    z = unit_rows(45, 3)
     rows = frame(spark, z)
-    order = [int(r.rec_id[1:]) for r in sgd.first_steps(sgd.visits(rows, 0), 40).collect()]
-    want, _, _ = sgd.numpy_walk(z[order], "hinge", sgd.LAMBDA, average="suffix")
-    assert np.allclose(sgd.fit(rows, 40, 3, average="suffix").first().w, want)
-    random = np.random.default_rng(0)
-    a = experiments.one_model(z, "data", "hinge", float("inf"), 1, np.random.default_rng(5), "none", 40, 1e-4)[0]
-    assert np.isfinite(a).all() and random is not None
+    nodes = gradient.nodes_of(rows, batch, 2)
+    assert sorted(i for r in nodes.collect() for i in r.rec_ids) == [f"r{i:04d}" for i in range(45)]
+    plan = sorted(gradient.elements(nodes, 2.0, policy, batch, 3, 0, "s", "p").collect(), key=lambda r: r.ord)
+    w, t = np.zeros(3), 1
+    for e in plan:
+        part = np.array(e.b)
+        pull = (losses.array_coefficient("hinge", part @ w)[:, None] * part).mean(0) - np.array(e.n)
+        w, t = (1 - 1 / t) * w + pull / (sgd.LAMBDA * t), t + 1
+    got = gradient.fit(rows, 2.0, policy, 3, batch=batch, buckets=2, secret="s", pub_id="p")[0].first()
+    assert got.t == len(plan) and np.allclose(got.w, w, rtol=1e-8)
+
+
+def test_halving_goes_on_while_a_share_is_something():
+    shares = privacy.BudgetPolicy.halving(50.0).shares(50.0)
+    assert len(shares) == 35 and shares[0] == 25.0 and 0 < shares[-1] < 1e-8 and sum(Decimal(str(s)) for s in shares) <= 50
+
+
+def test_a_release_can_be_read_until_the_objective_settles(spark):
+    z = np.abs(unit_rows(80, 3))
+    model, epochs = sgd.fit_until(frame(spark, z), 3, tol=0.05, most_epochs=6, lam=0.1)
+    assert 2 <= epochs <= 6 and model.first().t == 80 * epochs
+
+
+def test_blocks_walk_all_their_records(spark):
+    got = sgd.block_average(frame(spark, unit_rows(90, 3)), 4, 3).first()
+    assert got.t == 90
+
+
+@pytest.mark.parametrize("method", ["gradient_once", "gradient_visits", "data", "noiseless"])
+def test_cells_use_every_record(method):
+    z = unit_rows(23, 3)
+    done, seen = experiments.one_model(z, np.arange(23), ("x", method, "hinge", "none", 5.0, 5, 0), np.inf if method == "noiseless" else 5.0, 0, 0, 1e-2, ())
+    assert np.isfinite(seen[0]).all()
+    assert done == {"gradient_once": 5, "gradient_visits": 25, "noiseless": 5}.get(method, done) and done % (5 if method != "data" else 23) == 0
+
+
+def test_simulated_gossip_equals_the_plan(spark):
+    """One cycle in arrays against the same arrivals folded one by one."""
+    z = unit_rows(30, 3)
+    seen = experiments.gossip(z, "hinge", 1e-2, 2, np.random.default_rng(3), (1, 2))
+    random = np.random.default_rng(3)
+    w, t = np.zeros((30, 3)), np.ones(30, int)
+    for c in (1, 2):
+        to = (np.arange(30) + 1 + random.integers(0, 29, 30)) % 30
+        new, age = w.copy(), t.copy()
+        for sender, at in enumerate(to):
+            m, a = w[sender], t[sender]
+            moved = (1 - 1 / a) * m + (1.0 if m @ z[at] < 1 else 0.0) * z[at] / (1e-2 * a)
+            new[at], age[at] = (moved + new[at]) / 2, max(a + 1, age[at])
+        w, t = new, age
+        assert np.allclose(np.sort(seen[c], 0), np.sort(w[random.permutation(30)[:100]], 0))
 
 
 def test_gossip_of_one_arrival_is_a_step_and_a_mean(spark):
@@ -173,7 +251,7 @@ def test_degenerate_inputs(spark):
     assert prep.keyed_rows(twins, [F.col("a"), F.col("b")]).select("rec_id").distinct().count() == 3
     nodes = prep.assign_nodes(frame(spark, unit_rows(7, 2)), 3)
     assert sorted(r["count"] for r in nodes.groupBy("node_id").count().collect()) == [1, 3, 3]
-    assert sgd.fit(frame(spark, unit_rows(2, 3)).where("false"), 5, 3).first().t == 0
+    assert sgd.fit(frame(spark, unit_rows(2, 3)).where("false"), 3).first().t == 0
 
 
 def test_models_on_mirrored_classes_keep_their_plane(spark):
@@ -182,18 +260,76 @@ def test_models_on_mirrored_classes_keep_their_plane(spark):
 
 
 def test_accuracy_rises_with_the_budget(spark, small):
-    found = experiments.experiment(spark, small, "gauss", "once", rows=1500, tests=300, runs=3, losses=("hinge",), grid=(1, 10, 100), averages=("suffix",))
+    found = experiments.experiment(spark, small, "gauss", "once", runs=3, losses=("hinge",), grid=(1, 10, 100), averages=("suffix",))
     got = {(r.method, r.eps, r.batch): r.a for r in found.groupBy("method", "eps", "batch").agg(F.avg("accuracy").alias("a")).collect()}
     for batch in (1, 10):
         assert got["gradient_once", 100.0, batch] >= got["gradient_once", 1.0, batch] - 0.1
     assert got["data", 100.0, 1] > 0.97 and got["noiseless", float("inf"), 1] > 0.97
 
 
+def test_blocks_of_a_large_table_agree_with_one_walk(spark, small):
+    one, many = (experiments.experiment(spark, small, "line_value", "once", runs=2, losses=("hinge",), grid=(100,), block_rows=n) for n in (100_000, 1000))
+    means = [df.where("method = 'noiseless'").agg(F.avg("accuracy")).first()[0] for df in (one, many)]
+    assert abs(means[0] - means[1]) < 0.08 and means[1] > 0.9
+
+
 def test_negative_control_stays_at_chance(spark, small):
-    found = experiments.experiment(spark, small, "line_flag", "once", rows=1500, tests=400, runs=2, losses=("hinge",), grid=(1, 100))
+    found = experiments.experiment(spark, small, "line_flag", "once", runs=2, losses=("hinge",), grid=(1, 100))
     assert all(r.accuracy < 0.8 for r in found.collect())
 
 
+def test_faulty_records(spark):
+    rows = spark.createDataFrame([("a", [1.0, 2.0], 1), (None, [1.0, 2.0], 1), ("b", [1.0, None], -1), ("c", [1.0, float("nan")], 1), ("d", None, 1), ("e", [1.0, 2.0], None)], "rec_id string, x array<double>, label int")
+    assert {r.reason: r.records for r in prep.refused(rows).collect()} == {"no_id": 1, "no_feature": 2, "no_vector": 1, "no_label": 1}
+    assert [r.rec_id for r in prep.usable(rows).collect()] == ["a"]
+    assert [r.v for r in rows.where("rec_id in ('b', 'c')").select(prep.filled(F.col("x"), [0.0, 0.0], [4.0, 6.0]).alias("v")).collect()] == [[1.0, 3.0], [1.0, 3.0]]
+    whole = rows.where("x is not null and size(filter(x, v -> v is null)) = 0")
+    with pytest.raises(Exception, match="without id"):
+        publish.release(whole, 5.0, "p", "s").collect()
+    named = whole.where("rec_id is not null")
+    assert {r.rec_id for r in publish.release(named, 5.0, "p", "s").collect()} == {"a", "c"}  # no label: nothing is published
+    with pytest.raises(Exception, match="none of the classes"):
+        publish.release(named, 5.0, "p", "s", classes=(-1, 7)).collect()
+
+
+def test_keys_that_read_alike_draw_apart(spark):
+    draw = lambda *parts: spark.range(1).select(keyed.uniform(*parts).alias("u")).first().u
+    assert len({draw("a|b", "c"), draw("a", "b|c"), draw("a", F.lit(None).cast("string")), draw("a", ""), draw("a")}) == 5
+    both = spark.range(1).select(keyed.uniforms(F.lit(9), "k").alias("v"), keyed.uniforms(F.lit(4), "k").alias("w")).first()
+    assert len(set(both.v)) == 9 and both.v[:4] == both.w and all(0 < u < 1 for u in both.v)
+
+
+def test_a_durable_ledger_refuses_a_second_release(spark, tmp_path):
+    rows = spark.createDataFrame([(f"r{i}", [1.0, float(i)], 1 if i % 2 else -1) for i in range(10)], "rec_id string, x array<double>, label int")
+    ledger = privacy.DurableLedger(spark, str(tmp_path / "ledger"))
+    first = publish.publish(rows, str(tmp_path / "out"), 30.0, "p", "s", ledger, 50.0)
+    assert first.count() == 10 and float(ledger.total().first().eps_total) == 30.0
+    again = privacy.DurableLedger(spark, str(tmp_path / "ledger"))  # another job
+    assert publish.publish(rows, str(tmp_path / "out"), 30.0, "q", "s", again, 50.0).count() == 0
+    assert publish.publish(rows, str(tmp_path / "out"), 20.0, "r", "s", again, 50.0).count() == 10
+    assert {float(r.spent) for r in again.spent().collect()} == {50.0}
+    # A job that failed between charge and release runs again: charged once, the same noise.
+    again.charge(publish.charges(rows.limit(0), 1.0, "t"), 50.0, "t")
+    assert publish.publish(rows, str(tmp_path / "out"), 1.0, "t", "s", again, 99.0).count() == 0
+    model, _ = gradient.fit(rows.select("rec_id", F.col("x").alias("z")), 10.0, privacy.BudgetPolicy.once(), 2, ledger=again, pub_id="worn")
+    assert model.first().t == 0
+    with pytest.raises(ValueError):
+        again.charge(publish.charges(rows, 1.0, "u"), 50.0)
+
+
+def test_sinks_and_node_unit(spark, tmp_path):
+    rows = spark.createDataFrame([(f"r{i}", [1.0, float(i)], 1, i // 3) for i in range(12)], "rec_id string, x array<double>, label int, node_id long")
+    here = publish.publish(rows, str(tmp_path / "a"), 5.0, "p", "s", sink="local", buckets=4)
+    there = publish.publish(rows, str(tmp_path / "b"), 5.0, "p", "s")
+    assert sorted(map(str, here.select("rec_id", "z_noisy").collect())) == sorted(map(str, there.select("rec_id", "z_noisy").collect()))
+    owners = here.join(rows.select("rec_id", "node_id"), "rec_id").groupBy("node_id").agg(F.count_distinct("owner_bucket").alias("n"))
+    assert {r.n for r in owners.collect()} == {1}
+    noise_of = lambda **o: spark.createDataFrame([(f"k{i}", [0.0], 1) for i in range(3000)], "rec_id string, x array<double>, label int").transform(lambda df: publish.release(df, 5.0, "p", "s", **o)).agg(F.avg(F.abs(F.col("z_noisy")[0]))).first()[0]
+    assert abs(noise_of(unit="node", per_node=4) / noise_of() - 4) < 1e-9
+    with pytest.raises(ValueError):
+        publish.release(rows, 5.0, "p", "s", per_node=4)
+
+
 def test_gaussian_source(spark):
     spark.dataSource.register(TwoGaussians)
     rows = spark.read.format("two_gaussians").option("rows", 401).load()
