@@ -1,9 +1,11 @@
 """Secret scans: pattern candidates, then a random forest that removes false positives. DataFrame functions only.
 
 One regular expression finds candidates; splitting a text by it gives what stands before and after each. The forest
-sees length, character classes and transitions, dictionary coverage, path words and neighbouring words. It is grown
-once on a bounded sample of labelled findings and compiled to an expression over the array of a row's candidates, so
-a scan is one narrow pass: no explode, no join, no shuffle, and texts can be redacted in place.
+sees length, character classes and transitions, dictionary coverage, path words and neighbouring words. It is grown on
+labelled findings: texts with one finding each and whether it is a secret, a user's own or the stated ones, which are
+made by kind (credentials in several notations; digests, numbers, placeholders, identifiers that only look so). It is
+compiled to an expression over the array of a row's candidates, so a scan is one narrow pass over the texts: no explode,
+no join, no shuffle, and texts can be redacted in place.
 """
 
 from __future__ import annotations
@@ -12,15 +14,15 @@ from functools import reduce
 
 from pyspark.ml.classification import RandomForestClassifier
 from pyspark.ml.feature import VectorAssembler
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from perturblearn.llm.common import text_of
+from perturblearn.llm.common import materialize, text_of
 
-#: Documents that findings for training are taken from, about, and findings at most; both drawn by hash.
-TRAIN_DOCS = 20_000
+#: Labelled findings that a forest is grown on at most, drawn by hash, and stated ones of each kind.
 TRAIN_FINDINGS = 20_000
-TREES, DEPTH, SEED = 16, 5, 17
+EACH_KIND = 160
+TREES, DEPTH, SEED = 24, 7, 17
 THRESHOLD = 0.5
 #: Characters of context on either side.
 AROUND = 48
@@ -29,20 +31,30 @@ BLOCK = 256
 
 # Public formats of credentials.
 FORMATS = {
-    "private_key": r"-----BEGIN [A-Z ]{0,24}PRIVATE KEY-----(?:[^-]{0,20000}-----END [A-Z ]{0,24}PRIVATE KEY-----)?",
+    "private_key": r"-----BEGIN [A-Z ]{0,24}PRIVATE KEY-----(?:(?s:.{0,100000}?)-----END [A-Z ]{0,24}PRIVATE KEY-----)?",
     "cloud_key_id": r"(?:AKIA|ASIA)[0-9A-Z]{16}",
     "hosting_token": r"gh[pousr]_[A-Za-z0-9]{36,}",
     "chat_token": r"xox[abprs]-[A-Za-z0-9-]{10,}",
     "maps_key": r"AIza[0-9A-Za-z_-]{35}",
     "web_token": r"eyJ[A-Za-z0-9_-]{8,}\.[A-Za-z0-9_-]{8,}\.[A-Za-z0-9_-]{8,}",
+    "url_login": r"(?<=://)[^\s:/@]{1,64}:[^\s/@]{3,128}(?=@)",
 }
-NAMES = r"(?:password|passwd|pwd|secret|token|api[_-]?key|access[_-]?key|auth[_-]?key|private[_-]?key|credentials?)"
-ASSIGNED = rf"(?<=[\"'])(?i:(?<=\b{NAMES}\s{{0,3}}[:=]\s{{0,3}}[\"'])[^\s\"']{{8,}}+)"
-OPAQUE = r"(?<![A-Za-z0-9+/_=-])(?=[A-Za-z+/_=-]{0,64}[0-9])[A-Za-z0-9+/_=-]{16,}+"
-CANDIDATE = "|".join([*FORMATS.values(), ASSIGNED, OPAQUE])
+NAMES = r"(?:password|passwd|passphrase|pwd|secret|token|api[_-]?key|access[_-]?key|auth[_-]?key|private[_-]?key|credentials?)"
+#: A credential's name, whatever stands before or after it in the same word, a closing quote, and what assigns: this is
+#: what stands before a value, and is given back to the text around it.
+ASSIGNS = rf"(?i:{NAMES})[\w-]{{0,24}}[\"']?\s{{0,3}}(?:=>|:=|[:=])\s{{0,3}}[\"']?"
+VALUE = r"[^\s\"'`,;<>()\[\]]{8,}+"
+OPAQUE = r"(?<![A-Za-z0-9+/_-])(?=[A-Za-z+/_-]{0,64}[0-9])[A-Za-z0-9+/_-]{16,}+={0,2}"
+CANDIDATE = "|".join([*FORMATS.values(), ASSIGNS + VALUE, OPAQUE])
 
 # Frequent words and word parts of the languages scanned, for dictionary coverage.
-DICTIONARY = "the and tion ing that with for are ment ent que der die und ein sch lich keit heit ung les des eau ait cion mente ado para los las con est ver pro ter ation able ous ive ness user name test data file page home mail com www http".split()
+DICTIONARY = (
+    "the and tion ing that with for are ment ent que der die und ein sch lich keit heit ung les des eau ait cion mente ado para los las con est ver pro ter ation able ous ive ness user name test data file "
+    "page home mail com www http from this have not you was his her they which there would about time people year work day world life hand part place case week company system program question government "
+    "number night point group problem fact value string config client server service request response index table column return class function public static version update create delete insert select "
+    "index image style color width height border button label input output default example local remote branch commit merge release master nicht auch sich nach haben werden dans pour avec sont plus "
+    "comme cette como pero esta entre cuando sobre also mit von auf sur une por del"
+).split()
 DICTIONARY_PATTERN = f"({'|'.join(sorted(DICTIONARY, key=lambda w: (-len(w), w)))})"
 TEST_PATH = r"(?i)(\b|[_/-])(tests?|examples?|samples?|mocks?|fixtures?|specs?|docs?|demos?)(\b|[_/-])"
 MOCK = r"(?i)(\b(example|test|dummy|placeholder|sample|your|changeme|redacted|fake)(\b|_|-)|xxxx)"
@@ -75,8 +87,8 @@ def features(candidate: Column, before: Column, after: Column, path: Column) ->
         (n - F.length(F.regexp_replace(lower, DICTIONARY_PATTERN, ""))) / n,
         _count(lower, "[aeiou][^aeiou0-9]") / n,
         _flag(path.rlike(TEST_PATH)),
-        _flag(before.rlike(rf"(?i){NAMES}[^\n]{{0,12}}$")),
-        _flag(before.rlike(r"[:=]\s*[\"']?$")),
+        _flag(before.rlike(rf"(?i){NAMES}[^\n]{{0,32}}$")),
+        _flag(before.rlike(r"[:=]>?\s*[\"']?$")),
         _flag(before.rlike(r"[\"']$") & after.rlike(r"^[\"']")),
         _flag(near.rlike(MOCK)),
         _flag(before.rlike(DIGEST)),
@@ -85,7 +97,7 @@ def features(candidate: Column, before: Column, after: Column, path: Column) ->
 
 
 def kind_of(candidate: Column, before: Column) -> Column:
-    kind = F.when(before.rlike(rf"(?i){NAMES}\W{{0,12}}$"), "assigned").otherwise("opaque")
+    kind = F.when(before.rlike(rf"{ASSIGNS}$"), "assigned").otherwise("opaque")
     for name, pattern in reversed(FORMATS.items()):
         kind = F.when(candidate.rlike(f"^(?:{pattern})$"), name).otherwise(kind)
     return kind
@@ -95,9 +107,13 @@ def with_candidates(docs: DataFrame, text: str, path: str | None) -> DataFrame:
     """`docs` with __gaps (the text around candidates) and __found: candidate, start, before, after, f (features) of each."""
     whole = text_of(F.col(f"`{text}`"))
     place = F.coalesce(F.col(f"`{path}`").cast("string"), F.lit("")) if path else F.lit("")
-    out = docs.withColumn("__hits", F.regexp_extract_all(whole, F.lit(CANDIDATE), F.lit(0)))
-    out = out.withColumn("__gaps", F.when(F.size("__hits") > 0, F.split(whole, CANDIDATE, -1)).otherwise(F.array(whole)))
+    out = docs.withColumn("__raw", F.regexp_extract_all(whole, F.lit(CANDIDATE), F.lit(0)))
+    out = out.withColumn("__gaps", F.when(F.size("__raw") > 0, F.split(whole, CANDIDATE, -1)).otherwise(F.array(whole)))
     at = lambda c, i: F.get(c, i)
+    # Names and assignments go back to what stands before the value.
+    out = out.withColumn("__names", F.transform("__raw", lambda h: F.regexp_extract(h, f"^{ASSIGNS}(?={VALUE}$)", 0)))
+    out = out.withColumn("__hits", F.transform("__raw", lambda h, i: F.substring(h, F.length(at(F.col("__names"), i)) + 1, F.length(h))))
+    out = out.withColumn("__gaps", F.transform("__gaps", lambda g, i: F.concat(g, F.coalesce(at(F.col("__names"), i), F.lit("")))))
     # Where each candidate starts: lengths of all gaps and candidates before it, by blocks so that no sum is long.
     out = out.withColumn("__sizes", F.transform("__hits", lambda h, i: F.length(at(F.col("__gaps"), i)).cast("long") + F.length(h)))
     total = lambda a: F.aggregate(a, F.lit(0).cast("long"), lambda acc, x: acc + x)
@@ -110,29 +126,63 @@ def with_candidates(docs: DataFrame, text: str, path: str | None) -> DataFrame:
     return out.withColumn("__found", found)
 
 
-def own_labels(f: dict[str, Column]) -> Column:
-    """Labels that findings have by themselves: 1 for known formats and for opaque values assigned to a credential's
-    name, 0 for numbers, words and stated examples or digests, null for the rest (not used)."""
-    return F.when((f["mock"] == 1) | (f["numeric"] == 1) | (f["covered"] > 0.45) | (f["digest"] == 1), 0.0).when((f["format"] == 1) | ((f["named"] == 1) & (f["assigned"] == 1) & (f["quoted"] == 1)), 1.0)
+#: Kinds of stated findings: whether it is a secret, the path and the text, as SQL over h (64 hexadecimal digits of a hash),
+#: b (its bytes in base 64 without marks) and n (a number).
+STATED = {
+    "quoted": (1, "concat('src/app', n % 9, '.py')", "concat('then token = \"', substr(h, 1, 40), '\" was set')"),
+    "hidden": (1, "concat('src', n % 19)", "concat('some words api_key: \"', substr(b, 1, 32), '\" more words')"),
+    "environment": (1, "'deploy/prod.env'", "concat('DB_PASSWORD=', substr(b, 1, 8), '&', substr(h, 1, 4), '\nPORT=5432')"),
+    "json": (1, "'config/app.json'", "concat('{\"password\": \"', substr(b, 1, 6), '!', substr(b, 9, 5), '\", \"port\": 80}')"),
+    "unquoted": (1, "'notes/setup.txt'", "concat('login with password: ', substr(b, 1, 7), substr(h, 1, 6), ' today')"),
+    "passphrase": (1, "'ops/run.sh'", "concat('export SECRET_KEY=\\'', substr(b, 1, 40), '\\'')"),
+    "cloud": (1, "'infra/main.tf'", "concat('access_key = AKIA', upper(substr(h, 1, 16)), ' region')"),
+    "hosting": (1, "'ci/build.yml'", "concat('GITHUB_TOKEN=ghp_', substr(b, 1, 36))"),
+    "chat": (1, "'bot.js'", "concat('send xoxb-', n, '-', substr(b, 1, 24), ' to it')"),
+    "web": (1, "'api.http'", "concat('Authorization: Bearer eyJ', substr(b, 1, 18), '.eyJ', substr(b, 20, 18), '.', substr(h, 1, 30))"),
+    "login": (1, "'db.cfg'", "concat('connect postgres://admin:', substr(b, 1, 12), '@db.internal/main')"),
+    "key": (1, "'id_rsa'", "concat('-----BEGIN RSA PRIVATE KEY-----\nProc-Type: 4,ENCRYPTED\n', b, '\n-----END RSA PRIVATE KEY-----')"),
+    "bare": (1, "concat('src', n % 19)", "concat('the secret is ', substr(b, 1, 36), ' and so on')"),
+    "commit": (0, "'CHANGELOG.md'", "concat('commit ', substr(h, 1, 40), ' by someone')"),
+    "checksum": (0, "'dist/sums.txt'", "concat('md5: ', substr(h, 1, 32), '  package.tar')"),
+    "digest": (0, "'image.yml'", "concat('image@sha256:', h)"),
+    "uuid": (0, "concat('src', n % 19)", "concat('uuid ', substr(h, 1, 8), '-', substr(h, 9, 4), '-', substr(h, 13, 4), '-', substr(h, 17, 4), '-', substr(h, 21, 12))"),
+    "number": (0, "concat('src', n % 19)", "concat('call ', lpad(conv(substr(h, 1, 13), 16, 10), 16, '4'), ' now')"),
+    "placeholder": (0, "'README.md'", "concat('password = \"', element_at(array('changeme-', 'your-password-', 'xxxxxxxx', 'placeholder', 'example-value'), 1 + n % 5), substr(h, 1, 2), '\" here')"),
+    "example": (0, "concat('src', n % 19)", "concat('example token = \"', substr(h, 1, 40), '\" dummy')"),
+    "fixture": (0, "'tests/fixtures/keys.py'", "concat('token = \"', substr(h, 1, 40), '\" for a mock')"),
+    "reference": (0, "'settings.yml'", "concat('password: ', element_at(array('${DB_PASSWORD}', 'os.environ', 'get_password_from_file', 'settings.password', 'process.env.SECRET'), 1 + n % 5), ' end')"),
+    "prose": (0, "'post.txt'", "concat('the token: ', element_at(array('something', 'whatever', 'authentication', 'necessary', 'information'), 1 + n % 5), ' that people return')"),
+    "identifier": (0, "'code.java'", "concat('call getUserNameFromTable', n % 99, 'WithIndex and test_data_file_name_', n % 50)"),
+    "word": (0, "'text.txt'", "concat('about the', element_at(array('mentingationable', 'tionablenessing', 'heitlichkeitung', 'mentecionpara'), 1 + n % 4), n, 'ationmentthe word')"),
+    "path": (0, "'log.txt'", "concat('open /home/user/data/file', n % 999, '/version2/page_name done')"),
+    "picture": (0, "'style.css'", "concat('url(data:image/png;base64,', b, b, ') border')"),
+}
 
 
-def labelled_findings(docs: DataFrame, text: str = "text", path: str | None = None, key: str = "doc_id") -> DataFrame:
-    """Columns of FEATURES and label, from about TRAIN_DOCS documents, at most TRAIN_FINDINGS rows.
+def stated(spark: SparkSession, each: int = EACH_KIND) -> DataFrame:
+    """kind, label, path, text: labelled findings by kind, the same ones at any time."""
+    rows = spark.range(each).selectExpr("sha2(concat('finding ', id), 256) AS h0", "CAST(id AS INT) AS n0")
+    out = None
+    for i, (kind, (label, path, text)) in enumerate(STATED.items()):
+        seeded = rows.selectExpr(f"sha2(concat(h0, '{kind}'), 256) AS h", f"CAST(pmod(hash(h0, {i}), 100000) AS INT) AS n").withColumn("b", F.regexp_replace(F.base64(F.unhex("h")), "[+/=]", "z"))
+        one = seeded.select(F.lit(kind).alias("kind"), F.lit(float(label)).alias("label"), F.expr(path).alias("path"), F.expr(text).alias("text"))
+        out = one if out is None else out.unionByName(one)
+    return out
 
-    Each positive finding is also given without its neighbours, so the forest has to learn the value's own looks.
-    """
-    rows = docs.count()
-    order = F.xxhash64(F.col(f"`{key}`").cast("string"), F.lit(SEED))
-    near = docs.where((F.shiftrightunsigned(order, 11) / F.lit(float(1 << 53))) < min(1.0, TRAIN_DOCS / max(rows, 1)))
-    one = with_candidates(near.withColumn("__order", order), text, path).select("__order", F.explode("__found").alias("c"))
-    flat = one.select("__order", F.col("c.candidate").alias("candidate"), F.col("c.start").alias("start"), *[F.col("c.f")[i].alias(name) for i, name in enumerate(FEATURES)])
-    told = flat.withColumn("label", own_labels({name: F.col(name) for name in FEATURES})).where("label is not null")
-    bare = told.where("label = 1 and format = 0").withColumns({"named": F.lit(0.0), "assigned": F.lit(0.0), "quoted": F.lit(0.0)})
-    return told.unionByName(bare).orderBy("__order", "start", "candidate", "named").limit(TRAIN_FINDINGS).select(*FEATURES, "label")
+
+def findings(labelled: DataFrame, text: str = "text", path: str | None = "path", label: str = "label", most: int = TRAIN_FINDINGS) -> DataFrame:
+    """Columns of FEATURES and label of the candidates in labelled texts (label: 1 if what they hold are secrets), `most`
+    at most, by hash. Texts without candidate or label give none."""
+    told = labelled.where(F.col(label).isNotNull()).select(F.col(label).cast("double").alias("__label"), F.col(text).alias("__text"), *([F.col(path).alias("__path")] if path else []))
+    one = with_candidates(told, "__text", "__path" if path else None).select("__label", "__text", F.explode("__found").alias("c"))
+    order = F.xxhash64("__text", F.lit(SEED))
+    flat = one.select(order.alias("__order"), F.col("c.start").alias("__start"), *[F.col("c.f")[i].alias(name) for i, name in enumerate(FEATURES)], F.col("__label").alias("label"))
+    return flat.orderBy("__order", "__start", "label").limit(most).select(*FEATURES, "label")
 
 
 def grow(findings: DataFrame) -> list | float:
     """Trees as nested tuples (feature, threshold, left, right) over shares of positives; a number if one label is all there is."""
+    findings = materialize(findings, "findings")
     seen = {r[0]: r[1] for r in findings.groupBy("label").count().collect()}
     if len(seen) < 2:
         return float(next(iter(seen), 0.0))
@@ -163,17 +213,17 @@ def forest_score(forest: list | float, f: Column) -> Column:
     return reduce(lambda a, b: a + b, [tree(t) for t in forest]) / F.lit(float(len(forest)))
 
 
-def scan(docs: DataFrame, forest: list | float | None = None, text: str = "text", path: str | None = "source", key: str = "doc_id", redact: bool = False, threshold: float = THRESHOLD) -> DataFrame:
+def scan(docs: DataFrame, forest: list | float | None = None, text: str = "text", path: str | None = "source", redact: bool = False, threshold: float = THRESHOLD) -> DataFrame:
     """All rows and columns of `docs` with secrets (candidate, start, kind, score), n_candidates and, if asked, redacted.
 
-    Starts are counted in code points from 0. Without `forest`, one is grown from the documents' own labelled
-    findings. `redacted` has `[SECRET]` for each secret. Null and empty texts have no candidates (redacted: as they
-    were); texts of any length are read whole; a null path is empty; equal rows get equal results; without labelled
-    findings of both kinds all scores are the one label there is, or 0. Clashing columns are replaced.
+    Starts are counted in code points from 0. Without `forest`, one is grown from the stated labelled findings; give
+    `grow(findings(...))` for your own. `redacted` has `[SECRET]` for each secret. Null and empty texts have no candidates (redacted: as they
+    were); texts of any length are read whole; a null path is empty; equal rows get equal results; a forest from findings of one
+    label alone scores all with that label, from none with 0. Clashing columns are replaced.
     """
     path = path if path in docs.columns else None
     if forest is None:
-        forest = grow(labelled_findings(docs.select(key, text, *[path] * bool(path)), text, path, key))
+        forest = grow(findings(stated(docs.sparkSession)))
     kept = docs.drop("secrets", "n_candidates", "redacted")
     out = with_candidates(kept, text, path)
     scored = F.transform("__found", lambda c: F.struct(c["candidate"].alias("candidate"), c["start"].alias("start"), kind_of(c["candidate"], c["before"]).alias("kind"), forest_score(forest, c["f"]).alias("score")))
