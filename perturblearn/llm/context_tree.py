@@ -296,10 +296,17 @@ def score(docs: DataFrame, train: Column, text: str = "text", broadcast_bytes: i
     rows count each. Texts of any length are scored whole. A row where `train` is null is not learnt from. No documents
     give no rows. Clashing columns are replaced.
     """
-    spark = docs.sparkSession
-    names = [c for c in docs.columns if c not in (text, *_OUT)]
-    fields = [f"`{f.name}` {f.dataType.simpleString()}" for f in docs.schema if f.name in names]
-    source = docs.select(*[F.col(f"`{c}`") for c in names], F.col(f"`{text}`").alias("t"), F.coalesce(train, F.lit(False)).alias("trains"))
+    given = [c for c in docs.columns if c not in (text, *_OUT)]
+    names = [f"__c{i}" for i in range(len(given))]  # the columns of `docs` may have any names
+    own = [F.col(f"`{c}`").alias(n) for c, n in zip(given, names, strict=True)]
+    source = docs.select(*own, F.col(f"`{text}`").alias("t"), F.coalesce(train, F.lit(False)).alias("trains"))
+    return _scored(source, names, broadcast_bytes).select(*[F.col(n).alias(c) for c, n in zip(given, names, strict=True)], *_OUT)
+
+
+def _scored(source: DataFrame, names: list[str], broadcast_bytes: int) -> DataFrame:
+    """`names` and results for rows of `names`, t (text) and trains."""
+    spark = source.sparkSession
+    fields = [f"`{f.name}` {f.dataType.simpleString()}" for f in source.schema if f.name in names]
     total = source.agg(F.sum(F.octet_length("t"))).first()[0] or 0
     slabs = max(12, int(total // SLAB_BYTES) + 1)
     counted = source.select("t", "trains").mapInArrow(_count(slabs), "kind bigint, slab bigint, codes binary, counts binary")
