@@ -76,6 +76,7 @@ class Templates:
     def __init__(self, texts: tuple[tuple[str, str], ...]) -> None:
         self.ids = [i for i, _ in texts]
         self.sets: list[np.ndarray] = []
+        self.sizes: list[int] = []
         self.lengths: dict[int, list[int]] = {}
         self.bands: dict[int, dict[int, list[int]]] = {}
         self.table = np.zeros(1 << TABLE_BITS, bool)
@@ -85,6 +86,7 @@ class Templates:
                 raise ValueError(f"template {self.ids[k]} has fewer than {SHINGLE} words")
             own = np.unique(shingles(codes))
             self.sets.append(own)
+            self.sizes.append(len(codes))
             self.table[(own >> np.uint64(64 - TABLE_BITS)).astype(np.int64)] = True
             self.lengths.setdefault(len(codes), []).append(k)
             for band in signature(own).tolist():
@@ -115,14 +117,35 @@ class Templates:
                     share = float(np.isin(self.sets[k], own, assume_unique=True).mean())
                     if share >= CONTAINS:
                         found.append((k, w * step, min(len(codes), w * step + length + step), share))
+        return self._stretches(hashed, found, len(codes))
+
+    def _stretches(self, hashed: np.ndarray, found: list[tuple[int, int, int, float]], words: int) -> list[tuple[int, int, int, float]]:
+        """Verified windows as occurrences: the words that a template's shingles span within each, so that neighbours
+        are told apart; of occurrences that overlap the one that holds most stands."""
+        exact: dict[tuple[int, int, int], float] = {}
+        for k, a, b, _ in found:
+            inside = hashed[a : max(a, b - SHINGLE + 1)]
+            hits = np.flatnonzero(np.isin(inside, self.sets[k])) + a
+            for cut in np.split(hits, np.flatnonzero(np.diff(hits) > self.sizes[k]) + 1):
+                # Each occurrence begins at a template's shingle and is as long as the template, about.
+                at = 0
+                while at < len(cut):
+                    near = cut[(cut >= cut[at]) & (cut < cut[at] + self.sizes[k] - SHINGLE + 1 + self.sizes[k] // 4)]
+                    firsts = np.flatnonzero(hashed[near] == hashed[near[0]])
+                    near = near[: firsts[1]] if len(firsts) > 1 else near
+                    share = float(np.isin(self.sets[k], np.unique(hashed[near]), assume_unique=True).mean())
+                    if share >= CONTAINS:
+                        exact[k, int(near[0]), min(words, int(near[-1]) + SHINGLE)] = share
+                        at += len(near)
+                    else:
+                        at += 1
         best: list[tuple[int, int, int, float]] = []
-        for hit in sorted(found, key=lambda h: (h[0], h[1])):
-            if best and best[-1][0] == hit[0] and hit[1] < best[-1][2]:
-                # Windows over one stretch: the one that holds most of the template stands for all.
-                if hit[3] > best[-1][3]:
-                    best[-1] = hit
+        for (k, a, b), share in sorted(exact.items(), key=lambda x: (x[0][0], x[0][1], -x[1])):
+            if best and best[-1][0] == k and a < best[-1][2]:
+                if share > best[-1][3]:
+                    best[-1] = (k, a, b, share)
             else:
-                best.append(hit)
+                best.append((k, a, b, share))
         return best
 
 
@@ -134,8 +157,8 @@ def compiled(texts: tuple[tuple[str, str], ...]) -> Templates:
 def scan(docs: DataFrame, templates: dict[str, str] | None = None, text: str = "text") -> DataFrame:
     """All columns of `docs` with licenses: an array of (license, first_word, end_word, containment), by license and place.
 
-    A stretch counts if one window holds at least 0.8 of a template's five-word shingles; of windows that overlap the
-    best counts. Words are runs of letters, digits and non-ASCII characters, A-Z lower-cased. Null, empty and shorter
+    A stretch counts if one window holds at least 0.8 of a template's five-word shingles; first_word and end_word are
+    where the template's own shingles begin and end in it, so notices back to back are told apart. Words are runs of letters, digits and non-ASCII characters, A-Z lower-cased. Null, empty and shorter
     texts have none; templates need five words. Texts of any length are scanned whole; equal rows get equal results. A
     column called licenses is replaced. Templates are a stated, small list that goes with the code of the tasks.
     """
