@@ -75,10 +75,16 @@ def blocks(raw: np.ndarray, at: np.ndarray, rows: int = 128) -> Iterator[tuple[i
         yield start, features(raw[part[0] : part[-1]], part - part[0])
 
 
+#: Labels that a model tells apart; more stop the fit.
+MOST_LANGUAGES = 1000
+
+
 def fit(docs: DataFrame, train: Column, text: str = "text", label: str = "lang", key: str = "doc_id") -> Model:
     """Fits on labelled rows where `train` holds: at most PER_LANGUAGE a language and IN_ALL in all, by hash of the key."""
     labelled = docs.where(train & F.col(label).isNotNull() & F.col(text).isNotNull())
-    counts = {r[0]: r[1] for r in labelled.groupBy(label).count().collect()}
+    counts = {r[0]: r[1] for r in labelled.groupBy(label).count().orderBy(F.desc("count"), label).limit(MOST_LANGUAGES + 1).collect()}
+    if len(counts) > MOST_LANGUAGES:
+        raise ValueError(f"more than {MOST_LANGUAGES} languages are labelled; a classifier of languages takes no free text as labels")
     languages = sorted(counts)
     if not languages:
         return Model([], codewords(0), np.zeros((BUCKETS, 1), np.float32), np.zeros(1), np.ones(1))

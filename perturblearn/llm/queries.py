@@ -40,8 +40,8 @@ def op4_score_texts(spark: SparkSession, sf_dir: str) -> DataFrame:
 def op5_winnow_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
     found = winnowing.compare_with_edits(load(spark, sf_dir, "documents").select("doc_id", "text"))
     own, edited, following = (winnowing.hashes(F.col(c)) for c in ("picked", "edited_picked", "next_picked"))
-    hashed = found.select("doc_id", "n_chars", F.sha2("edited", 256).alias("edited_sha256"), own.alias("own"), edited.alias("edited"), following.alias("following"))
-    return hashed.select("doc_id", "n_chars", "edited_sha256", winnowing.as_text(F.col("own")).alias("fingerprint"), winnowing.as_text(F.col("edited")).alias("edited_fingerprint"), winnowing.likeness(F.col("own"), F.col("edited")).alias("near_edited"), winnowing.likeness(F.col("own"), F.col("following")).alias("near_next"))
+    hashed = found.select("doc_id", "n_chars", F.sha2("edited", 256).alias("edited_sha256"), own.alias("own"), edited.alias("edited"), following.alias("following"), winnowing.positions(F.col("picked")).alias("places"))
+    return hashed.select("doc_id", "n_chars", "edited_sha256", winnowing.as_text(F.col("own")).alias("fingerprint"), winnowing.as_text(F.col("edited")).alias("edited_fingerprint"), winnowing.likeness(F.col("own"), F.col("edited")).alias("near_edited"), winnowing.likeness(F.col("own"), F.col("following")).alias("near_next"), F.array_join("places", ",").alias("positions"))
 
 
 def op6_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -64,7 +64,7 @@ def op9_identify_language(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = load(spark, sf_dir, "documents").select("doc_id", "text", "lang")
     model = language_id.fit(docs, language_id.in_training())
     found = language_id.identify(docs.select("doc_id", "text"), model)
-    return found.select("doc_id", F.coalesce(~language_id.in_training(), F.lit(True)).alias("held_out"), "lang_pred", "score")
+    return found.select("doc_id", F.coalesce(~language_id.in_training(), F.lit(True)).alias("held_out"), "lang_pred", "score", "ambiguous")
 
 
 def op10_scan_licenses(spark: SparkSession, sf_dir: str) -> DataFrame:
