@@ -22,7 +22,7 @@ from perturblearn.llm.common import materialize, text_of
 #: Labelled findings that a forest is grown on at most, drawn by hash, and stated ones of each kind.
 TRAIN_FINDINGS = 20_000
 EACH_KIND = 160
-TREES, DEPTH, SEED = 24, 7, 17
+TREES, DEPTH, SEED = 16, 6, 17
 THRESHOLD = 0.5
 #: Characters of context on either side.
 AROUND = 48
@@ -57,7 +57,7 @@ DICTIONARY = (
 ).split()
 DICTIONARY_PATTERN = f"({'|'.join(sorted(DICTIONARY, key=lambda w: (-len(w), w)))})"
 TEST_PATH = r"(?i)(\b|[_/-])(tests?|examples?|samples?|mocks?|fixtures?|specs?|docs?|demos?)(\b|[_/-])"
-MOCK = r"(?i)(\b(example|test|dummy|placeholder|sample|your|changeme|redacted|fake)(\b|_|-)|xxxx)"
+MOCK = r"(?i)(\b(example(?!\.(?:com|org|net)\b)|test|dummy|placeholder|sample|your|changeme|redacted|fake)(\b|_|-)|xxxx)"
 DIGEST = r"(?i)(sha-?\d*|md5|commit|checksum|digest|revision|etag|uuid|isbn|phone|tel|call)\W{0,4}$"
 FEATURES = ["length", "digits", "upper", "classes", "turns", "distinct", "hex", "numeric", "covered", "vowels", "path", "named", "assigned", "quoted", "mock", "digest", "format"]
 
@@ -130,6 +130,8 @@ def with_candidates(docs: DataFrame, text: str, path: str | None) -> DataFrame:
 #: b (its bytes in base 64 without marks) and n (a number).
 STATED = {
     "quoted": (1, "concat('src/app', n % 9, '.py')", "concat('then token = \"', substr(h, 1, 40), '\" was set')"),
+    "hexadecimal": (1, "concat('src', n % 19)", "concat('words ', element_at(array('token', 'secret', 'api_key', 'auth-key'), 1 + n % 4), element_at(array('=', ': ', ' = \\'', ': \"'), 1 + n % 4), substr(h, 1, 32 + 8 * (n % 3)), element_at(array(' and', ' then', '\\' on', '\" so'), 1 + n % 4))"),
+    "session": (1, "'web/server.conf'", "concat('session_secret = \"', h, '\"')"),
     "hidden": (1, "concat('src', n % 19)", "concat('some words api_key: \"', substr(b, 1, 32), '\" more words')"),
     "environment": (1, "'deploy/prod.env'", "concat('DB_PASSWORD=', substr(b, 1, 8), '&', substr(h, 1, 4), '\nPORT=5432')"),
     "json": (1, "'config/app.json'", "concat('{\"password\": \"', substr(b, 1, 6), '!', substr(b, 9, 5), '\", \"port\": 80}')"),
@@ -161,19 +163,20 @@ STATED = {
 
 def stated(spark: SparkSession, each: int = EACH_KIND) -> DataFrame:
     """kind, label, path, text: labelled findings by kind, the same ones at any time."""
-    rows = spark.range(each).selectExpr("sha2(concat('finding ', id), 256) AS h0", "CAST(id AS INT) AS n0")
-    out = None
-    for i, (kind, (label, path, text)) in enumerate(STATED.items()):
-        seeded = rows.selectExpr(f"sha2(concat(h0, '{kind}'), 256) AS h", f"CAST(pmod(hash(h0, {i}), 100000) AS INT) AS n").withColumn("b", F.regexp_replace(F.base64(F.unhex("h")), "[+/=]", "z"))
-        one = seeded.select(F.lit(kind).alias("kind"), F.lit(float(label)).alias("label"), F.expr(path).alias("path"), F.expr(text).alias("text"))
-        out = one if out is None else out.unionByName(one)
-    return out
+    kinds = list(STATED)
+    told = lambda values: f"element_at(array({', '.join(values)}), i + 1)"
+    rows = spark.range(each * len(kinds)).selectExpr(f"CAST(id % {len(kinds)} AS INT) AS i", f"sha2(concat('finding ', id div {len(kinds)}), 256) AS h0")
+    named = rows.selectExpr("i", "h0", told([f"'{k}'" for k in kinds]) + " AS kind")
+    seeded = named.selectExpr("i", "kind", "sha2(concat(h0, kind), 256) AS h", "CAST(pmod(hash(h0, i), 100000) AS INT) AS n").withColumn("b", F.regexp_replace(F.base64(F.unhex("h")), "[+/=]", "z"))
+    labels, paths, texts = ([str(v[at]) for v in STATED.values()] for at in range(3))
+    return seeded.selectExpr("kind", f"CAST({told(labels)} AS DOUBLE) AS label", f"{told(paths)} AS path", f"{told(texts)} AS text")
 
 
 def findings(labelled: DataFrame, text: str = "text", path: str | None = "path", label: str = "label", most: int = TRAIN_FINDINGS) -> DataFrame:
     """Columns of FEATURES and label of the candidates in labelled texts (label: 1 if what they hold are secrets), `most`
     at most, by hash. Texts without candidate or label give none."""
     told = labelled.where(F.col(label).isNotNull()).select(F.col(label).cast("double").alias("__label"), F.col(text).alias("__text"), *([F.col(path).alias("__path")] if path else []))
+    told = materialize(told, "labelled")  # texts may be made by expressions, which are not to be copied to each use
     one = with_candidates(told, "__text", "__path" if path else None).select("__label", "__text", F.explode("__found").alias("c"))
     order = F.xxhash64("__text", F.lit(SEED))
     flat = one.select(order.alias("__order"), F.col("c.start").alias("__start"), *[F.col("c.f")[i].alias(name) for i, name in enumerate(FEATURES)], F.col("__label").alias("label"))
@@ -187,7 +190,7 @@ def grow(findings: DataFrame) -> list | float:
     if len(seen) < 2:
         return float(next(iter(seen), 0.0))
     data = VectorAssembler(inputCols=FEATURES, outputCol="x").transform(findings)
-    forest = RandomForestClassifier(featuresCol="x", labelCol="label", numTrees=TREES, maxDepth=DEPTH, seed=SEED, maxBins=64).fit(data)
+    forest = RandomForestClassifier(featuresCol="x", labelCol="label", numTrees=TREES, maxDepth=DEPTH, seed=SEED, maxBins=64, featureSubsetStrategy="0.5").fit(data)
 
     def read(node):
         if node.numDescendants() == 0:

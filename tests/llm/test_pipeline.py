@@ -6,7 +6,7 @@ from pyspark.sql import functions as F
 from perturblearn.llm import queries
 from perturblearn.llm.common import materialize
 from tests.llm.helpers import table
-from tests.llm.test_duplicates import groups_by_hand, one_hash
+from tests.llm.test_near_copies import kept_by_hand
 from tests.llm.test_text_operators import marked_by_hand
 
 
@@ -23,8 +23,7 @@ def test_stages_one_by_one(spark, small):
         if name == "language_id":
             assert after.keys() == {k for k, r in before.items() if any(map(str.isalpha, r.text or ""))}
         elif name == "simhash_near_dedup":
-            ids = sorted(before)
-            assert after.keys() == set(groups_by_hand(ids, [one_hash(before[i].text) for i in ids]))
+            assert sorted(map(str, after)) == kept_by_hand([(k, r.text) for k, r in before.items()])
         elif name == "benchmark_decontamination":
             assert after.keys() == {k for k, r in before.items() if not marked_by_hand(r.text, items)[1]}
         elif name == "secret_scan":
@@ -48,5 +47,15 @@ def test_stages_take_awkward_rows_and_empty_tables(spark, small):
         assert docs.count() == (0 if data == [] else docs.where(F.col("text").isNotNull()).count())
 
 
+def test_stages_take_clashing_columns(spark, small):
+    docs = table(spark, extra=True).withColumn("__node", F.lit("clash")).withColumn("lang_pred", F.lit("clash"))
+    for name, stage in corpus_pipeline.STAGES:
+        before = docs.columns
+        docs = materialize(stage(spark, docs, small), name)
+        if name != "mix_sources":
+            assert docs.columns == before and {r.fp for r in docs.select("fp").collect()} == {"clash"}
+    assert docs.count() > 0
+
+
 def test_registered(spark):
     assert [n for n in queries.queries()] == ["op1_token_counts", "op2_mix_sources", "op3_scan_secrets", "op4_score_texts", "op5_winnow_fingerprints", "op6_decontaminate", "op7_simhash_classes", "op8_remove_repeats", "op9_identify_language", "op10_scan_licenses"]
