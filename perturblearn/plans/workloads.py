@@ -245,10 +245,13 @@ def until_convergence(spark, sf):
 GENERIC = {"inv_t": "1e0 / (a.t + 1)", "power": "pow(a.t + 1, -0.6e0)"}
 
 
-def generic_sql(rate: str) -> str:
-    """A walk with any step size: the model itself is the state."""
+def generic_sql(rate: str, radius: float | None = None) -> str:
+    """A walk with any step size: the model itself is the state, brought back to a ball of `radius`."""
     zero = "[0e0, 0e0, 0e0, 0e0]"
     new = Q.comps(lambda j: f"(1 - {rate} * 0.0001e0) * a.w[{j}] + CASE WHEN {Q.dot('a.w', 'e.z')} < 1 THEN {rate} * e.z[{j}] ELSE 0e0 END")
+    if radius:
+        length = f"sqrt({Q.dot('v', 'v')})"
+        new = f"list_transform([{new}], lambda v: CASE WHEN {length} > {radius!r}::DOUBLE THEN {Q.comps(lambda j: f'v[{j}] * ({radius!r}::DOUBLE / {length})')} ELSE v END)[1]"
     return f"SELECT m.t AS t, m.w AS w FROM (SELECT list_reduce(list({{'z': z, 'w': {zero}, 't': 0::BIGINT}} ORDER BY ord), lambda a, e: {{'z': e.z, 'w': {new}, 't': a.t + 1}}, {{'z': {zero}, 'w': {zero}, 't': 0::BIGINT}}) AS m FROM wk)"
 
 
@@ -604,7 +607,7 @@ def suffix_average(spark, sf):
     return model_rows(sgd.fit(published(train(lines(spark, sf))), 4, average="suffix"))
 
 
-@query("q89_projected_step", f"{Q.BASE}, w0 AS (SELECT {Q.order(0)} AS ord, [z] AS b, [0e0, 0e0, 0e0, 0e0] AS n FROM nz WHERE NOT is_test), wk AS (SELECT * FROM w0) {model_sql(Q.fold('wk', [], project=True))}")
+@query("q89_projected_step", f"{Q.BASE}, {walk_sql('z', 'nz')} {model_sql(generic_sql('1e0 / (0.0001e0 * (a.t + 1))', 100.0))}")
 def projected_step(spark, sf):
     return model_rows(sgd.fit(train(lines(spark, sf)).select("rec_id", "z"), 4, project=True))
 
