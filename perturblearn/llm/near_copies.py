@@ -1,6 +1,7 @@
-"""Near copies by resemblance: MinHash bands bring pairs together, exact resemblance of 5-word shingles links them.
+"""Near copies: SimHash fingerprints within two bits bring pairs together by the byte-position index of `simhash`, MinHash
+bands bring those that are farther apart, and an exact check of resemblance in 5-word shingles links them.
 
-Two texts whose shingle sets have a resemblance of s agree in some band with probability 1 - (1 - s^ROWS)^BANDS: 0.999997
+No pair is looked at whose numbers of shingles alone rule out the resemblance. Two texts whose shingle sets have a resemblance of s agree in some band with probability 1 - (1 - s^ROWS)^BANDS: 0.999997
 at 0.8. Pairs off a band's list of up to `LIST` texts are all verified. Of a longer list every text is held against its
 centre first, the text of the most and longest lists, which settles a group of near copies in as many comparisons as it
 has texts. A list whose texts are not all connected by then is cut finer, by a second such list that its texts have in
@@ -18,6 +19,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from perturblearn.llm import simhash
 from perturblearn.llm.common import buffers, lower_ascii, materialize, mixed, release_memory, run_codes, sliced, text_of
 from perturblearn.llm.components import components
 
@@ -26,6 +28,8 @@ LEAST = 0.8
 BANDS, ROWS = 24, 4
 LIST = 32
 NEXT = 8
+#: Numbers of a sketch, 64 bits each.
+WORDS = ("w0", "w1", "w2", "w3")
 #: Nodes that are broadcast when their texts are fetched; more are joined by a shuffle.
 BROADCAST = 200_000
 
@@ -60,15 +64,29 @@ def band_codes(codes: np.ndarray, starts: np.ndarray) -> np.ndarray:
     return out
 
 
+def sketches(codes: np.ndarray, starts: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """How many different codes each text has, and which of 256 bits they fall on, as four numbers a text."""
+    owner = np.repeat(np.arange(len(starts) - 1), np.diff(starts))
+    order = np.lexsort((codes, owner))
+    codes, owner = codes[order], owner[order]
+    fresh = np.append(True, (codes[1:] != codes[:-1]) | (owner[1:] != owner[:-1]))[: len(owner)]
+    bits = np.zeros((len(starts) - 1, 64 * len(WORDS)), np.uint8)
+    bits[owner, (codes >> np.uint64(56)).astype(np.int64)] = 1
+    return np.bincount(owner[fresh], minlength=len(starts) - 1), np.packbits(bits, axis=1).view(np.int64)
+
+
 def banded(docs: DataFrame) -> DataFrame:
-    """(doc_id, node, bands) of columns doc_id, node and text."""
-    schema = f"doc_id {docs.schema['doc_id'].dataType.simpleString()}, node string, bands array<bigint>"
+    """(doc_id, node, size, bands) of columns doc_id, node and text; size: how many different shingles, and their sketch."""
+    schema = f"doc_id {docs.schema['doc_id'].dataType.simpleString()}, node string, size struct<n: bigint, {": bigint, ".join(WORDS)}: bigint>, bands array<bigint>"
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for part, raw, at in sliced(batches, "text"):
-            found = band_codes(*shingle_codes(raw, at)).view(np.int64)
+            codes, starts = shingle_codes(raw, at)
+            found = band_codes(codes, starts).view(np.int64)
+            counts, bits = sketches(codes, starts)
+            size = pa.StructArray.from_arrays([pa.array(counts, pa.int64()), *(pa.array(bits[:, k]) for k in range(len(WORDS)))], ["n", *WORDS])
             lists = pa.ListArray.from_arrays(pa.array(np.arange(len(found) + 1) * BANDS, pa.int32()), pa.array(found.reshape(-1)))
-            yield pa.RecordBatch.from_arrays([part.column("doc_id"), part.column("node"), lists], names=["doc_id", "node", "bands"])
+            yield pa.RecordBatch.from_arrays([part.column("doc_id"), part.column("node"), size, lists], names=["doc_id", "node", "size", "bands"])
         release_memory()
 
     return docs.mapInArrow(run, schema)
@@ -107,26 +125,43 @@ def lists_of(postings: DataFrame) -> DataFrame:
     return materialize(postings.join(lengths, "value"), "near-lists")
 
 
+def alike(one: str, other: str, least: float) -> str:
+    """Whether two sizes leave room for a resemblance of `least`. A bit of one sketch that the other has not stands for a
+    shingle that is not shared, so what is left of each set bounds what is shared. Rounding is on the side of looking."""
+    left = lambda x, y: " - ".join([f"{x}.n", *(f"bit_count({x}.{w} & ~{y}.{w})" for w in WORDS)])
+    return f"least({left(one, other)}, {left(other, one)}) * {1 + least!r}D >= {least - 1e-9!r}D * ({one}.n + {other}.n)"
+
+
 def centred(lists: DataFrame) -> DataFrame:
-    """Long lists, each with the node whose long lists have the most postings in all."""
+    """Long lists, each with the node, and its size, whose long lists have the most postings in all."""
     long_ = lists.where(F.col("n") > LIST)
     weights = long_.groupBy("node").agg(F.sum("n").alias("weight"))
-    tops = long_.join(weights, "node").groupBy("value").agg(F.max(F.struct("weight", "node")).alias("top"))
-    return long_.join(tops.select("value", F.col("top.node").alias("centre")), "value")
+    tops = long_.join(weights, "node").groupBy("value").agg(F.max(F.struct("weight", "node", "size")).alias("top"))
+    return long_.join(tops.select("value", F.col("top.node").alias("centre"), F.col("top.size").alias("centre_size")), "value")
 
 
-def pairs_of(lists: DataFrame) -> DataFrame:
-    """(a, b): all pairs of short lists."""
-    short = lists.where(F.col("n") <= LIST).groupBy("value").agg(F.array_sort(F.collect_list("node")).alias("nodes"))
-    first = short.select("nodes", F.posexplode("nodes").alias("at", "a"))
-    return first.select("a", F.explode(F.expr("slice(nodes, at + 2, size(nodes))")).alias("b"))
+def pairs_of(lists: DataFrame, least: float = LEAST) -> DataFrame:
+    """(a, b): all pairs of short lists whose sizes are alike."""
+    short = lists.where(F.col("n") <= LIST).groupBy("value").agg(F.array_sort(F.collect_list(F.struct("node", "size"))).alias("nodes"))
+    first = short.select("nodes", F.explode("nodes").alias("one"))
+    return first.select(F.col("one.node").alias("a"), F.explode(F.expr(f"transform(filter(nodes, x -> x.node > one.node and {alike('x.size', 'one.size', least)}), x -> x.node)")).alias("b"))
 
 
-def parted_pairs_of(lists: DataFrame) -> DataFrame:
-    """(a, b): the pairs of short lists whose nodes have different roots."""
-    short = lists.where(F.col("n") <= LIST).groupBy("value").agg(F.array_sort(F.collect_list(F.struct("root", "node"))).alias("nodes"))
+def parted_pairs_of(lists: DataFrame, least: float = LEAST) -> DataFrame:
+    """(a, b): the pairs of short lists whose nodes have different roots and sizes that are alike."""
+    short = lists.where(F.col("n") <= LIST).groupBy("value").agg(F.array_sort(F.collect_list(F.struct("root", "node", "size"))).alias("nodes"))
     first = short.select("nodes", F.explode("nodes").alias("one"))
-    return first.select(F.col("one.node").alias("a"), F.explode(F.expr("transform(filter(nodes, x -> x.root > one.root), x -> x.node)")).alias("b"))
+    return first.select(F.col("one.node").alias("a"), F.explode(F.expr(f"transform(filter(nodes, x -> x.root > one.root and {alike('x.size', 'one.size', least)}), x -> x.node)")).alias("b"))
+
+
+def fingerprint_pairs(texts: DataFrame) -> DataFrame:
+    """(a, b): nodes whose SimHash fingerprints differ in two bits at most, as many as connect them all. texts: node, text."""
+    marked = materialize(simhash.fingerprints(texts.select("node", "text")).select("node", "fp"), "near-fingerprints")
+    centres = materialize(marked.groupBy("fp").agg(F.min("node").alias("centre")), "near-fingerprint-centres")
+    same = marked.join(centres, "fp").select(F.col("centre").alias("a"), F.col("node").alias("b")).where("a <> b")
+    near = simhash.links(centres.select("fp")).select(F.col("a").alias("fp_a"), F.col("b").alias("fp_b"))
+    named = near.join(centres.select(F.col("fp").alias("fp_a"), F.col("centre").alias("a")), "fp_a").join(centres.select(F.col("fp").alias("fp_b"), F.col("centre").alias("b")), "fp_b")
+    return same.unionByName(named.select("a", "b"))
 
 
 def of_several_roots(lists: DataFrame) -> DataFrame:
@@ -135,21 +170,21 @@ def of_several_roots(lists: DataFrame) -> DataFrame:
     return lists.join(ends.where("low < high").select("value"), "value")
 
 
-def finer_pairs(lists: DataFrame, links: DataFrame) -> DataFrame:
+def finer_pairs(lists: DataFrame, links: DataFrame, least: float = LEAST) -> DataFrame:
     """(a, b) that `links` do not connect, from the long ones of `lists` that hold more than one component."""
-    rooted = lists.where(F.col("n") > LIST).join(components(links), "node", "left").select("value", "node", F.coalesce("root", "node").alias("root"))
+    rooted = lists.where(F.col("n") > LIST).join(components(links), "node", "left").select("value", "node", "size", F.coalesce("root", "node").alias("root"))
     # A node has at most BANDS values.
-    held = of_several_roots(rooted).groupBy("node").agg(F.first("root").alias("root"), F.array_sort(F.collect_set("value")).alias("values"))
-    ahead = held.select("node", "root", "values", F.posexplode("values").alias("at", "one"))
-    twice = ahead.select("node", "root", "one", F.explode(F.expr("slice(values, at + 2, size(values))")).alias("other"))
-    cut = materialize(of_several_roots(lists_of(twice.select("node", "root", F.xxhash64("one", "other").alias("value")))), "near-finer")
+    held = of_several_roots(rooted).groupBy("node").agg(F.first("root").alias("root"), F.first("size").alias("size"), F.array_sort(F.collect_set("value")).alias("values"))
+    ahead = held.select("node", "root", "size", "values", F.posexplode("values").alias("at", "one"))
+    twice = ahead.select("node", "root", "size", "one", F.explode(F.expr("slice(values, at + 2, size(values))")).alias("other"))
+    cut = materialize(of_several_roots(lists_of(twice.select("node", "root", "size", F.xxhash64("one", "other").alias("value")))), "near-finer")
     still = centred(cut)
-    spread = still.select("value", "node", "root", "centre", F.pmod(F.xxhash64("node", "value"), F.floor(F.col("n") / (4 * LIST)) + 1).alias("part"))
+    spread = still.select("value", "node", "root", "size", "centre", "centre_size", F.pmod(F.xxhash64("node", "value"), F.floor(F.col("n") / (4 * LIST)) + 1).alias("part"))
     order = Window.partitionBy("value", "part").orderBy(F.xxhash64("value", "node"), "node")
-    following = [F.lead(F.struct("root", "node"), k).over(order) for k in range(1, NEXT + 1)]
-    others = spread.select("node", "root", "centre", F.array(*following).alias("others"))
-    near = others.select(F.col("node").alias("a"), F.explode(F.expr("array_append(transform(filter(others, x -> x.root <> root), x -> x.node), centre)")).alias("b"))
-    return parted_pairs_of(cut).unionByName(near.where("a <> b")).distinct()
+    following = [F.lead(F.struct("root", "node", "size"), k).over(order) for k in range(1, NEXT + 1)]
+    others = spread.select("node", "root", "size", F.array_append(F.array(*following), F.struct(F.lit(None).cast("string").alias("root"), F.col("centre").alias("node"), F.col("centre_size").alias("size"))).alias("others"))
+    near = others.select(F.col("node").alias("a"), F.explode(F.expr(f"transform(filter(others, x -> (x.root is null or x.root <> root) and {alike('x.size', 'size', least)}), x -> x.node)")).alias("b"))
+    return parted_pairs_of(cut, least).unionByName(near.where("a <> b")).distinct()
 
 
 def deduplicate(docs: DataFrame, key: str = "doc_id", text: str = "text", least: float = LEAST) -> DataFrame:
@@ -164,12 +199,12 @@ def deduplicate(docs: DataFrame, key: str = "doc_id", text: str = "text", least:
     held = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row"), F.col(f"`{key}`").alias("doc_id"), F.md5(whole.cast("binary")).alias("node"))
     plain = docs.select(F.md5(whole.cast("binary")).alias("node"), whole.alias("text"))
     marked = materialize(banded(docs.select(F.col(f"`{key}`").alias("doc_id"), F.md5(whole.cast("binary")).alias("node"), whole.alias("text"))), "near-bands")
-    distinct = materialize(marked.groupBy("node").agg(F.min("doc_id").alias("least"), F.first("bands").alias("bands")), "near-distinct")
-    lists = lists_of(distinct.select("node", F.explode("bands").alias("value")))
-    star = centred(lists).select(F.col("centre").alias("a"), F.col("node").alias("b"))
-    links = verified(pairs_of(lists).unionByName(star), plain, least)
+    distinct = materialize(marked.groupBy("node").agg(F.min("doc_id").alias("least"), F.first("size").alias("size"), F.first("bands").alias("bands")), "near-distinct")
+    lists = lists_of(distinct.select("node", "size", F.explode("bands").alias("value")))
+    star = centred(lists).where(alike("size", "centre_size", least)).select(F.col("centre").alias("a"), F.col("node").alias("b"))
+    links = verified(fingerprint_pairs(plain.dropDuplicates(["node"])).unionByName(pairs_of(lists, least)).unionByName(star), plain, least)
     if not lists.where(F.col("n") > LIST).isEmpty():
-        links = links.unionByName(verified(finer_pairs(lists, links), plain, least))
+        links = links.unionByName(verified(finer_pairs(lists, links, least), plain, least))
     rooted = distinct.join(components(links), "node", "left").select("node", F.coalesce("root", "node").alias("root"), "least")
     best = rooted.groupBy("root").agg(F.min(F.struct(F.col("least").isNull(), F.col("least"), F.col("node"))).alias("best"))
     keep = materialize(best.select(F.col("best.least").alias("least"), F.col("best.node").alias("kept")), "near-kept")

@@ -1,6 +1,7 @@
 import random
 
 import corpus_pipeline
+import pyarrow as pa
 import pytest
 
 from perturblearn.llm import near_copies
@@ -70,3 +71,32 @@ def test_stage_drops_each_near_copy_of_the_given_table(spark, small):
     docs = spark.read.parquet(f"{small}/documents.parquet")
     stage = dict(corpus_pipeline.STAGES)["simhash_near_dedup"]
     assert sorted(str(r.doc_id) for r in stage(spark, docs, small).collect()) == kept_by_hand([(r.doc_id, r.text) for r in docs.collect()])
+
+
+def test_stage_links_by_fingerprints_too(spark, monkeypatch):
+    """The named method gives pairs in the stage: without any band, texts within two bits that are alike still go."""
+    data = edited()[:40] + [(100 + i, t.upper()) for i, t in edited()[:40]]
+    docs = table(spark, [(k, t, "en", "a", len(t)) for k, t in data])
+    monkeypatch.setattr(near_copies, "pairs_of", lambda lists, least: lists.sparkSession.createDataFrame([], "a string, b string"))
+    monkeypatch.setattr(near_copies, "centred", lambda lists: lists.withColumns({"centre": lists["node"], "centre_size": lists["size"]}))
+    kept = [r.doc_id for r in near_copies.deduplicate(docs).collect()]
+    assert len(kept) <= 40 and max(kept) < 100
+
+
+def test_sizes_that_rule_a_pair_out_are_no_pair(spark):
+    """Too few shingles, or too many of one text that the other surely lacks, rule a pair out; nothing else does."""
+    sizes = {"a": (100, 0, 0, 0, 0), "b": (80, 0, 0, 0, 0), "c": (79, 0, 0, 0, 0), "d": (100, (1 << 11) - 1, 0, 0, 0), "e": (100, (1 << 12) - 1, 0, 0, 0)}
+    lists = spark.createDataFrame([(1, n, size, 5) for n, size in sizes.items()], "value long, node string, size struct<n: long, w0: long, w1: long, w2: long, w3: long>, n long")
+    assert sorted("".join(p) for p in near_copies.pairs_of(lists).collect()) == ["ab", "ad", "bc", "bd", "be", "de"]
+
+
+def test_sketches_lose_no_pair():
+    texts = pa.array([t for _, t in edited()])
+    sets = [shingles(t) for _, t in edited()]
+    codes, starts = near_copies.shingle_codes(*near_copies.buffers(texts))
+    counts, bits = near_copies.sketches(codes, starts)
+    assert counts.tolist() == [len(x) for x in sets]
+    held = [sum((int(w) & (1 << 64) - 1) << 64 * k for k, w in enumerate(row)) for row in bits]
+    for i, a in enumerate(sets):
+        for j, b in enumerate(sets):
+            assert len(a & b) <= len(a) - (held[i] & ~held[j]).bit_count()
