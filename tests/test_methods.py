@@ -201,6 +201,23 @@ def test_cells_use_every_record(method):
     assert done == {"gradient_once": 5, "gradient_visits": 25, "noiseless": 5}.get(method, done) and done % (5 if method != "data" else 23) == 0
 
 
+@pytest.mark.parametrize("kind", [("gradient_once", 1, "none", ()), ("gradient_visits", 5, "suffix", ()), ("noiseless", 7, "none", ()), ("noiseless", 1, "none", ()), ("data", 1, "none", ()), ("gradient_halving", 1, "none", (1, 64, 1024)), ("data", 1, "none", (1, 16, 64))])
+@pytest.mark.parametrize("loss", ["hinge", "logistic"])
+def test_models_side_by_side_equal_single_walks(kind, loss, monkeypatch):
+    method, batch, average, wanted = kind
+    x, labels = unit_rows(73, 3), np.arange(73) % 3
+    signs = [np.where(labels == k, 1.0, -1.0) for k in range(3)]
+    monkeypatch.setattr(experiments, "AHEAD", 4000)
+    monkeypatch.setattr(experiments, "HELD", 4000)
+    jobs = [(("x", method, loss, average, e, batch, run), e, k) for run in range(2) for e in ((np.inf,) if method == "noiseless" else (50.0,) if wanted else (5.0, 50.0)) for k in range(3)]
+    found = {j: (done, seen) for j, done, seen in experiments.many_models(x, signs, jobs, experiments.kind_of(*jobs[0][:2], wanted), 2, 1e-2, wanted)}
+    assert sorted(found) == list(range(len(jobs)))
+    for j, (cell, eps, k) in enumerate(jobs):
+        done, seen = experiments.one_model(x * signs[k][:, None], np.arange(73), cell, eps, 2, k, 1e-2, wanted)
+        assert done == found[j][0] and seen.keys() == found[j][1].keys()
+        assert all(np.allclose(seen[at], found[j][1][at]) for at in seen)
+
+
 def test_simulated_gossip_equals_the_plan(spark):
     """One cycle in arrays against the same arrivals folded one by one."""
     z = unit_rows(30, 3)
