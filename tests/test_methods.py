@@ -201,6 +201,11 @@ def test_cells_use_every_record(method):
     assert done == {"gradient_once": 5, "gradient_visits": 25, "noiseless": 5}.get(method, done) and done % (5 if method != "data" else 23) == 0
 
 
+def test_a_value_is_worked_out_once_for_all_elements(spark):
+    drawn = spark.range(5).select(V.let(F.rand(), lambda r: F.transform(F.array(F.lit(1), F.lit(2), F.lit(3)), lambda x: r)).alias("v")).collect()
+    assert all(len(set(row.v)) == 1 for row in drawn) and len({row.v[0] for row in drawn}) == 5
+
+
 @pytest.mark.parametrize("kind", [("gradient_once", 1, "none", ()), ("gradient_visits", 5, "suffix", ()), ("noiseless", 7, "none", ()), ("noiseless", 1, "none", ()), ("data", 1, "none", ()), ("gradient_halving", 1, "none", (1, 64, 1024)), ("data", 1, "none", (1, 16, 64))])
 @pytest.mark.parametrize("loss", ["hinge", "logistic"])
 def test_models_side_by_side_equal_single_walks(kind, loss, monkeypatch):
