@@ -74,17 +74,18 @@ class UnlimitedLearner:
         self.t, self.w = model.t, list(model.w)
 
 
-def gaussian_stream(spark: SparkSession, rows_per_second: int = 2000) -> DataFrame:
-    """Endless samples of the two-class law, made of a rate source by hashed normals: rec_id, label, z of unit length."""
+def gaussian_stream(spark: SparkSession, rows_per_second: int = 2000, given: DataFrame | None = None) -> DataFrame:
+    """Endless samples of the two-class law by hashed normals, for the records of a stream (`given`: value, label 1.0 or
+    -1.0) or of a rate source: rec_id, label, z of unit length."""
     from perturblearn.functions import vectors as V
     from perturblearn.operators import prep
     from perturblearn.sources.standins import MEANS
 
-    y = F.when(F.col("value") % 2 == 0, -1.0).otherwise(1.0)
+    y = F.when(F.col("value") % 2 == 0, -1.0).otherwise(1.0) if given is None else F.col("label")
     draw = lambda j: keyed.normal_of(keyed.uniform("stream", F.col("value"), j, "u"), keyed.uniform("stream", F.col("value"), j, "v"))
     x = [F.when(y < 0, MEANS[-1][j]).otherwise(MEANS[1][j]) + draw(j) for j in range(2)]
-    rate = spark.readStream.format("rate").option("rowsPerSecond", rows_per_second).load()
-    return rate.select(F.col("value").cast("string").alias("rec_id"), y.alias("label"), prep.signed(prep.unit(V.vector(*x)), y).alias("z"))
+    rows = spark.readStream.format("rate").option("rowsPerSecond", rows_per_second).load() if given is None else given
+    return rows.select(F.col("value").cast("string").alias("rec_id"), y.alias("label"), prep.signed(prep.unit(V.vector(*x)), y).alias("z"))
 
 
 def window_counts(events: DataFrame, secret: str, eps: float, size: str = "1 hour", late: str = "2 hours") -> DataFrame:

@@ -72,6 +72,16 @@ def test_unlimited_samples(spark, small):
     assert row.updates >= 500 and row.separates
 
 
+@pytest.mark.parametrize("name, table", [("q26_budget_schedule", "customer"), ("q38_privacy_loss_hist", "orders"), ("q43_gaussians", "orders"), ("q81_udtf_schedule", "customer"), ("q91_unit_noise_mechanisms", "lineitem")])
+def test_schedules_and_laws_read_a_given_table(spark, small, name, table):
+    assert any(f.endswith(f"{table}.parquet") for f in workloads.QUERIES[name](spark, small).inputFiles())
+
+
+def test_unlimited_samples_are_all_events(spark, small):
+    row = workloads.QUERIES["q54_stream_unlimited"](spark, small).first()
+    assert row.updates == spark.read.parquet(f"{small}/events.parquet").count() and row.separates
+
+
 def test_learners_read_published_files_only(spark, small):
     for name in ("q15_walk_noisy_hinge", "q31_gossip_cycles3"):
         files = workloads.QUERIES[name](spark, small).inputFiles()
