@@ -201,6 +201,20 @@ def test_cells_use_every_record(method):
     assert done == {"gradient_once": 5, "gradient_visits": 25, "noiseless": 5}.get(method, done) and done % (5 if method != "data" else 23) == 0
 
 
+@pytest.mark.parametrize("scale", [None, 0.04, 1.0])
+def test_guessed_walk_equals_single_steps(scale, monkeypatch):
+    z = unit_rows(9000, 4)
+    noise_ = None if scale is None else np.random.default_rng(4).laplace(0, scale, z.shape)
+    one, other = (sgd.Walker(4, snapshots=(1, 500, 9000)) for _ in range(2))
+    other._singly(z, noise_)
+    calls = []
+    monkeypatch.setattr(sgd.Walker, "_singly", lambda self, rows, drawn, plain=sgd.Walker._singly: (calls.append(len(rows)), plain(self, rows, drawn)))
+    for at in range(0, 9000, 1234):
+        one.feed(z[at : at + 1234], None if noise_ is None else noise_[at : at + 1234])
+    assert one.done == other.done and (one.w == other.w).all() and sum(calls) < 9000
+    assert one.seen.keys() == other.seen.keys() and all((one.seen[t] == other.seen[t]).all() for t in one.seen)
+
+
 def test_a_value_is_worked_out_once_for_all_elements(spark):
     drawn = spark.range(5).select(V.let(F.rand(), lambda r: F.transform(F.array(F.lit(1), F.lit(2), F.lit(3)), lambda x: r)).alias("v")).collect()
     assert all(len(set(row.v)) == 1 for row in drawn) and len({row.v[0] for row in drawn}) == 5
