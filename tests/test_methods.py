@@ -378,3 +378,47 @@ def test_secret_file_noise_is_stable_and_hidden(spark, tmp_path):
     rows = frame(spark, unit_rows(10, 3))
     a, b = (noise.from_secret_file(rows, "z", 0.1, str(tmp_path / "secret"), ["rec_id"], "p") for _ in range(2))
     assert a.collect() == b.collect() and "hush" not in a._jdf.queryExecution().toString()
+
+
+def test_stretches_of_a_walk_fold_to_where_it_goes_on(spark):
+    """Two visits in stretches: numbered as they are walked, each told with what it begins and ends with."""
+    rows = frame(spark, unit_rows(200, 3))
+    kept = sgd.stretches(sgd.visits(rows, 0, 2), 5)
+    assert [r.block for r in kept.orderBy("ord").collect()] == sorted(r.block for r in kept.collect())
+    told = sgd.walk(kept, 3, mark="block").orderBy("block").collect()
+    assert len(told) == 10 and told[0].t0 == 0 and told[-1].t == 400
+    assert all(a.t == b.t0 and a.w == b.w0 for a, b in zip(told, told[1:], strict=False))
+    assert told[-1].w == sgd.fit(rows, 3, epochs=2).first().w
+    elements = kept.withColumn("b", F.array("z")).withColumn("n", V.literal([0.0] * 3))
+    folded = {r.block: r for r in sgd.fold(elements, ["block"], 3, start=spark.createDataFrame(told)).collect()}
+    assert all(folded[r.block].t == r.t and np.allclose(folded[r.block].w, r.w) for r in told)
+    assert not sgd.walk(kept.limit(0), 3, mark="block").collect()
+    with pytest.raises(ValueError, match="marks"):
+        sgd.walk(kept, 3, batch=2, mark="block")
+
+
+def test_walk_tells_marks_of_each_group(spark):
+    kept = sgd.stretches(sgd.visits(frame(spark, unit_rows(120, 3)), 0), 4).withColumn("half", F.col("rec_id") < "r0060")
+    told = sgd.walk(kept, 3, by=["half"], mark="block").collect()
+    ends = {r.half: (r.t, r.w) for r in sgd.walk(kept, 3, by=["half"]).collect()}
+    for half in (True, False):
+        own = sorted((r for r in told if r.half == half), key=lambda r: r.block)
+        assert len(own) == 4 and own[0].t0 == 0 and (own[-1].t, own[-1].w) == ends[half]
+
+
+def test_q80_gathers_one_stretch_at_a_time(spark, small, monkeypatch):
+    """An array of all records is too much for an executor; all are folded even so, and a fold that errs is told."""
+    from perturblearn.plans import extended
+
+    sizes = []
+
+    def watched(elements, by, *args, plain=sgd.fold, **more):
+        sizes.extend(r["count"] for r in elements.groupBy(*by).count().collect())
+        return plain(elements, by, *args, **more)
+
+    monkeypatch.setattr(sgd, "STRETCH", 500, raising=False)
+    monkeypatch.setattr(sgd, "fold", watched)
+    got = extended.udf_equals_fold(spark, small).first()
+    assert got.same and sum(sizes) == got.t > 5000 and max(sizes) < 750
+    monkeypatch.setattr(sgd, "fold", lambda *args, **more: watched(*args, **more, lam=2e-4))
+    assert not extended.udf_equals_fold(spark, small).first().same
