@@ -13,6 +13,9 @@ from perturblearn.llm import language_id, mixing, near_copies, secret_scan
 from perturblearn.llm.common import load, materialize
 from perturblearn.llm.decontamination import decontaminate
 
+#: Bytes of text in a shard of the decontamination: executors of the pipeline still hold what earlier stages have touched.
+SHARD_BYTES = 2 << 20
+
 
 def keep_known_languages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents whose language can be told; those without letters go. Learns from the labelled documents at hand;
@@ -31,7 +34,7 @@ def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> D
 
 def drop_benchmark_passages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents without any window of the benchmark."""
-    return decontaminate(docs, load(spark, sf_dir, "benchmark").select("item_id", "text"))
+    return decontaminate(docs, load(spark, sf_dir, "benchmark").select("item_id", "text"), shard_bytes=SHARD_BYTES)
 
 
 def redact_secrets(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

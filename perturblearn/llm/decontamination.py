@@ -132,7 +132,7 @@ def item_blocks(items: DataFrame, key: str, text: str, window: int, most: int =
     return found
 
 
-def mark(docs: DataFrame, items: DataFrame, text: str = "text", item_key: str = "item_id", item_text: str = "text", window: int = WINDOW, block_bytes: int = BLOCK_BYTES) -> DataFrame:
+def mark(docs: DataFrame, items: DataFrame, text: str = "text", item_key: str = "item_id", item_text: str = "text", window: int = WINDOW, block_bytes: int = BLOCK_BYTES, shard_bytes: int = SHARD_BYTES) -> DataFrame:
     """All columns of `docs` with n_words, n_hit, hit_spans (word positions: start, end, start, ...), hit_items (sorted).
 
     A word is hit if it lies in an occurrence of `window` consecutive words of an item, or of a whole shorter item.
@@ -149,7 +149,7 @@ def mark(docs: DataFrame, items: DataFrame, text: str = "text", item_key: str =
 
         def run(batches: Iterator[pa.RecordBatch], block=block) -> Iterator[pa.RecordBatch]:
             bench: Block = block.value
-            for part, raw, at in sliced(batches, text, SHARD_BYTES):
+            for part, raw, at in sliced(batches, text, shard_bytes):
                 words = words_of(lower_ascii(raw), at)
                 window_of, place, covered = bench.match(words)
                 for row, spans in enumerate(part.column("hit_spans").to_pylist()):

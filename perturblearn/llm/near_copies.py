@@ -30,6 +30,8 @@ LIST = 32
 NEXT = 8
 #: Numbers of a sketch, 64 bits each.
 WORDS = ("w0", "w1", "w2", "w3")
+#: Bytes of text that a Python worker of this stage handles at a time; its arrays take some forty times as much.
+SLICE, FINGERPRINT_SLICE = 1 << 20, 1 << 18
 #: Nodes that are broadcast when their texts are fetched; more are joined by a shuffle.
 BROADCAST = 200_000
 
@@ -80,7 +82,7 @@ def banded(docs: DataFrame) -> DataFrame:
     schema = f"doc_id {docs.schema['doc_id'].dataType.simpleString()}, node string, size struct<n: bigint, {": bigint, ".join(WORDS)}: bigint>, bands array<bigint>"
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for part, raw, at in sliced(batches, "text"):
+        for part, raw, at in sliced(batches, "text", SLICE):
             codes, starts = shingle_codes(raw, at)
             found = band_codes(codes, starts).view(np.int64)
             counts, bits = sketches(codes, starts)
@@ -111,7 +113,7 @@ def verified(pairs: DataFrame, docs: DataFrame, least: float = LEAST) -> DataFra
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for part, _, _ in sliced([batch], "text_a"):
+            for part, _, _ in sliced([batch], "text_a", SLICE):
                 near = pa.array(np.array(resemblances(part.column("text_a"), part.column("text_b"))) >= least)
                 yield pa.RecordBatch.from_arrays([part.column("a").filter(near), part.column("b").filter(near)], names=["a", "b"])
         release_memory()
@@ -156,7 +158,7 @@ def parted_pairs_of(lists: DataFrame, least: float = LEAST) -> DataFrame:
 
 def fingerprint_pairs(texts: DataFrame) -> DataFrame:
     """(a, b): nodes whose SimHash fingerprints differ in two bits at most, as many as connect them all. texts: node, text."""
-    marked = materialize(simhash.fingerprints(texts.select("node", "text")).select("node", "fp"), "near-fingerprints")
+    marked = materialize(simhash.fingerprints(texts.select("node", "text"), most=FINGERPRINT_SLICE).select("node", "fp"), "near-fingerprints")
     centres = materialize(marked.groupBy("fp").agg(F.min("node").alias("centre")), "near-fingerprint-centres")
     same = marked.join(centres, "fp").select(F.col("centre").alias("a"), F.col("node").alias("b")).where("a <> b")
     near = simhash.links(centres.select("fp")).select(F.col("a").alias("fp_a"), F.col("b").alias("fp_b"))

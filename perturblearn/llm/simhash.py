@@ -21,7 +21,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from perturblearn.llm.common import materialize, sliced
+from perturblearn.llm.common import SLICE_BYTES, materialize, sliced
 from perturblearn.llm.components import components
 
 SHINGLE = 3
@@ -71,13 +71,14 @@ def simhashes(texts: list[bytes], width: int = SHINGLE) -> np.ndarray:
     return np.packbits(counts * 2 > sizes[:, None], axis=1, bitorder="little").view(np.uint64).reshape(-1)
 
 
-def fingerprints(docs: DataFrame, text: str = "text", name: str = "fp") -> DataFrame:
-    """All columns of `docs`, with the fingerprint as a signed long in `name`; null text has fingerprint 0, like empty text."""
+def fingerprints(docs: DataFrame, text: str = "text", name: str = "fp", most: int = SLICE_BYTES) -> DataFrame:
+    """All columns of `docs`, with the fingerprint as a signed long in `name`; null text has fingerprint 0, like empty text.
+    A worker handles about `most` bytes of text at a time."""
     kept = docs.drop(name)
     schema = ", ".join([*(f"`{f.name}` {f.dataType.simpleString()}" for f in kept.schema), f"`{name}` bigint"])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for part, raw, at in sliced(batches, text):
+        for part, raw, at in sliced(batches, text, most):
             whole = raw.tobytes()
             found = simhashes([whole[a:b] for a, b in zip(at[:-1].tolist(), at[1:].tolist(), strict=True)])
             yield pa.RecordBatch.from_arrays([*part.columns, pa.array(found.view(np.int64))], names=[*part.schema.names, name])

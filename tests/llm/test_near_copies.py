@@ -1,10 +1,11 @@
 import random
+import tracemalloc
 
 import corpus_pipeline
 import pyarrow as pa
 import pytest
 
-from perturblearn.llm import near_copies
+from perturblearn.llm import decontamination, near_copies, simhash
 from tests.llm.helpers import rows, table, words
 
 
@@ -100,3 +101,48 @@ def test_sketches_lose_no_pair():
     for i, a in enumerate(sets):
         for j, b in enumerate(sets):
             assert len(a & b) <= len(a) - (held[i] & ~held[j]).bit_count()
+
+
+class Caught:
+    """Stands for a table and keeps the function that workers would run over it."""
+
+    def __init__(self, schema):
+        self.schema = schema
+
+    def drop(self, name):
+        return self
+
+    def mapInArrow(self, run, schema):  # noqa: N802
+        self.run = run
+        return self
+
+
+def test_arrays_of_a_worker_stay_small(spark):
+    """An executor's memory is shared by its heap and all workers."""
+    random.seed(5)
+    texts = [" ".join(random.choices(["lorem", "ipsum", "dolor", "sit", "amet"], k=2000)) for _ in range(1000)]
+    batch = pa.RecordBatch.from_pydict({"doc_id": list(range(1000)), "node": [str(i) for i in range(1000)], "text": texts})
+    docs = spark.createDataFrame([], "doc_id long, node string, text string")
+    for make in (near_copies.banded, lambda d: simhash.fingerprints(d, most=near_copies.FINGERPRINT_SLICE)):
+        run = make(Caught(docs.schema)).run
+        tracemalloc.start()
+        try:
+            assert sum(part.num_rows for part in run(iter([batch]))) == 1000
+            assert tracemalloc.get_traced_memory()[1] < 80e6
+        finally:
+            tracemalloc.stop()
+
+
+def test_slices_change_no_result(spark, monkeypatch):
+    """Cut between all texts, the stage's shards give what one shard gives."""
+    docs = table(spark)
+    plain = docs.selectExpr("doc_id", "md5(text) as node", "text")
+    one = {(r.doc_id, r.node): (r.size, r.bands) for r in near_copies.banded(plain).collect()}
+    monkeypatch.setattr(near_copies, "SLICE", 1)
+    run = near_copies.banded(Caught(plain.schema)).run
+    data = plain.toArrow().to_batches()
+    cut = {(r["doc_id"], r["node"]): (tuple(r["size"].values()), r["bands"]) for part in run(iter(data)) for r in part.to_pylist()}
+    assert cut == {k: (tuple(size), bands) for k, (size, bands) in one.items()}
+    bench = spark.createDataFrame([("a", "the lazy dog and runs away from the old barn near"), ("b", "word salad " * 8)], "item_id string, text string")
+    marked = [sorted(map(str, decontamination.mark(docs, bench, shard_bytes=n).collect())) for n in (1, 8 << 20)]
+    assert marked[0] == marked[1]
