@@ -10,7 +10,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from perturblearn.llm import language_id, mixing, near_copies, secret_scan
-from perturblearn.llm.common import load, materialize
+from perturblearn.llm.common import load, materialize, release_memory
 from perturblearn.llm.decontamination import decontaminate
 
 #: Bytes of text in a shard of the decontamination: executors of the pipeline still hold what earlier stages have touched.
@@ -21,6 +21,7 @@ def keep_known_languages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> D
     """Documents whose language can be told; those without letters go. Learns from the labelled documents at hand;
     where none is labelled, nothing can be told and all stay."""
     model = language_id.fit(docs, language_id.in_training())
+    release_memory()  # what the driver has learned from
     if not model.languages:
         return docs
     found = language_id.identify(docs, model)

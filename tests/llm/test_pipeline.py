@@ -57,5 +57,13 @@ def test_stages_take_clashing_columns(spark, small):
     assert docs.count() > 0
 
 
+def test_driver_gives_back_what_it_learned_from(spark, small, monkeypatch):
+    given = []
+    monkeypatch.setattr(corpus_pipeline, "release_memory", lambda: given.append(1), raising=False)
+    docs = spark.read.parquet(f"{small}/documents.parquet")
+    assert 0 < corpus_pipeline.keep_known_languages(spark, docs, small).count() <= docs.count()
+    assert given
+
+
 def test_registered(spark):
     assert [n for n in queries.queries()] == ["op1_token_counts", "op2_mix_sources", "op3_scan_secrets", "op4_score_texts", "op5_winnow_fingerprints", "op6_decontaminate", "op7_simhash_classes", "op8_remove_repeats", "op9_identify_language", "op10_scan_licenses"]
