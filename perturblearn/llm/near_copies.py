@@ -4,10 +4,10 @@ bands bring those that are farther apart, and an exact check of resemblance in 5
 No pair is looked at whose numbers of shingles alone rule out the resemblance. Two texts whose shingle sets have a resemblance of s agree in some band with probability 1 - (1 - s^ROWS)^BANDS: 0.999997
 at 0.8. Pairs off a band's list of up to `LIST` texts are all verified. Of a longer list every text is held against its
 centre first, the text of the most and longest lists, which settles a group of near copies in as many comparisons as it
-has texts. A list whose texts are not all connected by then is cut finer, by a second such list that its texts have in
-common: a second band with a short list, or with a list that is all connected, has settled the pair already (0.9999 at
-0.8). Lists that are long even so pair each text with their centre and with the next `NEXT` in an order of their own. No
-list is dropped, and no step grows with the square of a list.
+has texts. Where texts of a long list are not all connected by then, all its pairs of different components are compared,
+block of texts by block of texts and each pair in one list only, so no pair that agrees in a band is left out. Those
+comparisons grow with the square of such a list, rows do not: a block meets another as a whole, and gives links that
+connect what it has found, fewer than its texts.
 """
 
 from __future__ import annotations
@@ -16,7 +16,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from perturblearn.llm import simhash
@@ -27,7 +27,8 @@ SHINGLE = 5
 LEAST = 0.8
 BANDS, ROWS = 24, 4
 LIST = 32
-NEXT = 8
+#: Texts, and different shingles, that a block of a longer list has at most, about; two blocks are in memory.
+BLOCK, CODES = 4096, 1 << 20
 #: Numbers of a sketch, 64 bits each.
 WORDS = ("w0", "w1", "w2", "w3")
 #: Bytes of text that a Python worker of this stage handles at a time; its arrays take some forty times as much.
@@ -66,15 +67,21 @@ def band_codes(codes: np.ndarray, starts: np.ndarray) -> np.ndarray:
     return out
 
 
-def sketches(codes: np.ndarray, starts: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """How many different codes each text has, and which of 256 bits they fall on, as four numbers a text."""
+def different(codes: np.ndarray, starts: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """The different codes of each text, text by text, and which text each is of."""
     owner = np.repeat(np.arange(len(starts) - 1), np.diff(starts))
     order = np.lexsort((codes, owner))
     codes, owner = codes[order], owner[order]
     fresh = np.append(True, (codes[1:] != codes[:-1]) | (owner[1:] != owner[:-1]))[: len(owner)]
+    return codes[fresh], owner[fresh]
+
+
+def sketches(codes: np.ndarray, starts: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """How many different codes each text has, and which of 256 bits they fall on, as four numbers a text."""
+    codes, owner = different(codes, starts)
     bits = np.zeros((len(starts) - 1, 64 * len(WORDS)), np.uint8)
     bits[owner, (codes >> np.uint64(56)).astype(np.int64)] = 1
-    return np.bincount(owner[fresh], minlength=len(starts) - 1), np.packbits(bits, axis=1).view(np.int64)
+    return np.bincount(owner, minlength=len(starts) - 1), np.packbits(bits, axis=1).view(np.int64)
 
 
 def banded(docs: DataFrame) -> DataFrame:
@@ -103,12 +110,17 @@ def resemblances(texts_a: pa.Array, texts_b: pa.Array) -> list[float]:
     return [n / (len(a) + len(b) - n) for n, a, b in zip(shared, *sides, strict=True)]
 
 
+def texts_of(nodes: DataFrame, docs: DataFrame) -> DataFrame:
+    """One row of docs (node, text) for each of `nodes`."""
+    nodes = materialize(nodes.distinct(), "near-nodes")
+    wanted = F.broadcast(nodes) if nodes.count() <= BROADCAST else nodes
+    return docs.join(wanted, "node", "left_semi").dropDuplicates(["node"])
+
+
 def verified(pairs: DataFrame, docs: DataFrame, least: float = LEAST) -> DataFrame:
     """Those of `pairs` (a, b: nodes) whose texts have a resemblance of `least` or more; docs: node, text."""
     pairs = materialize(pairs.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).where("a <> b").distinct(), "near-pairs")
-    nodes = materialize(pairs.select(F.col("a").alias("node")).unionByName(pairs.select(F.col("b").alias("node"))).distinct(), "near-nodes")
-    wanted = F.broadcast(nodes) if nodes.count() <= BROADCAST else nodes
-    texts = materialize(docs.join(wanted, "node", "left_semi").dropDuplicates(["node"]), "near-texts")
+    texts = materialize(texts_of(pairs.select(F.col("a").alias("node")).unionByName(pairs.select(F.col("b").alias("node"))), docs), "near-texts")
     both = pairs.join(texts.select(F.col("node").alias("a"), F.col("text").alias("text_a")), "a").join(texts.select(F.col("node").alias("b"), F.col("text").alias("text_b")), "b")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -149,13 +161,6 @@ def pairs_of(lists: DataFrame, least: float = LEAST) -> DataFrame:
     return first.select(F.col("one.node").alias("a"), F.explode(F.expr(f"transform(filter(nodes, x -> x.node > one.node and {alike('x.size', 'one.size', least)}), x -> x.node)")).alias("b"))
 
 
-def parted_pairs_of(lists: DataFrame, least: float = LEAST) -> DataFrame:
-    """(a, b): the pairs of short lists whose nodes have different roots and sizes that are alike."""
-    short = lists.where(F.col("n") <= LIST).groupBy("value").agg(F.array_sort(F.collect_list(F.struct("root", "node", "size"))).alias("nodes"))
-    first = short.select("nodes", F.explode("nodes").alias("one"))
-    return first.select(F.col("one.node").alias("a"), F.explode(F.expr(f"transform(filter(nodes, x -> x.root > one.root and {alike('x.size', 'one.size', least)}), x -> x.node)")).alias("b"))
-
-
 def fingerprint_pairs(texts: DataFrame) -> DataFrame:
     """(a, b): nodes whose SimHash fingerprints differ in two bits at most, as many as connect them all. texts: node, text."""
     marked = materialize(simhash.fingerprints(texts.select("node", "text"), most=FINGERPRINT_SLICE).select("node", "fp"), "near-fingerprints")
@@ -172,21 +177,109 @@ def of_several_roots(lists: DataFrame) -> DataFrame:
     return lists.join(ends.where("low < high").select("value"), "value")
 
 
-def finer_pairs(lists: DataFrame, links: DataFrame, least: float = LEAST) -> DataFrame:
-    """(a, b) that `links` do not connect, from the long ones of `lists` that hold more than one component."""
-    rooted = lists.where(F.col("n") > LIST).join(components(links), "node", "left").select("value", "node", "size", F.coalesce("root", "node").alias("root"))
-    # A node has at most BANDS values.
-    held = of_several_roots(rooted).groupBy("node").agg(F.first("root").alias("root"), F.first("size").alias("size"), F.array_sort(F.collect_set("value")).alias("values"))
-    ahead = held.select("node", "root", "size", "values", F.posexplode("values").alias("at", "one"))
-    twice = ahead.select("node", "root", "size", "one", F.explode(F.expr("slice(values, at + 2, size(values))")).alias("other"))
-    cut = materialize(of_several_roots(lists_of(twice.select("node", "root", "size", F.xxhash64("one", "other").alias("value")))), "near-finer")
-    still = centred(cut)
-    spread = still.select("value", "node", "root", "size", "centre", "centre_size", F.pmod(F.xxhash64("node", "value"), F.floor(F.col("n") / (4 * LIST)) + 1).alias("part"))
-    order = Window.partitionBy("value", "part").orderBy(F.xxhash64("value", "node"), "node")
-    following = [F.lead(F.struct("root", "node", "size"), k).over(order) for k in range(1, NEXT + 1)]
-    others = spread.select("node", "root", "size", F.array_append(F.array(*following), F.struct(F.lit(None).cast("string").alias("root"), F.col("centre").alias("node"), F.col("centre_size").alias("size"))).alias("others"))
-    near = others.select(F.col("node").alias("a"), F.explode(F.expr(f"transform(filter(others, x -> (x.root is null or x.root <> root) and {alike('x.size', 'size', least)}), x -> x.node)")).alias("b"))
-    return parted_pairs_of(cut, least).unionByName(near.where("a <> b")).distinct()
+def open_lists(lists: DataFrame, links: DataFrame) -> DataFrame:
+    """(value, node, root, size) of the long ones of `lists` that hold more than one component of `links`."""
+    rooted = lists.where(F.col("n") > LIST).join(components(links), "node", "left").select("value", "node", F.coalesce("root", "node").alias("root"), "size")
+    return materialize(of_several_roots(rooted), "near-open")
+
+
+def coded(docs: DataFrame) -> DataFrame:
+    """(node, codes) of columns node and text; codes: those of the different shingles."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for part, raw, at in sliced(batches, "text", SLICE):
+            codes, starts = shingle_codes(raw, at)
+            codes, owner = different(codes, starts)
+            ends = np.append(0, np.cumsum(np.bincount(owner, minlength=part.num_rows)))
+            lists = pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.array(codes.view(np.int64)))
+            yield pa.RecordBatch.from_arrays([part.column("node"), lists], names=["node", "codes"])
+        release_memory()
+
+    return docs.select("node", "text").mapInArrow(run, "node string, codes array<bigint>")
+
+
+class Block:
+    """Texts of a list: components by number, numbers of shingles, sketches, bands and codes."""
+
+    def __init__(self, rows: pa.Table, roots: np.ndarray) -> None:
+        self.nodes, self.roots = rows.column("node"), roots
+        size = rows.column("size").combine_chunks()
+        self.n = size.field("n").to_numpy()
+        self.words = np.stack([size.field(w).to_numpy() for w in WORDS], axis=1).view(np.uint64)
+        self.bands = rows.column("bands").combine_chunks().flatten().to_numpy().reshape(len(self.n), -1)
+        self.codes = rows.column("codes").combine_chunks().flatten().to_numpy()
+        self.at = np.append(0, np.cumsum(self.n))
+
+
+def block_links(value: int, one: Block, other: Block, least: float) -> Iterator[tuple[int, int]]:
+    """Places in two blocks, or twice the same, of texts with a resemblance of `least` or more, as many as connect their
+    components. Texts that agree in a band of a smaller value have met there."""
+    known, places = np.unique(other.codes, return_inverse=True)
+    labels = np.arange(max(one.roots.max(), other.roots.max()) + 1)
+    held = np.zeros(len(known), bool)
+    for i in range(len(one.n)):
+        rest = np.flatnonzero(labels[other.roots] != labels[one.roots[i]])
+        if one is other:
+            rest = rest[rest > i]
+        n, lacks = other.n[rest], lambda a, b: np.bitwise_count(a & ~b).sum(axis=1, dtype=np.int64)
+        left = np.minimum(one.n[i] - lacks(one.words[i], other.words[rest]), n - lacks(other.words[rest], one.words[i]))
+        rest = rest[left * (1 + least) >= (least - 1e-9) * (one.n[i] + n)]
+        before = np.flatnonzero(one.bands[i] < value)
+        rest = rest[~(other.bands[np.ix_(rest, before)] == one.bands[i][before]).any(axis=1)]
+        if not len(rest):
+            continue
+        mine = one.codes[one.at[i] : one.at[i + 1]]
+        found = np.minimum(np.searchsorted(known, mine), len(known) - 1)
+        found = found[known[found] == mine]
+        held[found] = True
+        n = other.n[rest]
+        begins = np.append(0, np.cumsum(n)[:-1])
+        shared = np.add.reduceat(held[places[np.repeat(other.at[rest] - begins, n) + np.arange(n.sum())]], begins, dtype=np.int64)
+        held[found] = False
+        for j in rest[shared / (one.n[i] + n - shared) >= least].tolist():
+            if (gone := labels[other.roots[j]]) != (to := labels[one.roots[i]]):
+                labels[labels == gone] = to
+                yield i, j
+
+
+def parted_links(lists: DataFrame, distinct: DataFrame, docs: DataFrame, least: float = LEAST) -> DataFrame:
+    """(a, b): links that connect all nodes of `lists` (value, node, root, size) that share a list, have different roots and
+    a resemblance of `least` or more; distinct: node, bands; docs: node, text."""
+    found = materialize(coded(texts_of(lists.select("node"), docs)).join(distinct.select("node", "bands"), "node"), "near-codes")
+    parts = lists.groupBy("value").agg(F.ceil(F.greatest(F.count("*") / BLOCK, F.sum("size.n") / CODES)).alias("parts"))
+    dealt = lists.join(parts, "value").withColumn("part", F.pmod(F.xxhash64("node"), "parts"))
+    meeting = dealt.select("value", "node", "root", "size", "part", F.explode(F.sequence(F.lit(0).cast("long"), F.col("parts") - 1)).alias("other"))
+    cell = ["value", "low", "high"]
+    cells = meeting.select("value", F.least("part", "other").alias("low"), F.greatest("part", "other").alias("high"), "part", "node", "root", "size")
+
+    def links(held: list[pa.RecordBatch], value: int, low: int, high: int) -> Iterator[pa.RecordBatch]:
+        rows = pa.Table.from_batches(held)
+        part, roots = rows.column("part").to_numpy(), rows.column("root").combine_chunks().dictionary_encode().indices.to_numpy()
+        blocks = [Block(rows.filter(pa.array(part == k)), roots[part == k]) for k in sorted({low, high}) if (part == k).any()]
+        if len(blocks) == 1 + (low < high):
+            one, other = blocks[0], blocks[-1]
+            pairs = np.array(list(block_links(value, one, other, least)), np.int64).reshape(-1, 2)
+            yield pa.RecordBatch.from_arrays([block.nodes.take(pa.array(at)).combine_chunks() for block, at in ((one, pairs[:, 0]), (other, pairs[:, 1]))], names=["a", "b"])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: list[pa.RecordBatch] = []
+        at: tuple = ()
+        for batch in batches:
+            keys = np.stack([batch.column(c).to_numpy() for c in cell], axis=1)
+            cuts = np.flatnonzero((keys[1:] != keys[:-1]).any(axis=1)) + 1
+            for begin, end in zip([0, *cuts.tolist()], [*cuts.tolist(), batch.num_rows], strict=True):
+                if begin < end:
+                    if held and at != tuple(keys[begin].tolist()):
+                        yield from links(held, *at)
+                        held = []
+                    at = tuple(keys[begin].tolist())
+                    held.append(batch.slice(begin, end - begin))
+        if held:
+            yield from links(held, *at)
+        release_memory()
+
+    rows = cells.join(found.hint("merge"), "node").select(*cell, "part", "node", "root", "size", "bands", "codes")
+    return materialize(rows.repartition(*cell).sortWithinPartitions(*cell).mapInArrow(run, "a string, b string"), "near-parted-links")
 
 
 def deduplicate(docs: DataFrame, key: str = "doc_id", text: str = "text", least: float = LEAST) -> DataFrame:
@@ -206,7 +299,7 @@ def deduplicate(docs: DataFrame, key: str = "doc_id", text: str = "text", least:
     star = centred(lists).where(alike("size", "centre_size", least)).select(F.col("centre").alias("a"), F.col("node").alias("b"))
     links = verified(fingerprint_pairs(plain.dropDuplicates(["node"])).unionByName(pairs_of(lists, least)).unionByName(star), plain, least)
     if not lists.where(F.col("n") > LIST).isEmpty():
-        links = links.unionByName(verified(finer_pairs(lists, links, least), plain, least))
+        links = links.unionByName(parted_links(open_lists(lists, links), distinct, plain, least))
     rooted = distinct.join(components(links), "node", "left").select("node", F.coalesce("root", "node").alias("root"), "least")
     best = rooted.groupBy("root").agg(F.min(F.struct(F.col("least").isNull(), F.col("least"), F.col("node"))).alias("best"))
     keep = materialize(best.select(F.col("best.least").alias("least"), F.col("best.node").alias("kept")), "near-kept")

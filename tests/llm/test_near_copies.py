@@ -4,6 +4,7 @@ import tracemalloc
 import corpus_pipeline
 import pyarrow as pa
 import pytest
+from pyspark.sql import functions as F
 
 from perturblearn.llm import decontamination, near_copies, simhash
 from tests.llm.helpers import rows, table, words
@@ -84,6 +85,49 @@ def test_stage_links_by_fingerprints_too(spark, monkeypatch):
     assert len(kept) <= 40 and max(kept) < 100
 
 
+def crowd(n):
+    """Texts with most words in common, each with one near copy among them, and few pairs that are near by chance."""
+    random.seed(3)
+    word = lambda: "".join(random.choice("abcdefghij") for _ in range(6))
+    shared, out = [word() for _ in range(100)], []
+    for _ in range(n // 2):
+        base = shared[:85] + [word() for _ in range(30)] + shared[85:]
+        near = list(base)
+        near[random.randrange(10, 80)] = word()
+        near[100] = word()
+        out += [" ".join(base), " ".join(near)]
+    random.shuffle(out)
+    return list(enumerate(out))
+
+
+def test_pairs_of_a_long_list_that_share_no_other_are_found(spark, monkeypatch):
+    """One long list of many components, and no second list to cut it by."""
+    banded, data = near_copies.banded, crowd(150)
+    monkeypatch.setattr(near_copies, "banded", lambda docs: banded(docs).withColumn("bands", F.expr("array(7L, xxhash64(node))")))
+    docs = table(spark, [(k, t, "en", "a", len(t)) for k, t in data])
+    expected = kept_by_hand(data)
+    assert 50 < len(expected) <= 75
+    assert sorted(str(r.doc_id) for r in near_copies.deduplicate(docs).collect()) == expected
+
+
+@pytest.mark.parametrize("block", [4096, 9])
+def test_a_long_list_gives_fewer_links_than_texts_and_block(spark, monkeypatch, block):
+    """All pairs of a group are near, and of different roots: no block gives a link for each pair."""
+    monkeypatch.setattr(near_copies, "BLOCK", block)
+    words_ = [f"w{i}" for i in range(400)]
+    data = [(f"n{i}", " ".join([*words_[:i], "odd", *words_[i + 1 :]])) for i in range(40)] + [("far", " ".join(words_[::-1]))]
+    docs = spark.createDataFrame(data, "node string, text string")
+    marked = near_copies.banded(docs.selectExpr("1L as doc_id", "node", "text")).withColumn("bands", F.expr("array(1L, 2L, abs(xxhash64(node)))"))
+    lists = marked.selectExpr("explode(array(1L, 2L)) as value", "node", "node as root", "size")
+    got = near_copies.parted_links(lists, marked, docs).collect()
+    assert 39 <= len(got) < (40 if block > 40 else 41 * 41 / block + 41)
+    linked = {"n0"}
+    while grown := {x for r in got for x in (r.a, r.b) if {r.a, r.b} & linked} - linked:
+        linked |= grown
+    assert linked == {f"n{i}" for i in range(40)}
+    assert near_copies.parted_links(lists.where("false"), marked, docs).count() == 0
+
+
 def test_sizes_that_rule_a_pair_out_are_no_pair(spark):
     """Too few shingles, or too many of one text that the other surely lacks, rule a pair out; nothing else does."""
     sizes = {"a": (100, 0, 0, 0, 0), "b": (80, 0, 0, 0, 0), "c": (79, 0, 0, 0, 0), "d": (100, (1 << 11) - 1, 0, 0, 0), "e": (100, (1 << 12) - 1, 0, 0, 0)}
