@@ -467,3 +467,27 @@ def test_networks_have_all_records_however_many_blocks(spark, small, monkeypatch
     assert {r.updates for r in seen[0].collect()} == {2 * 5451} and max(r["at"] for r in seen[1].collect()) == 4096
     members = seen[0].groupBy("cell", "at").agg(F.count("*").alias("c")).collect()
     assert len(members) == 4 and all(r.c == 100 for r in members)
+
+
+@pytest.mark.parametrize("loss", ["hinge", "logistic"])
+def test_iterates_side_by_side_are_summed_as_they_come(loss):
+    """The mean of the second half's iterates, of which a step keeps nothing, however the rows are fed."""
+    z, noise_ = unit_rows(90, 3)[:, :, None], np.random.default_rng(5).laplace(0, 0.1, (90, 3, 1))
+    for drawn in (None, noise_):
+        walk, one = experiments.SideBySide((3, 1), loss, 1e-2, 45), sgd.Walker(3, loss, 1e-2, average="suffix", half=45)
+        for at in range(0, 90, 40):
+            walk.singly(z[at : at + 40], None if drawn is None else drawn[at : at + 40])
+        one.feed(z[:, :, 0], None if drawn is None else drawn[:, :, 0])
+        assert walk.kept == 45 and np.allclose(walk.model()[:, 0], one.model())
+
+
+def test_budgets_of_a_run_draw_once(monkeypatch):
+    """Before, each budget drew the order, the release and the noise of its run anew."""
+    x, seeded = unit_rows(60, 3), []
+    signs, plain = [np.ones(60)], np.random.default_rng
+    monkeypatch.setattr(np.random, "default_rng", lambda seed: (seeded.append(tuple(seed)), plain(seed))[1])
+    for method, batch in (("gradient_once", 5), ("data", 1)):
+        jobs = [(("x", method, "hinge", "none", e, batch, run), e, 0) for e in (1.0, 5.0, 10.0) for run in range(2)]
+        seeded.clear()
+        assert len(list(experiments.many_models(x, signs, jobs, experiments.kind_of(*jobs[0][:2], ()), 0, 1e-2, ()))) == 6
+        assert len(seeded) == (2 if method == "gradient_once" else 4)
