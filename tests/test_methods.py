@@ -491,3 +491,19 @@ def test_budgets_of_a_run_draw_once(monkeypatch):
         seeded.clear()
         assert len(list(experiments.many_models(x, signs, jobs, experiments.kind_of(*jobs[0][:2], ()), 0, 1e-2, ()))) == 6
         assert len(seeded) == (2 if method == "gradient_once" else 4)
+
+
+@pytest.mark.parametrize("loss", ["hinge", "logistic"])
+def test_groups_side_by_side_equal_single_walks(loss, monkeypatch):
+    """Before, each run walked its nodes alone; nodes of 1 to 12 records, some steps and some models at once."""
+    x, labels = unit_rows(90, 3), np.arange(90) % 3
+    signs = [np.where(labels == k, 1.0, -1.0) for k in range(3)]
+    groups = np.unique(np.floor(np.sqrt(np.arange(90) * 4)).astype(int) % 17, return_inverse=True)[1]
+    monkeypatch.setattr(experiments, "AHEAD", 6000)
+    monkeypatch.setattr(experiments, "HELD", 2000)
+    jobs = [(("x", "gradient_groups", loss, "none", 5.0, 1, run), 5.0, k) for run in range(2) for k in range(3)]
+    found = {j: (done, seen) for j, done, seen in experiments.groups_side_by_side(x, signs, groups, jobs, 2, 1e-2)}
+    assert sorted(found) == list(range(6))
+    for j, (cell, eps, k) in enumerate(jobs):
+        done, seen = experiments.one_model(x * signs[k][:, None], groups, cell, eps, 2, k, 1e-2, ())
+        assert done == found[j][0] and np.allclose(seen[0], found[j][1][0])
